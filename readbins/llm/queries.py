@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from readbins.llm import lpf, substring_index
+from readbins.llm import lpf, quality, substring_index
 
 QUERIES = {
     "op2_substring_dedup": substring_index.op2_substring_dedup,
+    "op4_isolation_forest": quality.op4_isolation_forest,
     "op6_suffix_lpf": lpf.op6_suffix_lpf,
 }
 

@@ -126,8 +126,8 @@ def removals(docs: DataFrame, index: FingerprintIndex) -> DataFrame:
 
 
 def finish(marked: DataFrame, units: spans.Units) -> DataFrame:
-    """doc_id, kept_text, n_words, n_removed, removed (word spans [start, end)) of every row; other columns stay."""
-    fields = [f for f in marked.schema.fields if f.name not in ("found", "text_hash", "text")]
+    """doc_id, [row,] kept_text, n_words, n_removed, removed (word spans [start, end)) of every row."""
+    fields = [f for f in marked.schema.fields if f.name in ("doc_id", "row")]
     extra = "n_words long, n_removed long, removed array<struct<start:long,end:long>>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -164,30 +164,27 @@ def join_words(chunk: K.Chunk, w: K.Words, keep: np.ndarray) -> list[str]:
 
 
 def substring_dedup(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, batches: int = 2, index: FingerprintIndex | None = None) -> DataFrame:
-    """Every row of ``docs`` without the words of windows that also start anywhere else.
+    """doc_id, kept_text, n_words, n_removed, removed: every row without the words of windows that also start elsewhere.
 
     The rows enter the index in ``batches`` deliveries (by hash of their id), each merge-joined with the runs before it
-    when the runs are compacted.  Returns the columns of ``docs`` but text, and kept_text, n_words, n_removed, removed.
+    when the runs are compacted.  A column ``row`` passes through; other columns beside doc_id and text leave.
     """
     index = index or FingerprintIndex(docs.sparkSession, spans.Units("words", window, gram))
+    docs = docs.select(*[c for c in ("doc_id", "text", "row") if c in docs.columns])
     part = F.pmod(F.hash("doc_id"), F.lit(batches))
     for b in range(batches):
         index.append(docs.filter(part == b), f"batch-{b}")
         index.compact()
-    marked = removals(docs, index)
-    return finish(marked, index.units)
+    return finish(removals(docs, index), index.units)
 
 
 def clean_corpus(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """``docs`` with its own columns; text without repeated windows, untouched where nothing repeats; wordless rows leave."""
     columns = docs.columns
-    safe = docs.withColumn("__text", F.col("text"))
-    done = substring_dedup(safe, window, gram)
-    text = F.when(F.col("n_removed") > 0, F.col("kept_text")).otherwise(F.col("__text"))
-    out = done.filter("n_words > n_removed").withColumn("text", text)
-    if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.char_length("text").cast("long"))
-    return out.select(*[F.col(f"`{c}`") for c in columns])
+    done = substring_dedup(docs.select("doc_id", "text", F.struct(*columns).alias("row")), window, gram)
+    text = F.when(F.col("n_removed") > 0, F.col("kept_text")).otherwise(F.col("row.text"))
+    changed = {"text": text} | ({"n_chars": F.when(F.col("n_removed") > 0, F.char_length("kept_text").cast("long")).otherwise(F.col("row.n_chars"))} if "n_chars" in columns else {})
+    return done.filter("n_words > n_removed").select(*[changed.get(c, F.col(f"row.`{c}`")).alias(c) for c in columns])
 
 
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -132,8 +132,8 @@ class Words:
         return np.repeat(np.arange(len(self.bounds) - 1), self.counts)
 
 
-def words(chunk: Chunk) -> Words:
-    inside = ~SPACE[chunk.data]
+def words(chunk: Chunk, separators: np.ndarray = SPACE) -> Words:
+    inside = ~separators[chunk.data]
     n = len(inside)
     if not n:
         return Words(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(chunk.n + 1, np.int64))
