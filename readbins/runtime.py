@@ -81,3 +81,19 @@ def local_path(path: str) -> str | None:
     if path.startswith("file:"):
         return "/" + path[5:].lstrip("/")
     return path if path.startswith("/") and os.sep == "/" else None
+
+
+_SHIPPED: set[str] = set()
+
+
+def ship(spark: SparkSession) -> None:
+    """Sends this package to the Python workers of the session, once, so that no executor needs it installed."""
+    app = spark.sparkContext.applicationId
+    if app in _SHIPPED:
+        return
+    home = os.path.dirname(os.path.abspath(__file__))
+    folder = tempfile.mkdtemp(prefix="readbins-code-")
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    packed = shutil.make_archive(os.path.join(folder, "readbins"), "zip", os.path.dirname(home), os.path.basename(home))
+    spark.sparkContext.addPyFile(packed)
+    _SHIPPED.add(app)
