@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from readbins.operators.sweep import ROOT, SINGLE, settles
+from readbins.operators.sweep import root, settles, single
 
 
 def split(joined: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -20,10 +20,10 @@ def watch(joined: DataFrame, name: str) -> tuple[DataFrame, Observation]:
     return joined.observe(
         seen,
         F.count(F.lit(1)).alias("rows"),
-        F.coalesce(F.max(~ROOT), F.lit(False)).alias("open"),
-        F.sum(F.when(~ROOT, 1).otherwise(0)).alias("non_root"),
+        F.coalesce(F.max(~root()), F.lit(False)).alias("open"),
+        F.sum(F.when(~root(), 1).otherwise(0)).alias("non_root"),
         F.sum(F.when(settles(), 1).otherwise(0)).alias("settled"),
-        F.sum(F.when(SINGLE & ROOT, 1).otherwise(0)).alias("quiet"),
+        F.sum(F.when(single() & root(), 1).otherwise(0)).alias("quiet"),
         F.sum(F.when(F.col("u").isNull(), 1).otherwise(0)).alias("links"),
     ), seen
 

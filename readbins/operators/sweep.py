@@ -9,8 +9,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SINGLE = F.col("mn") == F.col("mx")
-ROOT = F.col("mn") == F.col("p")
+def single() -> F.Column:
+    """The bucket has one distinct candidate."""
+    return F.col("mn") == F.col("mx")
+
+
+def root() -> F.Column:
+    """The bucket's group is its own smallest candidate."""
+    return F.col("mn") == F.col("p")
 
 
 def bucket_summary(state: DataFrame) -> DataFrame:
@@ -33,22 +39,22 @@ def attach_summary(state: DataFrame, policy: str = "partial_agg", n: int | None
 
 def settles() -> F.Column:
     """The bucket holds a whole component: a root without neighbours, in this sweep and the one before."""
-    return SINGLE & ROOT & F.col("was_quiet")
+    return single() & root() & F.col("was_quiet")
 
 
 def rewrite(joined: DataFrame, drop_settled: bool) -> DataFrame:
     """The next state.  ``drop_settled``: rows of settled buckets leave."""
     rows = joined.filter(~settles()) if drop_settled else joined
     payload = rows.filter("u is not null").select(
-        F.when(SINGLE & ROOT, F.col("p")).when(SINGLE, F.least("p", "mn")).otherwise(F.col("q")).alias("p"),
-        F.when(SINGLE & ROOT, F.col("p")).when(SINGLE, F.least("p", "mn")).otherwise(F.col("mn")).alias("q"),
+        F.when(single() & root(), F.col("p")).when(single(), F.least("p", "mn")).otherwise(F.col("q")).alias("p"),
+        F.when(single() & root(), F.col("p")).when(single(), F.least("p", "mn")).otherwise(F.col("mn")).alias("q"),
         "u",
-        (SINGLE & ROOT).alias("quiet"),
+        (single() & root()).alias("quiet"),
     )
     moved = F.when(F.col("u").isNull() & (F.col("q") != F.col("mn")), F.struct(F.col("q").alias("p"), F.col("mn").alias("q")))
-    back = F.when(~ROOT, F.struct(F.col("p").alias("p"), F.col("mn").alias("q")))
-    request = F.when(~ROOT, F.struct(F.col("mn").alias("p"), F.col("p").alias("q")))
-    links = rows.filter(~SINGLE).select(F.explode(F.array(moved, back, request)).alias("r")).filter("r is not null").select("r.*").distinct()
+    back = F.when(~root(), F.struct(F.col("p").alias("p"), F.col("mn").alias("q")))
+    request = F.when(~root(), F.struct(F.col("mn").alias("p"), F.col("p").alias("q")))
+    links = rows.filter(~single()).select(F.explode(F.array(moved, back, request)).alias("r")).filter("r is not null").select("r.*").distinct()
     return payload.unionByName(links.select("p", "q", F.lit(None).cast("long").alias("u"), F.lit(False).alias("quiet")))
 
 
