@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from readbins.llm import lpf, quality, substring_index
+from readbins.llm import lpf, minhash, quality, substring_index
 
 QUERIES = {
     "op2_substring_dedup": substring_index.op2_substring_dedup,
     "op4_isolation_forest": quality.op4_isolation_forest,
     "op6_suffix_lpf": lpf.op6_suffix_lpf,
+    "op8_minhash": minhash.op8_minhash,
 }
 
 ORACLES: dict[str, str] = {}
