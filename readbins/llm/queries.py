@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
-from readbins.llm import lpf, minhash, quality, substring_index
+from readbins.llm import lpf, minhash, mixing, quality, substring_index, token_rollup, warc
 
 QUERIES = {
+    "op1_token_rollup": token_rollup.op1_token_rollup,
     "op2_substring_dedup": substring_index.op2_substring_dedup,
     "op4_isolation_forest": quality.op4_isolation_forest,
     "op6_suffix_lpf": lpf.op6_suffix_lpf,
     "op8_minhash": minhash.op8_minhash,
+    "op9_warc_salvage": warc.op9_warc_salvage,
+    "op10_mixing": mixing.op10_mixing,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op9_warc_salvage": warc.OP9_SQL,
+    "op10_mixing": mixing.OP10_SQL,
+}
