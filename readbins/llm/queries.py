@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from readbins.llm import lpf, minhash, mixing, quality, substring_index, token_rollup, warc
+from readbins.llm import decontaminate, lpf, minhash, mixing, quality, substring_index, token_rollup, warc
 
 QUERIES = {
     "op1_token_rollup": token_rollup.op1_token_rollup,
     "op2_substring_dedup": substring_index.op2_substring_dedup,
+    "op3_template_decontamination": decontaminate.op3_template_decontamination,
     "op4_isolation_forest": quality.op4_isolation_forest,
     "op6_suffix_lpf": lpf.op6_suffix_lpf,
     "op8_minhash": minhash.op8_minhash,
