@@ -29,7 +29,8 @@ from readbins.llm import spans
 from readbins.llm import textkernel as K
 
 SPAN, GRAM = 200, 48
-HOT_CONTEXTS = 1024
+#: Stretches of one anchor that a task takes: about 5 MB of text, 100 MB of arrays.
+HOT_CONTEXTS = 16384
 BLOCK_BYTES = 2 << 20
 
 
