@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -21,6 +23,8 @@ class Options:
     policy: str = "partial_agg"
     shuffle_ids: bool = False
     tasks: int | None = None
+    #: Live rows that one task may finish by union-find; 0: sweeps to the end.  Exact either way.
+    tail_rows: int = 0
     track_load: bool = False
     keep_sweeps: bool = False
 
@@ -74,6 +78,9 @@ def run(state: DataFrame, variant: str = "balanced", mode: str = "hash", options
             last = joined.filter("u is not null").select(F.col("u").alias("id"), F.col("p").alias("component"))
             report.seconds = time.monotonic() - began
             return LabelResult(labels.collect([*settled, last]), report)
+        if counters["rows"] <= options.tail_rows:
+            report.seconds = time.monotonic() - began
+            return LabelResult(labels.collect([*settled, finish_tail(joined)]), report)
         if variant != "full" and counters["settled"]:
             done, _ = completion.split(joined)
             settled.append(runtime.cut(done, "settled", f"{home}/settled={i}"))
@@ -84,6 +91,36 @@ def run(state: DataFrame, variant: str = "balanced", mode: str = "hash", options
     raise RuntimeError(f"not finished after {options.max_sweeps} sweeps; no partial labels are returned")
 
 
+def finish_tail(joined: DataFrame) -> DataFrame:
+    """Labels of the few live rows left, in one task; the caller has checked how many they are."""
+
+    def one(frame: pd.DataFrame) -> pd.DataFrame:
+        parent: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            while parent.setdefault(x, x) != x:
+                parent[x] = parent[parent[x]]
+                x = parent[x]
+            return x
+
+        for p, q in zip(frame["p"].tolist(), frame["q"].tolist(), strict=True):
+            a, b = find(p), find(q)
+            if a != b:
+                parent[max(a, b)] = min(a, b)
+        held = frame[frame["u"].notna()]
+        return pd.DataFrame({"id": held["u"].astype("int64"), "component": [find(p) for p in held["p"].tolist()]}).astype({"component": "int64"})
+
+    known = joined.select("p", "q", F.coalesce("u", F.lit(0)).alias("v"), F.col("u").isNotNull().alias("has"))
+
+    def whole(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held = list(frames)
+        if held:
+            frame = pd.concat(held)
+            yield one(pd.DataFrame({"p": frame["p"], "q": frame["q"], "u": frame["v"].astype("object").where(frame["has"], None)}))
+
+    return known.coalesce(1).mapInPandas(whole, "id long, component long")
+
+
 def _track(joined: DataFrame, report: RunReport, i: int, options: Options) -> None:
     held = joined.groupBy("task").count().agg(F.min("count"), F.avg("count"), F.max("count"), F.count(F.lit(1)), F.sum("count")).first()
     n = options.tasks or held[3]
