@@ -99,7 +99,7 @@ def task_summaries(ordered: DataFrame) -> DataFrame:
         if first is not None:
             yield pa.RecordBatch.from_pydict({"task": [TaskContext.get().partitionId()], "first_p": [first[0]], "first_min": [first[1]], "last_p": [last[0]], "last_min": [last[1]]})
 
-    return ordered.select("p", "q").mapInArrow(run, "task int, first_p long, first_min long, last_p long, last_min long")
+    return ordered.select("p", "q").mapInArrow(run, "task long, first_p long, first_min long, last_p long, last_min long")
 
 
 def borders_of(summaries: DataFrame) -> DataFrame:
