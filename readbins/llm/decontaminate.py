@@ -10,7 +10,8 @@ The benchmark is the stated query set.  Its distinct window hashes are broadcast
 ``BROADCAST_ROWS`` (16 MB); beyond that they are joined by shuffle.
 
 Cases: NULL or empty texts match nothing.  Items shorter than a window are matched as a whole from ``SHORTEST`` tokens on;
-still shorter ones and items of placeholders only match nothing.  Repeated rows and repeated items each count.  An empty
+still shorter ones and items of placeholders only match nothing.  Repeated rows each count; items of one id and
+different texts are items of their own, reported under that id.  An empty
 table on either side gives no leak.  Further columns pass ``clean_corpus`` whatever their names.
 """
 
@@ -65,7 +66,7 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, run: int = RUN) -> DataFrame:
     """doc_id, text_hash, item_id, windows, item_windows, n_slots, reparameterised of every leak."""
-    items = benchmark.filter("text is not null").select("item_id", template_tokens(F.col("text")).alias("item_tokens"))
+    items = benchmark.filter("text is not null").select("item_id", F.xxhash64("item_id", "text").alias("item_key"), template_tokens(F.col("text")).alias("item_tokens")).dropDuplicates(["item_id", "item_key"])
     items = runtime.cut(items.withColumn("size", F.least(F.size("item_tokens"), F.lit(window))).filter(F.col("size") >= SHORTEST), "items")
     sizes = sorted(r[0] for r in items.select("size").distinct().collect()) or [window]
     by_size = [items.filter(F.col("size") == s).withColumn("w", F.explode(window_hashes(F.col("item_tokens"), [s]))) for s in sizes]
@@ -75,14 +76,14 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, run: int
     here = F.slice("item_tokens", F.col("w.pos") + 1, F.col("w.size"))
     literal = F.size(F.filter(here, lambda x: ~F.startswith(x, F.lit("#"))))
     marks = marks.withColumn("item_windows", F.size("item_tokens") - F.col("size") + 1).filter(literal >= LITERALS)
-    marks = runtime.cut(marks.select("item_id", "item_windows", F.col("w.mark").alias("mark"), F.col("w.size").alias("size"), F.col("w.pos").alias("item_pos"), here.alias("item_slice")), "item-windows")
+    marks = runtime.cut(marks.select("item_key", "item_windows", F.col("w.mark").alias("mark"), F.col("w.size").alias("size"), F.col("w.pos").alias("item_pos"), here.alias("item_slice")), "item-windows")
     wanted = marks.select("mark").distinct()
     if wanted.count() <= BROADCAST_ROWS:
         wanted = F.broadcast(wanted)
     windows = keyed(docs).select("doc_id", "text_hash", template_tokens(F.col("text")).alias("tokens")).select("doc_id", "text_hash", F.explode(window_hashes(F.col("tokens"), sizes)).alias("w"))
     hits = runtime.cut(windows.select("doc_id", "text_hash", F.col("w.pos").alias("pos"), F.col("w.mark").alias("mark")).join(wanted, "mark"), "window-hits")
-    pairs = hits.join(marks.select("mark", "item_id", "item_windows", "item_pos"), "mark").withColumn("diagonal", F.col("pos") - F.col("item_pos"))
-    group = ["doc_id", "text_hash", "item_id", "diagonal"]
+    pairs = hits.join(marks.select("mark", "item_key", "item_windows", "item_pos"), "mark").withColumn("diagonal", F.col("pos") - F.col("item_pos"))
+    group = ["doc_id", "text_hash", "item_key", "diagonal"]
     runs = pairs.groupBy(*group).agg(F.countDistinct("item_pos").cast("long").alias("windows"), F.max("item_windows").cast("long").alias("item_windows"), F.min("item_pos").alias("first"), F.max("item_pos").alias("last"))
     runs = runtime.cut(runs.filter(F.col("windows") >= F.least(F.lit(run), F.col("item_windows"))), "runs")
     return slot_check(docs, items, runs)
@@ -90,20 +91,20 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, run: int
 
 def slot_check(docs: DataFrame, items: DataFrame, runs: DataFrame) -> DataFrame:
     """Runs whose slots are filled consistently, the best of each document and item."""
-    picked = runs.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("item_id", "diagonal", "windows", "item_windows", "first", "last")).alias("runs"))
+    picked = runs.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("item_key", "diagonal", "windows", "item_windows", "first", "last")).alias("runs"))
     picked = picked.withColumnsRenamed({"doc_id": "doc_id__", "text_hash": "text_hash__"})
     texts = keyed(docs)
     held = texts.join(picked, texts["doc_id"].eqNullSafe(picked["doc_id__"]) & (texts["text_hash"] == picked["text_hash__"])).drop("doc_id__", "text_hash__")
     held = held.select("doc_id", "text_hash", template_tokens(F.col("text")).alias("tokens"), F.explode("runs").alias("r"))
     reach = F.col("r.last") - F.col("r.first")
-    held = held.join(items.select(F.col("item_id").alias("held_item"), "item_tokens", "size"), F.col("r.item_id").eqNullSafe(F.col("held_item")))
+    held = held.join(items.select("item_id", "item_key", "item_tokens", "size"), F.col("r.item_key") == F.col("item_key"))
     length = reach + F.col("size")
     both = F.arrays_zip(F.slice("item_tokens", F.col("r.first") + 1, length).alias("a"), F.slice("tokens", F.col("r.first") + F.col("r.diagonal") + 1, length).alias("b"))
     slots = F.array_distinct(F.filter(both, lambda z: F.startswith(z["a"], F.lit("#")) & (type_of(z["a"]) == type_of(z["b"]))))
     held = held.withColumn("slots", slots).withColumn("same", F.size(F.array_distinct(F.transform("slots", lambda z: z["a"]))) == F.size("slots"))
     held = held.filter("same").withColumn("changed", F.exists("slots", lambda z: z["a"] != z["b"]))
     best = F.max(F.struct(F.col("r.windows").alias("windows"), F.col("r.item_windows").alias("item_windows"), F.size("slots").alias("n_slots"), F.col("changed").alias("reparameterised"))).alias("best")
-    return held.groupBy("doc_id", "text_hash", F.col("r.item_id").alias("item_id")).agg(best).select("doc_id", "text_hash", "item_id", "best.*")
+    return held.groupBy("doc_id", "text_hash", "item_id").agg(best).select("doc_id", "text_hash", "item_id", "best.*")
 
 
 def clean_corpus(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
