@@ -3,11 +3,11 @@
 A document's set is its distinct word shingles (64-bit hashes).  One hash deals the set over ``BINS`` bins and keeps each
 bin's minimum; an empty bin borrows from a filled one that it finds by its own sequence of hashes, so bins stay
 independent.  Bands of ``ROWS`` bins are bucket keys.  With 0.8 similar sets the chance to share no bucket is
-(1 - 0.8^6)^40, about 5e-6.
+(1 - 0.8^8)^64, about 8e-6, and sets less than 0.2 similar hardly ever share one.
 
-Equal sets are folded first (128 bits), so a bucket holds different sets only.  In a bucket, a star of hub-to-member
-pairs is verified on full sets.  Members joined with the hub need no further comparison with it; a bucket whose members
-do not all fall into one component goes on with the next hubs, twice as many each round, until every pair of a bucket is
+Equal sets are folded first (128 bits), so a bucket holds different sets only.  In a bucket, a star of pairs from
+its most central member to the others is verified on full sets.  Members joined with the hub need no further comparison with it; a bucket whose members
+do not all fall into one component goes on with the next hubs, four times as many each round, until every pair of a bucket is
 compared or joined: no link between different components is lost, and the pairs of a round stay proportional to bucket
 size times hubs.
 
@@ -29,10 +29,12 @@ from readbins import runtime
 from readbins.llm import textkernel as K
 from readbins.plans import labeler
 
-BANDS, ROWS = 40, 6
+BANDS, ROWS = 64, 8
 SHINGLE, PERCENT = 5, 80
 BINS = BANDS * ROWS
 PROBES = 64
+#: So many links are joined up in one task; more go through the sweeps.
+TAIL_LINKS = 200_000
 
 
 def shingle_sets(chunk: K.Chunk, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -149,10 +151,12 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return full.select("a", "b", "ma", "mb").mapInArrow(run, f"a {kind}, b {kind}")
 
 
-def components(vertices: DataFrame, links: DataFrame) -> DataFrame:
-    """id -> component of every linked vertex, by the library's own labelling."""
+def components(links: DataFrame) -> DataFrame:
+    """(id, component) of every linked vertex: the library's sweeps, or one task where the links number few."""
     edges = links.select(F.col("a").cast("long").alias("src"), F.col("b").cast("long").alias("dst"))
-    return labeler.label_components(vertices, edges, variant="active", layout="split", options=labeler.Options(max_sweeps=200)).labels
+    if links.count() <= TAIL_LINKS:
+        return labeler.finish_tail(edges.select(F.explode(F.array("src", "dst")).alias("p"), F.col("dst").alias("q")).withColumn("u", F.col("p"))).distinct()
+    return labeler.label_components(None, edges, variant="active", layout="split", options=labeler.Options(max_sweeps=200, tail_rows=TAIL_LINKS)).labels
 
 
 def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, max_rounds: int = 40) -> DataFrame:
@@ -160,54 +164,56 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
 
     component_id is the smallest doc_id reachable over links of ``percent`` similar sets; kept marks that document.
     """
-    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     signed = runtime.cut(signatures(docs, size), "signatures")
-    one = signed.filter("doc_id is not null and n_shingles > 0").groupBy("doc_id").agg(F.min(F.struct("s1", "s2")).alias("s"))
-    classes = one.groupBy("s.s1", "s.s2").agg(F.min("doc_id").alias("class_id"))
-    heads = signed.join(classes.select(F.col("class_id").alias("doc_id"), "s1", "s2"), ["doc_id", "s1", "s2"]).dropDuplicates(["doc_id"])
-    buckets = heads.select("doc_id", F.posexplode("bands").alias("band", "mark"))
-    shared = buckets.groupBy("band", "mark").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
-    members = runtime.cut(buckets.join(shared, ["band", "mark"]).select("band", "mark", "doc_id", "size"), "members")
-    vertices = runtime.cut(members.select("doc_id").distinct(), "vertices")
-    sets = runtime.cut(full_sets(docs.join(vertices, "doc_id").dropDuplicates(["doc_id"]), size), "sets")
-    label = vertices.select("doc_id", F.col("doc_id").alias("component"))
-    links: DataFrame | None = None
-    hubs_done, hubs = 0, 1
+    one = signed.filter("doc_id is not null and n_shingles > 0").groupBy("doc_id").agg(F.min(F.struct("s1", "s2", "n_shingles", "bands")).alias("s"))
+    classes = runtime.cut(one.groupBy("s.s1", "s.s2").agg(F.min(F.struct("doc_id", "s.n_shingles", "s.bands")).alias("h")).select("s1", "s2", F.col("h.doc_id").alias("class_id"), F.col("h.n_shingles").alias("n"), F.col("h.bands").alias("bands")), "classes")
+    buckets = classes.select(F.col("class_id").alias("doc_id"), "n", F.posexplode("bands").alias("band", "mark")).select(F.xxhash64("band", "mark").alias("bucket"), "doc_id", "n")
+    shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
+    held = runtime.cut(buckets.join(shared, "bucket").withColumn("component", F.col("doc_id")), "held")
+    central = held.groupBy("doc_id").agg(F.sum("size").alias("central"))
+    members = runtime.cut(held.join(central, "doc_id"), "members")
+    sets = runtime.cut(full_sets(docs.join(members.select("doc_id").distinct(), "doc_id").dropDuplicates(["doc_id"]), size), "sets")
+    links, label = None, None
+    done, take = 0, 1
     for turn in range(max_rounds):
-        hub = _hubs(members, hubs_done, hubs)
-        right = members.join(label, "doc_id").select("band", "mark", F.col("doc_id").alias("m"), F.col("component").alias("cm"))
-        left = hub.join(label, "doc_id").select("band", "mark", F.col("doc_id").alias("h"), F.col("component").alias("ch"))
-        pairs = left.join(right, ["band", "mark"]).filter("ch <> cm").select(F.least("h", "m").alias("a"), F.greatest("h", "m").alias("b")).distinct()
+        hub = _hubs(members, done, take).select("bucket", F.col("doc_id").alias("h"), F.col("n").alias("nh"), F.col("component").alias("ch"))
+        pairs = hub.join(members, "bucket").filter((F.col("ch") != F.col("component")) & (100 * F.least("nh", "n") >= percent * F.greatest("nh", "n")))
+        pairs = pairs.select(F.least("h", "doc_id").alias("a"), F.greatest("h", "doc_id").alias("b")).distinct()
         fresh = runtime.cut(verified(pairs, sets, percent), f"links-{turn}")
+        done, take = done + take, take * 4
+        members = members.filter(F.col("size") > max(done, 2))
         if not fresh.isEmpty():
             links = fresh if links is None else links.unionByName(fresh)
-            label = runtime.cut(components(vertices.select(F.col("doc_id").alias("id")), links).withColumnRenamed("id", "doc_id"), f"labels-{turn}")
-        hubs_done += hubs
-        hubs *= 2
-        open_ = members.join(label, "doc_id").groupBy("band", "mark").agg(F.min("component").alias("lo"), F.max("component").alias("hi"))
-        members = runtime.cut(members.filter(F.col("size") > hubs_done).join(open_.filter("lo < hi").select("band", "mark"), ["band", "mark"]), f"open-{turn}")
+            label = runtime.cut(components(links).withColumnRenamed("id", "doc_id"), f"labels-{turn}")
+            now = label.withColumnRenamed("component", "now")
+            members = members.join(now, "doc_id", "left").withColumn("component", F.coalesce("now", "component")).drop("now")
+        open_ = members.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("bucket")
+        members = runtime.cut(members.join(open_, "bucket"), f"open-{turn}")
         if members.isEmpty():
             break
     else:
         raise RuntimeError("buckets still hold uncompared pairs; raise max_rounds")
-    out = classes.join(label.withColumnRenamed("doc_id", "class_id"), "class_id", "left")
-    out = out.select("s1", "s2", F.coalesce("component", "class_id").alias("component"))
-    done = signed.select("doc_id", "n_shingles", "s1", "s2").join(out, ["s1", "s2"], "left")
+    known = classes.select("s1", "s2", "class_id")
+    known = known.withColumn("component", F.col("class_id")) if label is None else known.join(label.withColumnRenamed("doc_id", "class_id"), "class_id", "left")
+    known = known.select("s1", "s2", F.coalesce("component", "class_id").alias("component"))
+    ended = signed.select("doc_id", "n_shingles", "s1", "s2").join(known, ["s1", "s2"], "left")
     group = F.when(F.col("n_shingles") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id"))
-    return done.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), group).alias("component_id"), F.coalesce(group == F.col("doc_id"), F.lit(True)).alias("kept"))
+    return ended.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), group).alias("component_id"), F.coalesce(group == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
 def _hubs(members: DataFrame, done: int, take: int) -> DataFrame:
-    """Hubs of each bucket: at first the smallest in the bucket's random order, then all in the next stretch of it.
+    """Hubs of each bucket: at first the most central member, whose buckets are the fullest (copies of one original are
+    all near it, though not all near each other), then all members in the next stretch of a random order.
 
     A stretch is a range of hashed ranks, ``take`` of ``size`` members wide, so no bucket is ever ordered or collected.
     """
-    order = F.xxhash64("doc_id", "band")
+    order = F.xxhash64("doc_id")
     if not done:
-        return members.groupBy("band", "mark").agg(F.min_by("doc_id", order).alias("doc_id"))
+        first = members.groupBy("bucket").agg(F.min(F.struct((-F.col("central")).alias("order"), "doc_id", "n", "component")).alias("h"))
+        return first.select("bucket", "h.doc_id", "h.n", "h.component")
     rank = (order / F.lit(2.0**64) + 0.5) * F.col("size")
-    return members.filter((rank < done + take) & (F.lit(done == 1) | (rank >= done))).select("band", "mark", "doc_id")
+    return members.filter((rank < done + take) & (F.lit(done == 1) | (rank >= done))).select("bucket", "doc_id", "n", "component")
 
 
 def clean_corpus(docs: DataFrame) -> DataFrame:
