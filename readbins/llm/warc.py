@@ -212,7 +212,7 @@ class SalvageReader:
 
     def _candidates(self, at: int) -> Iterator[int]:
         """Places from ``at`` on where a member or a version line may start."""
-        pattern, keep = re.compile(rb"\x1f\x8b\x08|(?<=\n)WARC/1\."), 8
+        pattern, keep = re.compile(rb"\x1f\x8b\x08|WARC/1\."), 8
         place = max(0, at - 1)
         while place < self.size:
             raw = self._read(place, (1 << 20) + keep)
