@@ -32,11 +32,11 @@ CLASSES = 32
 #: Rows of the weight table for: last word, second word before, third word before, pair of the last two.
 ROOM = (8192, 2048, 2048, 4096)
 ROUNDS, BATCH, RATE = 2, 8192, 0.25
-BLOCK_BYTES = 2 << 20
+BLOCK_BYTES = 8 << 20
 SLICES = 16
 END = K.U64(0x1F3D5B79A2C4E687)
 
-BLOCK_SCHEMA = "block long, doc_ids array<{kind}>, held array<boolean>, ends array<int>, codes binary, marks array<long>, forms array<int>, seen array<long>"
+BLOCK_SCHEMA = "block long, doc_ids array<{kind}>, held array<boolean>, ends array<int>, codes binary, marks array<long>, forms array<int>, seen array<int>"
 
 
 def class_of(forms: np.ndarray) -> np.ndarray:
@@ -44,23 +44,44 @@ def class_of(forms: np.ndarray) -> np.ndarray:
     return np.where(forms == 0, 0, 1 + (K.mix(forms.astype(K.U64)) % K.U64(CLASSES - 1)).astype(np.int64))
 
 
-def encode(chunk: K.Chunk, held: np.ndarray) -> dict:
-    """Codes of all tokens of a chunk, an end behind each document, over the chunk's own dictionary."""
+def tokens_of(chunk: K.Chunk) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hashes, forms, ends) of all tokens of a chunk, an end behind each document."""
     data = K.LOWER[chunk.data]
     w = K.words(chunk)
-    marks = K.word_hashes(data, w)
     last = data[w.ends - 1].astype(np.int64)
     form = 1 + last * 256 + np.where(w.ends - w.starts > 1, data[np.maximum(w.ends - 2, 0)], 0)
     at = w.bounds[1:] + np.arange(chunk.n)
-    total = len(marks) + chunk.n
-    tokens, forms = np.full(total, END, K.U64), np.zeros(total, np.int64)
-    place = np.ones(total, bool)
+    place = np.ones(len(form) + chunk.n, bool)
     place[at] = False
-    tokens[place], forms[place] = marks, form
-    unique, first, codes = np.unique(tokens, return_index=True, return_inverse=True)
-    ends = at + 1
+    marks, forms = np.full(len(place), END, K.U64), np.zeros(len(place), np.int64)
+    marks[place], forms[place] = K.word_hashes(data, w), form
+    return marks, forms, at + 1
+
+
+def encode(parts: list[tuple], held: np.ndarray) -> dict:
+    """Codes over the block's own dictionary, frequent words first."""
+    marks, forms = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    base = np.cumsum([0, *[len(p[0]) for p in parts]])
+    ends = np.concatenate([p[2] + b for p, b in zip(parts, base, strict=False)])
+    unique, first, codes, often = np.unique(marks, return_index=True, return_inverse=True, return_counts=True)
+    order = np.argsort(-often, kind="stable")
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.arange(len(order))
+    codes = rank[codes]
     training = np.repeat(~held, np.diff(np.concatenate([[0], ends])))
-    return {"ends": ends, "codes": codes.astype(np.int32), "marks": unique, "forms": forms[first], "seen": np.bincount(codes[training], minlength=len(unique))}
+    return {"ends": ends, "codes": codes, "marks": unique[order], "forms": forms[first][order], "seen": np.bincount(codes[training], minlength=len(unique))}
+
+
+def planes(codes: np.ndarray) -> bytes:
+    """Low, middle and high bytes of the codes, each together: frequent words leave the upper ones zero."""
+    if len(codes) and codes.max() >= 1 << 24:
+        raise ValueError("a block's dictionary is too large")
+    return b"".join((codes >> shift & 255).astype(np.uint8).tobytes() for shift in (0, 8, 16))
+
+
+def from_planes(data) -> np.ndarray:
+    low, middle, high = np.frombuffer(data, np.uint8).reshape(3, -1).astype(np.int64)
+    return low | middle << 8 | high << 16
 
 
 def blocks(docs: DataFrame, held: F.Column) -> DataFrame:
@@ -71,16 +92,28 @@ def blocks(docs: DataFrame, held: F.Column) -> DataFrame:
         from pyspark import TaskContext
 
         number = TaskContext.get().partitionId() << 32
+        one = lambda a: pa.ListArray.from_arrays(pa.array([0, len(a)], pa.int32()), a)
+
+        def block(parts: list[tuple], ids: list[pa.Array], out: list[pa.Array]) -> pa.RecordBatch:
+            ids, out = pa.concat_arrays(ids), pa.concat_arrays(out)
+            e = encode(parts, np.asarray(out.to_numpy(zero_copy_only=False), bool))
+            return pa.RecordBatch.from_arrays(
+                [pa.array([number]), one(ids), one(out), one(pa.array(e["ends"].astype(np.int32))), pa.array([planes(e["codes"])], pa.binary()), one(pa.array(e["marks"].view(np.int64))), one(pa.array(e["forms"].astype(np.int32))), one(pa.array(e["seen"].astype(np.int32)))],
+                ["block", "doc_ids", "held", "ends", "codes", "marks", "forms", "seen"],
+            )
+
+        parts, ids, out, size = [], [], [], 0
         for batch in batches:
-            for chunk in K.chunks(batch["text"], BLOCK_BYTES):
-                ids, out = batch["doc_id"].slice(chunk.rows.start, chunk.n), batch["held"].slice(chunk.rows.start, chunk.n)
-                e = encode(chunk, np.asarray(out.to_numpy(zero_copy_only=False), bool))
-                one = lambda a: pa.ListArray.from_arrays(pa.array([0, len(a)], pa.int32()), a)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([number]), one(ids), one(out), one(pa.array(e["ends"].astype(np.int32))), pa.array([e["codes"].tobytes()]), one(pa.array(e["marks"].view(np.int64))), one(pa.array(e["forms"].astype(np.int32))), one(pa.array(e["seen"].astype(np.int64)))],
-                    ["block", "doc_ids", "held", "ends", "codes", "marks", "forms", "seen"],
-                )
-                number += 1
+            for chunk in K.chunks(batch["text"]):
+                parts.append(tokens_of(chunk))
+                ids.append(batch["doc_id"].slice(chunk.rows.start, chunk.n))
+                out.append(batch["held"].slice(chunk.rows.start, chunk.n))
+                size += len(chunk.data)
+                if size >= BLOCK_BYTES:
+                    yield block(parts, ids, out)
+                    parts, ids, out, size, number = [], [], [], 0, number + 1
+        if parts:
+            yield block(parts, ids, out)
 
     rows = docs.select("doc_id", "text", held.alias("held"))
     return runtime.cut(rows.mapInArrow(run, BLOCK_SCHEMA.format(kind=kind)), "blocks")
@@ -144,7 +177,7 @@ def train_block(block: dict, weights: np.ndarray, bias: np.ndarray, energy: np.n
 
 def unpack(batch: pa.RecordBatch, i: int) -> dict:
     of = lambda c, t: np.asarray(batch[c][i].values).astype(t)
-    return {"held": np.asarray(batch["held"][i].values.to_numpy(zero_copy_only=False), bool), "ends": of("ends", np.int64), "codes": np.frombuffer(batch["codes"][i].as_buffer(), np.int32), "marks": np.asarray(batch["marks"][i].values).view(np.int64).astype(np.int64).view(K.U64), "forms": of("forms", np.int64)}
+    return {"held": np.asarray(batch["held"][i].values.to_numpy(zero_copy_only=False), bool), "ends": of("ends", np.int64), "codes": from_planes(batch["codes"][i].as_buffer()), "marks": np.asarray(batch["marks"][i].values).view(np.int64).astype(np.int64).view(K.U64), "forms": of("forms", np.int64)}
 
 
 def train(held_blocks: DataFrame, rounds: int = ROUNDS) -> tuple[np.ndarray, np.ndarray]:
@@ -212,7 +245,7 @@ def score_documents(docs: DataFrame, held: F.Column, rounds: int = ROUNDS) -> Da
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
         left = left.combine_chunks().to_batches()[0]
         block, ids = unpack(left, 0), left["doc_ids"][0].values
-        c = np.zeros(len(block["marks"]))
+        c = np.asarray(left["seen"][0].values).astype(np.float64)
         if right.num_rows:
             c[np.asarray(right["pos"].combine_chunks())] = np.asarray(right["c"].combine_chunks())
         codes, ends = block["codes"], block["ends"]
@@ -230,8 +263,10 @@ def score_documents(docs: DataFrame, held: F.Column, rounds: int = ROUNDS) -> Da
         total = lambda x: np.add.reduceat(x, starts)
         return pa.table({"doc_id": ids, "held_out": pa.array(block["held"]), "n_tokens": pa.array(ends - starts), "n_known": pa.array(total((seen > 0).astype(np.int64))), "train_tokens": pa.array(np.full(len(ids), n_all)), "base_score": pa.array(total(base)), "score": pa.array(total(model))})
 
-    words = made.select("block", F.posexplode("marks").alias("pos", "mark")).join(counts.select("mark", "c"), "mark").select(F.col("block").alias("of_block"), "pos", "c")
-    left = made.select("block", "doc_ids", "held", "ends", "codes", "marks", "forms")
+    # a word that its own block alone has seen needs no count from elsewhere
+    words = made.select("block", F.posexplode(F.arrays_zip("marks", "seen")).alias("pos", "w")).select("block", "pos", F.col("w.marks").alias("mark"), F.col("w.seen").alias("seen"))
+    words = words.join(counts.select("mark", "c"), "mark").filter("c <> seen").select(F.col("block").alias("of_block"), "pos", "c")
+    left = made.select("block", "doc_ids", "held", "ends", "codes", "marks", "forms", "seen")
     ddl = f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return left.groupBy("block").cogroup(words.groupBy("of_block")).applyInArrow(score, ddl)
 
