@@ -6,10 +6,10 @@ whose text position is smaller (previous and next smaller value).  A position wh
 
 ``suffix_array`` and ``lpf_array`` do this for one text.  Over a corpus, only positions whose ``span`` bytes share their
 anchor gram with another place can match, so only those suffixes are ordered: the stretches around a shared anchor meet in
-one task (whole anchor groups, in blocks), their suffixes, cut at ``span`` bytes, are put in an order in which equal ones
-are neighbours, each pair of neighbours is compared byte by byte, and a position with a smaller (larger) neighbour in its
-run has an earlier (later) match.  Groups with more than ``HOT_CONTEXTS`` different stretches are keyed by 128 bits of
-each window instead, so that no group has to fit a task.
+one task (whole anchor groups, in blocks), their suffixes, cut at ``span`` bytes, are put in suffix order, and a position
+whose nearest smaller (larger) neighbour shares ``span`` bytes has an earlier (later) match.  Groups with more than
+``HOT_CONTEXTS`` different stretches are keyed by 128 bits of each window instead, so that no group has to fit a task; so
+are all border windows where the first copy stays.
 
 Cases: NULL text is empty; texts shorter than ``span`` lose nothing; repeated rows match each other; an empty table gives
 an empty result.  Matches never cross documents; bytes of kept text may end inside a character, so they are binary.
@@ -35,19 +35,24 @@ BLOCK_BYTES = 2 << 20
 
 
 def suffix_array(data: np.ndarray, depth: int | None = None) -> tuple[np.ndarray, list[np.ndarray]]:
-    """Suffix order by prefix doubling, and the ranks by 1, 2, 4, ... leading bytes."""
+    """Suffix order by prefix doubling, and the ranks by 1, 2, 4, ... leading bytes.
+
+    With ``depth``: suffixes are cut at ``depth`` bytes, equal ones stand in text order, and only the last ranks are given.
+    """
     n = len(data)
     rank = data.astype(np.int64) + 1
     levels, have, order = [rank], 1, np.argsort(rank, kind="stable")
     while n > 1 and (depth is None or have < depth):
+        step = have if depth is None else min(have, depth - have)
         second = np.zeros(n, np.int64)
-        second[: max(0, n - have)] = rank[have:]
-        order = np.lexsort((second, rank))
-        a, b = rank[order], second[order]
-        new = np.empty(n, np.int64)
-        new[order] = np.cumsum(np.concatenate([[1], (a[1:] != a[:-1]) | (b[1:] != b[:-1])]))
-        rank, have = new, have * 2
-        levels.append(rank)
+        second[: max(0, n - step)] = rank[step:]
+        both = rank * (max(n, 256) + 1) + second
+        order = np.argsort(both, kind="stable")
+        both = both[order]
+        rank = np.empty(n, np.int64)
+        rank[order] = np.cumsum(np.concatenate([[1], both[1:] != both[:-1]]))
+        have += step
+        levels = [*levels, rank] if depth is None else [rank]
         if rank.max() == n:
             break
     return order, levels
@@ -68,16 +73,21 @@ def common_prefix(levels: list[np.ndarray], a: np.ndarray, b: np.ndarray) -> np.
     return out
 
 
+def smaller_before(order: np.ndarray) -> np.ndarray:
+    """For every place of ``order`` the nearest place before that holds a smaller value; -1: none."""
+    before = np.arange(-1, len(order) - 1)
+    left = np.arange(1, len(order))
+    while len(left):
+        left = left[order[before[left]] > order[left]]
+        before[left] = before[before[left]]
+        left = left[before[left] >= 0]
+    return before
+
+
 def smaller_neighbours(order: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For every place of ``order`` the nearest place before and after that holds a smaller value; -1: none."""
-    n = len(order)
-    before, after, stack = np.full(n, -1), np.full(n, -1), []
-    for i, v in enumerate(order.tolist()):
-        while stack and order[stack[-1]] > v:
-            after[stack.pop()] = i
-        before[i] = stack[-1] if stack else -1
-        stack.append(i)
-    return before, after
+    after = len(order) - 1 - smaller_before(order[::-1])[::-1]
+    return smaller_before(order), np.where(after == len(order), -1, after)
 
 
 def lpf_array(data: bytes | np.ndarray) -> np.ndarray:
@@ -129,29 +139,57 @@ def contexts(texts: DataFrame, units: spans.Units) -> DataFrame:
     return texts.select(*spans.ROW, "text", "found").mapInArrow(run, f"doc_id {kind}, text_hash int, fp long, lo long, mode int, stretch binary")
 
 
+def repeated(values: np.ndarray) -> np.ndarray:
+    """Which values occur more than once."""
+    order = np.argsort(values, kind="stable")
+    same = values[order[1:]] == values[order[:-1]]
+    out = np.zeros(len(values), bool)
+    out[order[1:]] = same
+    out[order[:-1]] |= same
+    return out
+
+
+def reaches(order: np.ndarray, rank: np.ndarray) -> np.ndarray:
+    """Which positions of ``order`` (suffix order) have a longest previous factor of the depth that ``rank`` stands for.
+
+    The longest earlier match of a position is at its nearest smaller neighbour on either side.
+    """
+    out = np.zeros(len(rank), bool)
+    for side in smaller_neighbours(order):
+        has = side >= 0
+        here, there = order[has], order[side[has]]
+        out[here] |= rank[here] == rank[there]
+    return out
+
+
 def match_block(data: np.ndarray, bounds: np.ndarray, group: np.ndarray, known: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray]:
     """Which suffixes (all windows of all stretches) have an earlier or later match in their group of stretches.
 
+    A hash of each window only leaves out stretches without a possible match.  What is left is put in suffix order, cut at
+    ``span`` bytes; positions whose longest previous factor, or that of the mirrored order, reaches ``span`` match.  Equal
+    windows have equal anchors, so no match crosses groups.
+
     ``known``: stretches that occur more than once, so each of their windows matches.  Returns (stretch, offset) of the
     windows of the other stretches that match.
     """
     which, offset = spans.expand(np.zeros(len(bounds) - 1, np.int64), np.diff(bounds) - span)
     at = bounds[which] + offset
-    mark = K.Prefix(K.BYTE_TABLE[data]).spans(at, at + span) + group[which].astype(K.U64) * spans.SPREAD
-    order = np.argsort(mark, kind="stable")
-    a, b = at[order[:-1]], at[order[1:]]
-    same = mark[order[1:]] == mark[order[:-1]]
-    pairs = np.flatnonzero(same)
-    step = np.arange(span)
-    for i in range(0, len(pairs), 1 << 14):
-        p = pairs[i : i + (1 << 14)]
-        equal = (data[a[p][:, None] + step] == data[b[p][:, None] + step]).all(axis=1)
-        same[p[~equal]] = False
-    matched = np.zeros(len(at), bool)
-    matched[order[1:]] |= same
-    matched[order[:-1]] |= same
-    matched &= ~known[which]
-    return which[matched], offset[matched]
+    may = repeated(K.Prefix(K.BYTE_TABLE[data]).spans(at, at + span) + group[which].astype(K.U64) * spans.SPREAD)
+    held = np.unique(which[may])
+    del which, offset, at, may
+    sizes = np.diff(bounds)[held]
+    at = np.concatenate([[0], np.cumsum(sizes)])
+    data = data[np.repeat(bounds[held] - at[:-1], sizes) + np.arange(at[-1])]
+    starts = np.repeat(at[1:] - span, sizes) >= np.arange(at[-1])
+    order, levels = suffix_array(data, span)
+    order, rank = order[starts[order]], levels[-1]
+    matched = reaches(order, rank)
+    matched |= reaches(len(rank) - 1 - order, rank[::-1])[::-1]
+    place = np.flatnonzero(matched)
+    which = np.searchsorted(at, place, "right") - 1
+    fresh = ~known[held[which]]
+    which, place = which[fresh], place[fresh]
+    return held[which], place - at[which]
 
 
 def matches(stretches: DataFrame, span: int) -> DataFrame:

@@ -101,6 +101,21 @@ def test_first_copy_stays(spark):
     assert got[3] == b"short" and got[2] == b"y" and got[1].startswith(b"xabcdefghij")
 
 
+def test_matches_follow_suffix_order(monkeypatch):
+    """Matches hold whatever the window hash says: here all windows have one hash."""
+    monkeypatch.setattr(lpf.K.Prefix, "spans", lambda self, starts, ends: np.zeros(len(starts), np.uint64))
+    rng = random.Random(5)
+    for span in (5, 6, 8):
+        parts = [bytes(rng.choice(b"ab") for _ in range(rng.randint(span, 20))) for _ in range(12)]
+        parts += [parts[0], b"z" * (span + 3), b"xy" * span]
+        known = np.array([i in (0, 12) for i in range(len(parts))])
+        bounds = np.cumsum([0, *map(len, parts)])
+        got = lpf.match_block(np.frombuffer(b"".join(parts), np.uint8), bounds, np.zeros(len(parts), np.int64), known, span)
+        seen = collections.Counter(p[j : j + span] for p in parts for j in range(len(p) - span + 1))
+        want = [(i, j) for i, p in enumerate(parts) for j in range(len(p) - span + 1) if seen[p[j : j + span]] > 1 and not known[i]]
+        assert list(zip(*(x.tolist() for x in got), strict=True)) == want
+
+
 def test_factor_array():
     for text in (b"", b"a", b"abababab", b"mississippi", bytes(random.Random(3).choice(b"ab") for _ in range(80))):
         want = [max((next((k for k in range(len(text) - i + 1) if i + k == len(text) or text[i + k] != text[j + k])) for j in range(i)), default=0) for i in range(len(text))]
