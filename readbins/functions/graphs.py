@@ -27,6 +27,13 @@ def read_pairs(kmers: DataFrame) -> DataFrame:
     return a.join(b, "kmer").filter("src < dst").select("src", "dst").distinct()
 
 
+def pair_members(kmers: DataFrame) -> DataFrame:
+    """(read_id, kmer, r_min) of shared k-mers: two reads are one of ``read_pairs`` exactly if they have a kmer in common
+    here.  One row per read and shared k-mer, so a frequent k-mer costs its frequency."""
+    stars = read_stars(kmers).filter("reads > 1").select("kmer", "r_min")
+    return kmers.join(stars, "kmer").select("read_id", "kmer", "r_min")
+
+
 def star_edges(kmers: DataFrame) -> DataFrame:
     """EDGES: distinct (read, smallest read) links of shared k-mers."""
     return kmers.join(read_stars(kmers).filter("reads > 1"), "kmer").filter("read_id <> r_min").select(F.col("read_id").alias("src"), F.col("r_min").alias("dst")).distinct()

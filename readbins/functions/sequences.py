@@ -16,13 +16,14 @@ def letters(text: Column) -> Column:
     return F.translate(F.lower(stripped), "abcdefghijklmnopqrstuvwxyz", CYCLE)
 
 
-def cut_reads(docs: DataFrame, length: int | Column = 100, step: int | Column = 60) -> DataFrame:
-    """READS: overlapping windows of a document's letters; read_id = doc_id * 10000 + number."""
+def cut_reads(docs: DataFrame, length: int | Column = 100, step: int | Column = 60, with_start: bool = False) -> DataFrame:
+    """READS: overlapping windows of a document's letters; read_id = doc_id * 10000 + number; ``with_start``: also their place."""
     size, hop = (F.lit(x) if isinstance(x, int) else x for x in (length, step))
     held = docs.select(F.col("doc_id").alias("origin"), letters(F.col("text")).alias("all"), size.alias("size"), hop.alias("hop"))
     last = F.expr("greatest(length(all) - size, 0) div hop")
     cut = held.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), last)))
-    return cut.select((F.col("origin") * 10000 + F.col("j")).cast("long").alias("read_id"), F.expr("substring(all, cast(j * hop + 1 as int), size)").alias("seq"), F.col("origin").cast("long").alias("origin"))
+    start = [(F.col("j") * F.col("hop")).cast("long").alias("start")] if with_start else []
+    return cut.select((F.col("origin") * 10000 + F.col("j")).cast("long").alias("read_id"), F.expr("substring(all, cast(j * hop + 1 as int), size)").alias("seq"), F.col("origin").cast("long").alias("origin"), *start)
 
 
 def pack(kmer: Column) -> Column:

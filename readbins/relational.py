@@ -49,6 +49,14 @@ def interval_overlap(spark, d):
     return a.join(b, "origin").filter((F.col("a") < F.col("b")) & (F.least("ea", "eb") - F.greatest("sa", "sb") >= 31)).select("a", "b")
 
 
+def interval_overlap_whole(spark, d):
+    """The same over all documents; a read meets only reads that start in its own or the next stretch of 128 letters."""
+    r = W.whole_reads(spark, d, with_start=True).withColumn("end", F.col("start") + F.length("seq")).withColumn("stretch", F.expr("start div 128"))
+    a = r.select("origin", F.col("read_id").alias("a"), F.col("start").alias("sa"), F.col("end").alias("ea"), F.explode(F.array("stretch", F.col("stretch") + 1)).alias("stretch"))
+    b = r.select("origin", F.col("read_id").alias("b"), F.col("start").alias("sb"), F.col("end").alias("eb"), "stretch")
+    return a.join(b, ["origin", "stretch"]).filter((F.col("a") < F.col("b")) & (F.least("ea", "eb") - F.greatest("sa", "sb") >= 31)).select("a", "b")
+
+
 def asof_order(spark, d):
     """Each purchase with the last earlier click of the same user: union and a running last, no range join."""
     e = W.t(spark, d, "events", "event_id", "ts", "user_id", "event_type")
@@ -71,14 +79,19 @@ def kmers_of(spark, d, lang):
     return sequences.kmer_strings(sequences.cut_reads(text, 100, 100), 12).select("kmer")
 
 
+def kmers_of_whole(spark, d, lang):
+    reads = W.whole_reads(spark, d).join(docs(spark, d, "doc_id", "lang").filter(F.col("lang") == lang), F.col("origin") == F.col("doc_id"), "left_semi")
+    return sequences.kmer_strings(reads, 12).select("kmer")
+
+
 def kmer_sql(lang):
     return oracles.kmers(oracles.reads("100", "100", f"lang = '{lang}' and doc_id < 200"), 12)
 
 
-def incremental(spark, d):
+def incremental(spark, d, reads=None):
     """Bins after two batches, one of them delivered twice."""
     store = BinStore(spark, runtime.scratch_path(spark, "bin-store"))
-    reads = sequences.cut_reads(docs(spark, d, "doc_id", "text").filter("doc_id < 60"), 100, 100)
+    reads = sequences.cut_reads(docs(spark, d, "doc_id", "text").filter("doc_id < 60"), 100, 100) if reads is None else reads
     for batch in (0, 1, 0):
         store.add(reads.filter(F.pmod("origin", F.lit(2)) == batch), batch)
     return store.bins()
@@ -123,9 +136,9 @@ def share(spark, d):
     return joined(spark, d).select("doc_id", "component", F.sum("n_chars").over(over).alias("running_chars"))
 
 
-def scalars(spark, d):
+def scalars(spark, d, first=60):
     x = docs(spark, d, "doc_id", "text", "n_chars")
-    words = F.split(F.lower(F.substring("text", 1, 60)), " ")
+    words = F.split(F.lower(F.substring("text", 1, first) if first else F.col("text")), " ")
     return x.select(
         "doc_id", F.md5("text").alias("digest"), F.reverse(F.substring("text", 1, 8)).alias("back"), F.pmod("doc_id", F.lit(7)).alias("part"), F.greatest(F.col("n_chars"), F.lit(500)).alias("most"), F.least(F.col("n_chars"), F.lit(500)).alias("least"),
         F.shiftleft("doc_id", 2).alias("four"), F.size(words).cast("long").alias("words"), F.array_join(F.slice(words, 1, 2), "-").alias("two"), F.array_max(F.transform(words, F.length)).cast("long").alias("longest"), F.aggregate(words, F.lit(0), lambda a, w: a + F.length(w)).cast("long").alias("letters"),
@@ -199,6 +212,12 @@ TABLE: dict[str, tuple] = {
     "sliding_hour": (lambda s, d: E.sliding_windows(W.t(s, d, "events")).select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "events"), "select strftime(time_bucket(interval 30 minutes, ts) - h * interval 30 minutes, '%Y-%m-%d %H:%M') as start, count(*) as events from events, (values (0), (1)) v(h) group by 1"),
     "session_30m": (lambda s, d: E.session_windows(W.t(s, d, "events")).groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.max("events").alias("most")), "with x as (select user_id, ts, case when epoch_us(ts) - lag(epoch_us(ts)) over (partition by user_id order by ts) < 1800000000 then 0 else 1 end as new from events), g as (select user_id, sum(new) over (partition by user_id order by ts rows unbounded preceding) as k from x), c as (select user_id, k, count(*) as n from g group by all) select user_id, count(*) as sessions, max(n) as most from c group by user_id"),
     "incremental_bins": (incremental, oracles.bins(oracles.kmers(oracles.reads("100", "100", "doc_id < 60")), f"select read_id from ({oracles.reads('100', '100', 'doc_id < 60')})")),
+    # Whole tables and texts where the query of the shorter name, like its SQL, takes a part.
+    "read_interval_overlap_whole": (interval_overlap_whole, None),
+    "intersect_kmers_lang_whole": (lambda s, d: kmers_of_whole(s, d, "en").intersect(kmers_of_whole(s, d, "de")), None),
+    "except_kmers_lang_whole": (lambda s, d: kmers_of_whole(s, d, "es").exceptAll(kmers_of_whole(s, d, "en")).distinct(), None),
+    "incremental_bins_whole": (lambda s, d: incremental(s, d, W.whole_reads(s, d)), None),
+    "scalar_functions_whole": (lambda s, d: scalars(s, d, None), None),
 }
 
 QUERIES = {name: pair[0] for name, pair in TABLE.items()}

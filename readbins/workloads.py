@@ -109,6 +109,11 @@ def sparse_reads(spark, d):
     return sequences.cut_reads(t(spark, d, "documents", "doc_id", "text"), 100, 100)
 
 
+def whole_reads(spark, d, with_start: bool = False):
+    """Reads of all documents, for the queries named whole."""
+    return sequences.cut_reads(t(spark, d, "documents", "doc_id", "text"), with_start=with_start)
+
+
 # ---- queries -----------------------------------------------------------------------------------------------------
 
 
@@ -139,9 +144,9 @@ def sweep_table(edges, variant, layout) -> Query:
     return query
 
 
-def load_table(variant) -> Query:
+def load_table(variant, least: float | None = 48) -> Query:
     def query(spark, d):
-        state = triples.from_graph(None, order_part(48)(spark, d))
+        state = triples.from_graph(None, order_part(least)(spark, d))
         r = labeler.run(state, variant, mode="sorted", options=labeler.Options(track_load=True, tasks=12)).report
         return metrics.load_rows(spark, r)
 
@@ -173,11 +178,11 @@ def one_sweep(spark, d):
     return sweep.rewrite(sweep.attach_summary(state), drop_settled=False).select("p", "q", "u")
 
 
-def completed_after(sweeps: int) -> Query:
+def completed_after(sweeps: int, least: float | None = 50) -> Query:
     """Vertices whose component has settled in the first ``sweeps`` sweeps."""
 
     def query(spark, d):
-        state, done = triples.from_graph(None, order_part(50)(spark, d)), []
+        state, done = triples.from_graph(None, order_part(least)(spark, d)), []
         for i in range(sweeps):
             joined = runtime.cut(sweep.attach_summary(state), f"completed-{i}")
             from readbins.operators import completion
@@ -257,6 +262,10 @@ def pair_edges(spark, d):
     return graphs.read_pairs(sequences.kmers(sequences.cut_reads(t(spark, d, "documents", "doc_id", "text").filter("doc_id < 60"))))
 
 
+def pair_members(spark, d):
+    return graphs.pair_members(runtime.cut(sequences.kmers(whole_reads(spark, d)), "kmers")).select("read_id", sequences.unpack(F.col("kmer"), 31).alias("kmer"), "r_min")
+
+
 def read_triples(spark, d):
     kmers = sequences.kmers(sparse_reads(spark, d))
     return triples.from_reads(kmers, graphs.read_stars(kmers).select("kmer", "r_min")).select("p", "q", sequences.unpack(F.col("u"), 31).alias("u"))
@@ -345,4 +354,10 @@ QUERIES: dict[str, Query] = {
     "claim4_equivalence": claim4,
     "bin_shards": bin_shards,
     "bin_quality": bin_quality,
+    # Whole tables where the query of the shorter name, like its SQL, takes a part.
+    "cc_sorted_order_part_whole": labelled(order_part(None), "active", "split", "sorted"),
+    "completed_after_3_sweeps_whole": completed_after(3, None),
+    "load_stats_active_whole": load_table("active", None),
+    "load_stats_balanced_whole": load_table("balanced", None),
+    "read_pair_members_whole": pair_members,
 }
