@@ -217,6 +217,9 @@ TABLE: dict[str, tuple] = {
     "intersect_kmers_lang_whole": (lambda s, d: kmers_of_whole(s, d, "en").intersect(kmers_of_whole(s, d, "de")), None),
     "except_kmers_lang_whole": (lambda s, d: kmers_of_whole(s, d, "es").exceptAll(kmers_of_whole(s, d, "en")).distinct(), None),
     "incremental_bins_whole": (lambda s, d: incremental(s, d, W.whole_reads(s, d)), None),
+    "kmer_spectrum_whole": (lambda s, d: sequences.kmer_strings(W.whole_reads(s, d)).groupBy("kmer").count().groupBy(F.col("count").alias("multiplicity")).agg(F.count(F.lit(1)).alias("kmers")), None),
+    "distinct_kmers_whole": (lambda s, d: sequences.kmer_strings(W.whole_reads(s, d)).agg(F.countDistinct("kmer").alias("kmers")), None),
+    "approx_distinct_kmers_whole": (lambda s, d: sequences.kmer_strings(W.whole_reads(s, d)).agg(F.approx_count_distinct("kmer", 0.02).alias("kmers")), None),
     "scalar_functions_whole": (lambda s, d: scalars(s, d, None), None),
 }
 

@@ -226,9 +226,9 @@ def load_stats(spark, d):
     return balance.load_stats(balance.spread(rows, 8), 8).select("min_rows", "max_rows")
 
 
-def claim4(spark, d):
+def claim4(spark, d, reads=sparse_reads):
     """Bins of the read graph against components of the undirected k-mer graph: groups that meet several of the other."""
-    reads = sparse_reads(spark, d)
+    reads = reads(spark, d)
     kmers = runtime.cut(sequences.kmers(reads), "kmers")
     bins = runtime.cut(binning.bin_kmers(kmers, options=TAIL).bins, "bins")
     nodes, edges = graphs.debruijn(reads, 31)
@@ -239,18 +239,18 @@ def claim4(spark, d):
     return left.agg(F.count(F.lit(1)).alias("bins"), F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).alias("split_bins")).join(right.agg(F.count(F.lit(1)).alias("kmer_components"), F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).alias("split_components")), F.lit(True))
 
 
-def kmer_bins(spark, d):
-    got = binning.bin_reads(sparse_reads(spark, d), options=TAIL)
+def kmer_bins(spark, d, reads=sparse_reads):
+    got = binning.bin_reads(reads(spark, d), options=TAIL)
     return got.kmer_bins.groupBy("component").agg(F.count(F.lit(1)).alias("kmers"))
 
 
-def debruijn_edges(spark, d):
-    _, e = graphs.debruijn(sparse_reads(spark, d), 15)
+def debruijn_edges(spark, d, reads=sparse_reads):
+    _, e = graphs.debruijn(reads(spark, d), 15)
     return e.select(sequences.unpack(F.col("src"), 15).alias("src"), sequences.unpack(F.col("dst"), 15).alias("dst"))
 
 
-def debruijn_components(spark, d):
-    nodes, e = graphs.debruijn(sparse_reads(spark, d), 31)
+def debruijn_components(spark, d, reads=sparse_reads):
+    nodes, e = graphs.debruijn(reads(spark, d), 31)
     return metrics.size_histogram(labeler.label_components(nodes, e, layout="split", options=TAIL).labels)
 
 
@@ -266,8 +266,8 @@ def pair_members(spark, d):
     return graphs.pair_members(runtime.cut(sequences.kmers(whole_reads(spark, d)), "kmers")).select("read_id", sequences.unpack(F.col("kmer"), 31).alias("kmer"), "r_min")
 
 
-def read_triples(spark, d):
-    kmers = sequences.kmers(sparse_reads(spark, d))
+def read_triples(spark, d, reads=sparse_reads):
+    kmers = sequences.kmers(reads(spark, d))
     return triples.from_reads(kmers, graphs.read_stars(kmers).select("kmer", "r_min")).select("p", "q", sequences.unpack(F.col("u"), 31).alias("u"))
 
 
@@ -275,13 +275,13 @@ def kmer_counts(spark, d):
     return sequences.kmer_strings(mixed_reads(spark, d)).groupBy("kmer").agg(F.count(F.lit(1)).alias("n")).filter("n >= 8")
 
 
-def kmer_pack(spark, d):
-    return sequences.kmer_strings(sparse_reads(spark, d)).select(sequences.pack(F.col("kmer")).alias("packed"), sequences.unpack(sequences.pack(F.col("kmer")), 31).alias("kmer")).distinct()
+def kmer_pack(spark, d, reads=sparse_reads):
+    return sequences.kmer_strings(reads(spark, d)).select(sequences.pack(F.col("kmer")).alias("packed"), sequences.unpack(sequences.pack(F.col("kmer")), 31).alias("kmer")).distinct()
 
 
-def bin_shards(spark, d):
+def bin_shards(spark, d, reads=sparse_reads):
     """Reads and bins per shard of the export; shard by md5 so that other engines can check it."""
-    bins = binning.bin_reads(sparse_reads(spark, d), options=TAIL).bins
+    bins = binning.bin_reads(reads(spark, d), options=TAIL).bins
     shard = F.conv(F.substring(F.md5(F.col("component").cast("string")), 1, 2), 16, 10).cast("long") % 8
     return bins.groupBy(shard.alias("shard")).agg(F.count(F.lit(1)).alias("reads"), F.countDistinct("component").alias("bins"))
 
@@ -297,6 +297,11 @@ def levels(spark, d):
     return found
 
 
+def whole(query) -> Query:
+    """The query over overlapping reads: no k-mer of a text is lost at the border of two reads."""
+    return lambda spark, d: query(spark, d, reads=whole_reads)
+
+
 QUERIES: dict[str, Query] = {
     "read_bins": binned(mixed_reads),
     "read_bins_sparse": binned(sparse_reads),
@@ -360,4 +365,14 @@ QUERIES: dict[str, Query] = {
     "load_stats_active_whole": load_table("active", None),
     "load_stats_balanced_whole": load_table("balanced", None),
     "read_pair_members_whole": pair_members,
+    # Overlapping reads where the query of the shorter name, like its SQL, takes reads that only touch.
+    "read_bins_whole": binned(whole_reads),
+    "read_bins_payload_whole": binned(whole_reads, layout="payload", variant="full"),
+    "claim4_equivalence_whole": whole(claim4),
+    "kmer_bins_whole": whole(kmer_bins),
+    "debruijn_edges_whole": whole(debruijn_edges),
+    "debruijn_components_whole": whole(debruijn_components),
+    "read_init_triples_whole": whole(read_triples),
+    "kmer_pack_whole": whole(kmer_pack),
+    "bin_shards_whole": whole(bin_shards),
 }

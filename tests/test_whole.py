@@ -89,3 +89,21 @@ def test_orders_take_all_lines(spark, data):
 def test_scalars_take_whole_texts(spark, data):
     got = {r.doc_id: r.letters for r in entry.queries()["scalar_functions_whole"](spark, data).collect()}
     assert got == {i: sum(map(len, r["text"].split(" "))) for i, r in documents(data).items()}
+
+
+def test_queries_over_overlapping_reads(spark, data):
+    q, reads = entry.queries(), reads_of(spark, data)
+    bins = bins_of(reads)
+    long = {r[0] for r in reads if len(r[1]) >= 31}
+    mapped = {i: r["text"].translate(CYCLE) for i, r in documents(data).items()}
+    assert {r.read_id: r.component for r in q["read_bins_whole"](spark, data).collect()} == bins
+    assert {r.read_id: r.component for r in q["read_bins_payload_whole"](spark, data).collect()} == bins
+    assert len({bins[r[0]] for r in reads if r[0] in long}) <= len(mapped)  # reads of a document hang together
+    every = collections.Counter(r[1][i : i + 31] for r in reads for i in range(len(r[1]) - 30))
+    assert {r.kmer for r in q["kmer_pack_whole"](spark, data).collect()} == set(every)
+    assert q["distinct_kmers_whole"](spark, data).first().kmers == len(every)
+    assert {r.multiplicity: r.kmers for r in q["kmer_spectrum_whole"](spark, data).collect()} == collections.Counter(every.values())
+    counts = q["claim4_equivalence_whole"](spark, data).first()
+    assert counts.split_bins == counts.split_components == 0 and counts.bins == len({bins[i] for i in long})
+    assert {(r.src, r.dst) for r in q["debruijn_edges_whole"](spark, data).collect()} == {(g[:15], g[1:]) for r in reads for g in grams(r[1], 16)}
+    assert sum(r.reads for r in q["bin_shards_whole"](spark, data).collect()) == len(reads)
