@@ -1,8 +1,10 @@
 """Benchmark decontamination by template canonicalisation.  DataFrame functions only.
 
-Numbers, the units behind them, and names (capitalised words inside a sentence) become typed placeholders that remember
-their value; what is left are lower-case words.  Windows of ``WINDOW`` template tokens are hashed and joined with those of
-the benchmark items.  Matching windows of a document and an item are put together by diagonal; a run long enough, or the
+Numbers, the units behind them, and names (capitalised words) become typed placeholders that remember their value; what is
+left are lower-case words.  Where a capital may be due to the place (at the start of a text, sentence or line, behind a
+quote, bracket or number), the word is read both as a name and as a word, and so is every capitalised word, so what stands
+before a passage does not matter.  Windows of ``WINDOW`` template tokens are hashed in each reading and joined with those
+of the benchmark items.  Matching windows of a document and an item are put together by diagonal; a run long enough, or the
 whole of a short item, is a leak if its slots are consistent: each value of the item is filled by one and the same value
 everywhere.  So the same question with other numbers, names or units is caught, and a chance meeting of templates is not.
 
@@ -17,6 +19,8 @@ table on either side gives no leak.  Further columns pass ``clean_corpus`` whate
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,34 +32,63 @@ RUN = 4
 BROADCAST_ROWS = 1_000_000
 #: Units that count as such behind a number.
 UNITS = ["km", "m", "cm", "mm", "mi", "ft", "in", "kg", "g", "mg", "lb", "oz", "t", "l", "ml", "s", "ms", "min", "h", "hours", "minutes", "seconds", "days", "years", "meters", "metres", "miles", "feet", "inches", "grams", "kilograms", "pounds", "liters", "litres", "dollars", "euros", "percent", "degrees"]
+#: Fixed value: words that are no names where they are capitalised.
+PLAIN = "The An In On At If It Its He She They We You This That These Those There What Which Who Whom Whose When Where Why How And But Or So Then For From To Of With By As After Before While During Each Every Some Any All Both No Not One Two Three Is Are Was Were Do Does Did Can Could Would Should Must Has Have Had Let His Her Their My Our Your".split()
 MARK = "\u0001"
+READINGS = 3
 
 
 def template_tokens(text: Column) -> Column:
-    """Words and placeholders ``#num``, ``#unit``, ``#name``, each placeholder with its value behind a mark."""
+    """Words and placeholders ``#num``, ``#unit``, ``#name``, ``#head``, each placeholder with its value behind a mark.
+
+    ``#head`` is a capitalised word that may be capitalised only for its place: a name or any word.
+    """
     t = F.translate(F.coalesce(text, F.lit("")), MARK + "#", "  ")
     t = F.regexp_replace(t, r"\p{N}+(?:[.,]\p{N}+)*", f" #num{MARK}$0 ")
     t = F.regexp_replace(t, rf"(?<=\p{{N}} {{1,2}})(?:{'|'.join(UNITS)})(?!\p{{L}})", f"#unit{MARK}$0")
-    t = F.regexp_replace(t, r"(?<=[\p{Ll},;:] )\p{Lu}\p{Ll}+", f"#name{MARK}$0")
-    return F.regexp_extract_all(t, F.lit(rf"#[a-z]+{MARK}[\p{{L}}\p{{N}}.,]*[\p{{L}}\p{{N}}]|\p{{L}}+"), F.lit(0))
+    name = rf"(?!(?:{'|'.join(PLAIN)})(?!\p{{L}}))\p{{Lu}}\p{{Ll}}\p{{L}}*"
+    t = F.regexp_replace(t, rf"(?<=[\p{{Ll}},;:] ){name}", f"#name{MARK}$0")
+    t = F.regexp_replace(t, rf"(?<![\p{{L}}{MARK}]){name}", f"#head{MARK}$0")
+    return F.regexp_extract_all(t, F.lit(rf"#(?:name|head){MARK}\p{{L}}+|#[a-z]+{MARK}[\p{{L}}\p{{N}}.,]*[\p{{L}}\p{{N}}]|\p{{L}}+"), F.lit(0))
+
+
+def value_of(token: Column) -> Column:
+    return F.substring_index(token, MARK, -1)
 
 
 def type_of(token: Column) -> Column:
-    return F.lower(F.substring_index(token, MARK, 1))
+    """Placeholder or lower-case word; a head counts as a name."""
+    kind = F.lower(F.substring_index(token, MARK, 1))
+    return F.when(kind == "#head", "#name").otherwise(kind)
+
+
+def readings(token: Column) -> list[Column]:
+    """The token's type if every capitalised word is a name, if heads are words, and if all are words."""
+    word = F.lower(value_of(token))
+    head, name = F.startswith(token, F.lit("#head")), F.startswith(token, F.lit("#name"))
+    return [type_of(token), F.when(head, word).otherwise(type_of(token)), F.when(head | name, word).otherwise(type_of(token))]
+
+
+def hashed(k: int) -> Callable[[Column], Column]:
+    return lambda x: F.xxhash64(readings(x)[k])
+
+
+def literal(k: int) -> Callable[[Column], Column]:
+    return lambda x: ~F.startswith(readings(x)[k], F.lit("#"))
 
 
 def window_hashes(tokens: Column, sizes: list[int]) -> Column:
-    """array<struct<pos, size, mark>> of all windows of all ``sizes``."""
+    """array<struct<pos, size, marks>> of all windows of all ``sizes``; one mark for each reading."""
 
     def of(size: int) -> Column:
-        hashes = F.transform(tokens, lambda x: F.xxhash64(type_of(x)))
+        hashes = [F.transform(tokens, hashed(k)) for k in range(READINGS)]
         last = F.size(tokens) - size
 
         def at(h: Column) -> Column:
-            return F.transform(F.sequence(F.lit(0), last), lambda i: F.struct(i.alias("pos"), F.lit(size).alias("size"), F.xxhash64(F.lit(size), *[F.get(h, i + k) for k in range(size)]).alias("mark")))
+            return F.transform(F.sequence(F.lit(0), last), lambda i: F.struct(i.alias("pos"), F.lit(size).alias("size"), F.array(*[F.xxhash64(F.lit(size), F.slice(F.get(h, F.lit(k)), i + 1, size)) for k in range(READINGS)]).alias("marks")))
 
-        inner = F.transform(F.array(hashes), at)[0]
-        return F.when(last >= 0, inner).otherwise(F.array().cast("array<struct<pos:int,size:int,mark:bigint>>"))
+        inner = F.transform(F.array(F.array(*hashes)), at)[0]
+        return F.when(last >= 0, inner).otherwise(F.array().cast("array<struct<pos:int,size:int,marks:array<bigint>>>"))
 
     return F.flatten(F.array(*[of(s) for s in sizes])) if len(sizes) > 1 else of(sizes[0])
 
@@ -74,14 +107,15 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, run: int
     for more in by_size[1:]:
         marks = marks.unionByName(more)
     here = F.slice("item_tokens", F.col("w.pos") + 1, F.col("w.size"))
-    literal = F.size(F.filter(here, lambda x: ~F.startswith(x, F.lit("#"))))
-    marks = marks.withColumn("item_windows", F.size("item_tokens") - F.col("size") + 1).filter(literal >= LITERALS)
-    marks = runtime.cut(marks.select("item_key", "item_windows", F.col("w.mark").alias("mark"), F.col("w.size").alias("size"), F.col("w.pos").alias("item_pos"), here.alias("item_slice")), "item-windows")
+    of_reading = F.array(*[F.struct(F.get("w.marks", F.lit(k)).alias("mark"), F.size(F.filter(here, literal(k))).alias("literal")) for k in range(READINGS)])
+    marks = marks.withColumn("m", F.explode(of_reading)).filter(F.col("m.literal") >= LITERALS)
+    marks = marks.select("item_key", F.col("m.mark").alias("mark"), F.col("w.pos").alias("item_pos")).distinct()
+    marks = runtime.cut(marks.join(marks.groupBy("item_key").agg(F.countDistinct("item_pos").alias("item_windows")), "item_key"), "item-windows")
     wanted = marks.select("mark").distinct()
     if wanted.count() <= BROADCAST_ROWS:
         wanted = F.broadcast(wanted)
     windows = keyed(docs).select("doc_id", "text_hash", template_tokens(F.col("text")).alias("tokens")).select("doc_id", "text_hash", F.explode(window_hashes(F.col("tokens"), sizes)).alias("w"))
-    hits = runtime.cut(windows.select("doc_id", "text_hash", F.col("w.pos").alias("pos"), F.col("w.mark").alias("mark")).join(wanted, "mark"), "window-hits")
+    hits = runtime.cut(windows.select("doc_id", "text_hash", F.col("w.pos").alias("pos"), F.explode(F.array_distinct("w.marks")).alias("mark")).join(wanted, "mark"), "window-hits")
     pairs = hits.join(marks.select("mark", "item_key", "item_windows", "item_pos"), "mark").withColumn("diagonal", F.col("pos") - F.col("item_pos"))
     group = ["doc_id", "text_hash", "item_key", "diagonal"]
     runs = pairs.groupBy(*group).agg(F.countDistinct("item_pos").cast("long").alias("windows"), F.max("item_windows").cast("long").alias("item_windows"), F.min("item_pos").alias("first"), F.max("item_pos").alias("last"))
@@ -100,8 +134,9 @@ def slot_check(docs: DataFrame, items: DataFrame, runs: DataFrame) -> DataFrame:
     held = held.join(items.select("item_id", "item_key", "item_tokens", "size"), F.col("r.item_key") == F.col("item_key"))
     length = reach + F.col("size")
     both = F.arrays_zip(F.slice("item_tokens", F.col("r.first") + 1, length).alias("a"), F.slice("tokens", F.col("r.first") + F.col("r.diagonal") + 1, length).alias("b"))
-    slots = F.array_distinct(F.filter(both, lambda z: F.startswith(z["a"], F.lit("#")) & (type_of(z["a"]) == type_of(z["b"]))))
-    held = held.withColumn("slots", slots).withColumn("same", F.size(F.array_distinct(F.transform("slots", lambda z: z["a"]))) == F.size("slots"))
+    filled = F.filter(both, lambda z: F.startswith(z["a"], F.lit("#")) & (type_of(z["a"]) == type_of(z["b"])))
+    slots = F.array_distinct(F.transform(filled, lambda z: F.struct(type_of(z["a"]).alias("kind"), value_of(z["a"]).alias("a"), value_of(z["b"]).alias("b"))))
+    held = held.withColumn("slots", slots).withColumn("same", F.size(F.array_distinct(F.transform("slots", lambda z: F.struct(z["kind"], z["a"])))) == F.size("slots"))
     held = held.filter("same").withColumn("changed", F.exists("slots", lambda z: z["a"] != z["b"]))
     best = F.max(F.struct(F.col("r.windows").alias("windows"), F.col("r.item_windows").alias("item_windows"), F.size("slots").alias("n_slots"), F.col("changed").alias("reparameterised"))).alias("best")
     return held.groupBy("doc_id", "text_hash", "item_id").agg(best).select("doc_id", "text_hash", "item_id", "best.*")

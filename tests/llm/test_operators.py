@@ -194,6 +194,15 @@ def test_templates_catch_other_numbers(spark):
     assert decontaminate.leaks(empty(spark), spark.createDataFrame(items, "item_id long, text string")).count() == 0
 
 
+def test_templates_whatever_stands_before(spark):
+    items = [(1, "Alice buys 3 apples. Bob buys 5. Alice gives Bob 2 of them. Bob eats one and sells the rest."), (2, "Solve for the smaller side of this green triangle"), (3, "Count the coins that Anna keeps in 7 old wooden boxes")]
+    other = "Carol buys 4 apples. Dave buys 9. Carol gives Dave 6 of them. Dave eats one and sells the rest."
+    docs = [(1, "So: " + other), (2, f"\n({other})"), (3, "it said, " + items[1][1]), (4, items[1][1].lower()), (5, "1. " + items[1][1].upper()), (6, "please count the coins that Boris keeps in 8 old wooden boxes"), (7, other.replace("Dave eats", "Erik eats")), (8, "Calm words about nothing that any of the items would ever ask for")]
+    got = {(r.doc_id, r.item_id): r for r in decontaminate.leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert set(got) == {(1, 1), (2, 1), (3, 2), (4, 2), (5, 2), (6, 3)}
+    assert got[(1, 1)].reparameterised and not got[(3, 2)].reparameterised
+
+
 def test_mixing(spark, sf):
     assert rows_of_spark(QUERIES["op10_mixing"](spark, sf)) == rows_of_sql(sf, ORACLES["op10_mixing"])
     mixed = mixing.mixed_corpus(odd_docs(spark))
