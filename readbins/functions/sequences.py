@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 ALPHABET = "ACGT"
 #: Fixed value: a-z dealt cyclically over the four letters.
 CYCLE = (ALPHABET * 7)[:26]
+#: Ids a document has for its reads; the wide form is for texts of any size.
+ROOM, WIDE_ROOM = 10_000, 1 << 28
 
 
 def letters(text: Column) -> Column:
@@ -16,14 +18,19 @@ def letters(text: Column) -> Column:
     return F.translate(F.lower(stripped), "abcdefghijklmnopqrstuvwxyz", CYCLE)
 
 
-def cut_reads(docs: DataFrame, length: int | Column = 100, step: int | Column = 60, with_start: bool = False) -> DataFrame:
-    """READS: overlapping windows of a document's letters; read_id = doc_id * 10000 + number; ``with_start``: also their place."""
+def cut_reads(docs: DataFrame, length: int | Column = 100, step: int | Column = 60, with_start: bool = False, tail: bool = False, room: int = ROOM) -> DataFrame:
+    """READS: overlapping windows of a document's letters; read_id = doc_id * room + number.
+
+    ``tail``: where the last full step leaves letters over, one more window ends at the text's end.  ``with_start``: also
+    the place of each read.  Fails where a document has more than ``room`` reads, as ids would run into the next document's.
+    """
     size, hop = (F.lit(x) if isinstance(x, int) else x for x in (length, step))
     held = docs.select(F.col("doc_id").alias("origin"), letters(F.col("text")).alias("all"), size.alias("size"), hop.alias("hop"))
-    last = F.expr("greatest(length(all) - size, 0) div hop")
+    last = F.expr(f"(greatest(length(all) - size, 0) + {'hop - 1' if tail else '0'}) div hop")
     cut = held.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), last)))
-    start = [(F.col("j") * F.col("hop")).cast("long").alias("start")] if with_start else []
-    return cut.select((F.col("origin") * 10000 + F.col("j")).cast("long").alias("read_id"), F.expr("substring(all, cast(j * hop + 1 as int), size)").alias("seq"), F.col("origin").cast("long").alias("origin"), *start)
+    cut = cut.withColumn("start", F.expr("least(j * hop, greatest(length(all) - size, 0))").cast("long"))
+    number = F.when(F.col("j") < room, F.col("j")).otherwise(F.raise_error(F.lit(f"a document has more than {room} reads")))
+    return cut.select((F.col("origin") * room + number).cast("long").alias("read_id"), F.expr("substring(all, cast(start + 1 as int), size)").alias("seq"), F.col("origin").cast("long").alias("origin"), *(["start"] if with_start else []))
 
 
 def pack(kmer: Column) -> Column:

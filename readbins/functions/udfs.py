@@ -41,6 +41,8 @@ def cut_reads_udtf():
     class CutReads:
         def eval(self, doc_id: int, seq: str, length: int, step: int):
             if seq:
+                if max(0, len(seq) - length) // step >= 10000:
+                    raise ValueError("a document has more than 10000 reads")
                 for j in range(max(0, len(seq) - length) // step + 1):
                     yield doc_id * 10000 + j, seq[j * step : j * step + length]
 

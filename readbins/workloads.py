@@ -54,7 +54,8 @@ def order_chain(spark, d):
 
 
 def conversation(spark, d):
-    c = t(spark, d, "conversations", "conv_id", "turn").select((F.col("conv_id") * 16 + F.col("turn")).cast("long").alias("v"), "conv_id")
+    turn = F.when(F.col("turn").isNull() | F.col("turn").between(0, 15), F.col("turn")).otherwise(F.raise_error(F.lit("a conversation has more than 16 turns")))
+    c = t(spark, d, "conversations", "conv_id", "turn").select((F.col("conv_id") * 16 + turn).cast("long").alias("v"), "conv_id")
     return c.select("v").alias("c"), graphs.next_links(c, "v", ["v"], "conv_id")
 
 
@@ -92,17 +93,20 @@ def power(scale: int, factor: int):
     return lambda spark, d: powerlaw.edges(spark, scale, factor)
 
 
+#: Cuts that reach every letter, with ids for texts of any size.
+WHOLE = {"tail": True, "room": sequences.WIDE_ROOM}
+
 # ---- reads -------------------------------------------------------------------------------------------------------
 
 
-def mixed_reads(spark, d, sources: int | None = None):
+def mixed_reads(spark, d, sources: int | None = None, **cut):
     """Reads of 76, 100 or 114 letters by document; ``sources``: those of the first so many sources."""
     docs = t(spark, d, "documents", "doc_id", "text", "source")
     if sources is not None:
         docs = docs.filter(F.regexp_extract("source", r"([0-9]+)$", 1).cast("int") < sources)
     kind = F.pmod(F.col("doc_id"), F.lit(3))
     length = F.when(kind == 0, 76).when(kind == 1, 100).otherwise(114)
-    return sequences.cut_reads(docs, length, F.when(kind == 0, 40).otherwise(60))
+    return sequences.cut_reads(docs, length, F.when(kind == 0, 40).otherwise(60), **cut)
 
 
 def sparse_reads(spark, d):
@@ -110,8 +114,8 @@ def sparse_reads(spark, d):
 
 
 def whole_reads(spark, d, with_start: bool = False):
-    """Reads of all documents, for the queries named whole."""
-    return sequences.cut_reads(t(spark, d, "documents", "doc_id", "text"), with_start=with_start)
+    """Reads of all letters of all documents, for the queries named whole."""
+    return mixed_reads(spark, d, with_start=with_start, **WHOLE)
 
 
 # ---- queries -----------------------------------------------------------------------------------------------------
@@ -153,11 +157,11 @@ def load_table(variant, least: float | None = 48) -> Query:
     return query
 
 
-def dataset_sizes(spark, d):
+def dataset_sizes(spark, d, **cut):
     """One row per growing subset: reads, triples, bytes, components."""
     out = None
     for name, sources in (("D1", 1), ("D2", 2), ("D3", 5), ("D4", 8), ("D5", 12), ("D6", 20)):
-        reads = mixed_reads(spark, d, sources)
+        reads = mixed_reads(spark, d, sources, **cut)
         kmers = runtime.cut(sequences.kmers(reads), "kmers")
         bins = binning.bin_kmers(kmers, options=TAIL).bins
         row = metrics.dataset_row(name, reads, kmers, bins)
@@ -254,8 +258,8 @@ def debruijn_components(spark, d, reads=sparse_reads):
     return metrics.size_histogram(labeler.label_components(nodes, e, layout="split", options=TAIL).labels)
 
 
-def star_links(spark, d):
-    return graphs.star_edges(sequences.kmers(mixed_reads(spark, d)))
+def star_links(spark, d, reads=mixed_reads):
+    return graphs.star_edges(sequences.kmers(reads(spark, d)))
 
 
 def pair_edges(spark, d):
@@ -271,8 +275,8 @@ def read_triples(spark, d, reads=sparse_reads):
     return triples.from_reads(kmers, graphs.read_stars(kmers).select("kmer", "r_min")).select("p", "q", sequences.unpack(F.col("u"), 31).alias("u"))
 
 
-def kmer_counts(spark, d):
-    return sequences.kmer_strings(mixed_reads(spark, d)).groupBy("kmer").agg(F.count(F.lit(1)).alias("n")).filter("n >= 8")
+def kmer_counts(spark, d, reads=mixed_reads):
+    return sequences.kmer_strings(reads(spark, d)).groupBy("kmer").agg(F.count(F.lit(1)).alias("n")).filter("n >= 8")
 
 
 def kmer_pack(spark, d, reads=sparse_reads):
@@ -375,4 +379,9 @@ QUERIES: dict[str, Query] = {
     "read_init_triples_whole": whole(read_triples),
     "kmer_pack_whole": whole(kmer_pack),
     "bin_shards_whole": whole(bin_shards),
+    # Reads to the end of every text where the query of the shorter name, like its SQL, ends at the last full step.
+    "reads_cut_whole": lambda s, d: whole_reads(s, d),
+    "read_star_links_whole": whole(star_links),
+    "kmer_counts_whole": whole(kmer_counts),
+    "dataset_sizes_whole": lambda s, d: dataset_sizes(s, d, **WHOLE),
 }

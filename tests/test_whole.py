@@ -107,3 +107,21 @@ def test_queries_over_overlapping_reads(spark, data):
     assert counts.split_bins == counts.split_components == 0 and counts.bins == len({bins[i] for i in long})
     assert {(r.src, r.dst) for r in q["debruijn_edges_whole"](spark, data).collect()} == {(g[:15], g[1:]) for r in reads for g in grams(r[1], 16)}
     assert sum(r.reads for r in q["bin_shards_whole"](spark, data).collect()) == len(reads)
+
+
+def test_reads_reach_the_end_of_texts(spark, data):
+    mapped = {i: r["text"].translate(CYCLE) for i, r in documents(data).items()}
+    seen = {i: set() for i in mapped}
+    for i, seq, doc, start in reads_of(spark, data):
+        assert i // sequences.WIDE_ROOM == doc and mapped[doc][start : start + len(seq)] == seq
+        seen[doc].update(range(start, start + len(seq)))
+    assert all(seen[i] == set(range(len(x))) for i, x in mapped.items())
+    assert entry.queries()["reads_cut_whole"](spark, data).count() == len(reads_of(spark, data))
+
+
+def test_ids_do_not_run_into_the_next_document(spark):
+    docs = spark.createDataFrame([(1, "abcd" * 150_100), (2, "abcd" * 30)], "doc_id long, text string")
+    with pytest.raises(Exception, match="more than 10000 reads"):
+        sequences.cut_reads(docs).collect()
+    ids = [r.read_id for r in sequences.cut_reads(docs, tail=True, room=sequences.WIDE_ROOM).select("read_id").collect()]
+    assert len(ids) == len(set(ids)) > 10_000
