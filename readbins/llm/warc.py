@@ -7,7 +7,7 @@ on there, and logs the bytes between as a quarantined gap.  It reads by offset,
 Archives are written below a shared folder under names of their own for every task attempt; only files that a finished
 task lists in the manifest are read, so lost executors and repeated tasks leave nothing wrong behind.
 
-Cases: NULL html is an empty payload; NULL or odd urls become a urn; a NULL page_id ranks below all others and comes back
+Cases: NULL html is an empty payload; NULL, odd or very long urls become a urn; a NULL page_id ranks below all others and comes back
 NULL; rows repeated with one page_id and payload are all responses where that page_id is the largest.  Payloads under
 ``REVISIT_BYTES`` are always responses.  An empty table writes no archive and gives an empty result.
 """
@@ -35,6 +35,8 @@ DATE = "2024-01-01T00:00:00Z"
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 BLOCK = 256 << 10
 HEADER_LIMIT = 1 << 20
+#: Longer urls become a urn, so that no record is written that reading would reject.
+URL_LIMIT = HEADER_LIMIT // 2
 _ID_SPACE, _NULL_SPACE = 0x7265616462696E73, 0x7265616462696E00
 
 
@@ -60,7 +62,7 @@ def hex_digest(label: str) -> str:
 
 def make_record(page_id: int | None, url: str | None, payload: bytes, refers_to: int | None = None, revisit: bool = False) -> bytes:
     """One uncompressed record: a response with its payload, or a revisit without."""
-    uri = url if url and not re.search(r"[\x00-\x20\x7f]", url) else f"urn:page:{page_id}"
+    uri = url if url and len(url.encode()) <= URL_LIMIT and not re.search(r"[\x00-\x20\x7f]", url) else f"urn:page:{page_id}"
     digest = sha1_label(payload)
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
     block = http if revisit else http + payload

@@ -262,6 +262,15 @@ def test_salvage(pack):
     assert spans[0][0] == 0 and spans[-1][1] == len(blob) and all(a[1] == b[0] for a, b in zip(spans, spans[1:], strict=False))
 
 
+@pytest.mark.parametrize("pack", [warc.gzip_member, lambda x: x])
+def test_long_urls_are_kept(pack):
+    urls = ["http://x/" + "a" * n for n in (5, warc.URL_LIMIT - 9, warc.HEADER_LIMIT - 9, warc.HEADER_LIMIT * 2)] + ["http://x/" + "é" * warc.URL_LIMIT]
+    blob = b"".join(pack(warc.make_record(i, url, b"page")) for i, url in enumerate(urls))
+    found = list(warc.SalvageReader(io.BytesIO(blob), len(blob)))
+    assert [warc.page_of(f.headers["warc-record-id"]) for f in found if not f.reason] == list(range(len(urls))) and not any(f.reason for f in found)
+    assert found[1].headers["warc-target-uri"] == urls[1] and found[3].headers["warc-target-uri"] == "urn:page:3"
+
+
 def test_maxent_base_and_model(spark):
     docs = odd_docs(spark).select("doc_id", "text")
     held = F.col("doc_id") % 4 == 1
