@@ -152,10 +152,23 @@ class TokenRollup:
 
 
 def op1_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Totals of ``documents`` after two signed batches, one of them delivered twice."""
-    docs = runtime.table(spark, sf_dir, "documents").select(F.lit("insert").alias("change"), "doc_id", "text", "source", "lang")
+    """Totals of ``documents`` after loads, revisions, deletes, a repeated batch and compaction.
+
+    Of eight parts of the ids, one is first loaded as drafts and then revised, one is deleted and loaded again.
+    """
+    docs = runtime.table(spark, sf_dir, "documents").select("doc_id", "text", "source", "lang")
+    part = F.when(F.col("doc_id").isNull(), 0).otherwise(F.pmod(F.hash("doc_id"), F.lit(8)))
+    draft = docs.withColumns({"text": F.substring("text", 1, 40), "source": F.lit("draft")})
+
+    def change(kind: str, rows: DataFrame) -> DataFrame:
+        return rows.select(F.lit(kind).alias("change"), "doc_id", "text", "source", "lang")
+
     rollup = TokenRollup(spark)
-    part = F.coalesce(F.pmod(F.hash("doc_id"), F.lit(2)), F.lit(0))
-    for batch in (0, 1, 0):
-        rollup.apply(f"load-{batch}", docs.filter(part == batch))
+    rollup.apply("load-0", change("insert", docs.filter(part.isin(0, 2, 3))).unionByName(change("insert", draft.filter(part == 1))))
+    rollup.apply("load-1", change("insert", docs.filter(part > 3)))
+    changes = change("revise", docs.filter(part == 1)).unionByName(change("delete", docs.filter(part == 2)))
+    for _ in range(2):
+        rollup.apply("changes", changes)
+    rollup.apply("again", change("insert", docs.filter(part == 2)))
+    rollup.compact()
     return rollup.totals().withColumnsRenamed({"docs": "n_docs", "tokens": "n_tokens", "bytes": "n_bytes"})

@@ -233,6 +233,24 @@ def test_token_rollup(spark):
     assert held() == dict(want)
 
 
+def test_rollup_query_revises_deletes_and_compacts(spark, sf, monkeypatch):
+    kinds, folded, apply, compact = set(), [], token_rollup.TokenRollup.apply, token_rollup.TokenRollup.compact
+
+    def spy(self, batch_id, changes):
+        kinds.update(r.change for r in changes.select("change").distinct().collect())
+        return apply(self, batch_id, changes)
+
+    monkeypatch.setattr(token_rollup.TokenRollup, "apply", spy)
+    monkeypatch.setattr(token_rollup.TokenRollup, "compact", lambda self: folded.append(compact(self)))
+    got = {(r.source, r.lang): (r.n_docs, r.n_tokens, r.n_bytes) for r in QUERIES["op1_token_rollup"](spark, sf).filter("tokenizer = 'words-1'").collect()}
+    assert kinds == {"insert", "revise", "delete"} and len(folded) == 1
+    want = collections.defaultdict(lambda: (0, 0, 0))
+    for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        more = (1, len(WORD.findall(r.text or "")), len((r.text or "").encode()))
+        want[(r.source, r.lang)] = tuple(map(sum, zip(want[(r.source, r.lang)], more, strict=True)))
+    assert got == dict(want)
+
+
 def test_bpe_counter_matches_library():
     import pyarrow as pa
 
