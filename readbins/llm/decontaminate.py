@@ -36,20 +36,21 @@ UNITS = ["km", "m", "cm", "mm", "mi", "ft", "in", "kg", "g", "mg", "lb", "oz", "
 PLAIN = "The An In On At If It Its He She They We You This That These Those There What Which Who Whom Whose When Where Why How And But Or So Then For From To Of With By As After Before While During Each Every Some Any All Both No Not One Two Three Is Are Was Were Do Does Did Can Could Would Should Must Has Have Had Let His Her Their My Our Your".split()
 MARK = "\u0001"
 READINGS = 3
+WINDOWS = "array<struct<pos:int,size:int,reading:int,mark:bigint>>"
 
 
 def template_tokens(text: Column) -> Column:
-    """Words and placeholders ``#num``, ``#unit``, ``#name``, ``#head``, each placeholder with its value behind a mark.
+    """Lower-case words and placeholders ``#num``, ``#unit``, ``#name``, ``#head``, each placeholder with its value behind a mark.
 
-    ``#head`` is a capitalised word that may be capitalised only for its place: a name or any word.
+    ``#head`` is a capitalised word that may be capitalised only for its place: a name or any word.  Each pattern starts
+    with what few characters pass, so most places cost one test.
     """
     t = F.translate(F.coalesce(text, F.lit("")), MARK + "#", "  ")
     t = F.regexp_replace(t, r"\p{N}+(?:[.,]\p{N}+)*", f" #num{MARK}$0 ")
-    t = F.regexp_replace(t, rf"(?<=\p{{N}} {{1,2}})(?:{'|'.join(UNITS)})(?!\p{{L}})", f"#unit{MARK}$0")
-    name = rf"(?!(?:{'|'.join(PLAIN)})(?!\p{{L}}))\p{{Lu}}\p{{Ll}}\p{{L}}*"
-    t = F.regexp_replace(t, rf"(?<=[\p{{Ll}},;:] ){name}", f"#name{MARK}$0")
-    t = F.regexp_replace(t, rf"(?<![\p{{L}}{MARK}]){name}", f"#head{MARK}$0")
-    return F.regexp_extract_all(t, F.lit(rf"#(?:name|head){MARK}\p{{L}}+|#[a-z]+{MARK}[\p{{L}}\p{{N}}.,]*[\p{{L}}\p{{N}}]|\p{{L}}+"), F.lit(0))
+    t = F.regexp_replace(t, rf"(\p{{N}} {{1,2}})({'|'.join(UNITS)})(?!\p{{L}})", f"$1#unit{MARK}$2")
+    t = F.regexp_replace(t, rf"(?=\p{{Lu}}\p{{Ll}})(?<![\p{{L}}{MARK}])(?!(?:{'|'.join(PLAIN)})(?!\p{{L}}))\p{{L}}+", f"#head{MARK}$0")
+    t = F.lower(F.regexp_replace(t, r"#head(?<=[\p{L},;:] #head)", "#name"))
+    return F.regexp_extract_all(t, F.lit(rf"\p{{L}}+|#(?:name|head){MARK}\p{{L}}+|#[a-z]+{MARK}[\p{{L}}\p{{N}}.,]*[\p{{L}}\p{{N}}]"), F.lit(0))
 
 
 def value_of(token: Column) -> Column:
@@ -57,16 +58,16 @@ def value_of(token: Column) -> Column:
 
 
 def type_of(token: Column) -> Column:
-    """Placeholder or lower-case word; a head counts as a name."""
-    kind = F.lower(F.substring_index(token, MARK, 1))
-    return F.when(kind == "#head", "#name").otherwise(kind)
+    """Placeholder or word; a head counts as a name."""
+    kind = F.substring_index(token, MARK, 1)
+    return F.when(F.startswith(token, F.lit("#")), F.when(kind == "#head", "#name").otherwise(kind)).otherwise(token)
 
 
 def readings(token: Column) -> list[Column]:
     """The token's type if every capitalised word is a name, if heads are words, and if all are words."""
-    word = F.lower(value_of(token))
-    head, name = F.startswith(token, F.lit("#head")), F.startswith(token, F.lit("#name"))
-    return [type_of(token), F.when(head, word).otherwise(type_of(token)), F.when(head | name, word).otherwise(type_of(token))]
+    marked, head, name = (F.startswith(token, F.lit(x)) for x in ("#", "#head", "#name"))
+    as_word = lambda which: F.when(marked, F.when(which, value_of(token)).otherwise(type_of(token))).otherwise(token)
+    return [type_of(token), as_word(head), as_word(head | name)]
 
 
 def hashed(k: int) -> Callable[[Column], Column]:
@@ -77,18 +78,41 @@ def literal(k: int) -> Callable[[Column], Column]:
     return lambda x: ~F.startswith(readings(x)[k], F.lit("#"))
 
 
+def near(places: Column, size: int, last: Column) -> Column:
+    """Starts, up to ``last``, of the windows that hold one of the ascending ``places``, once each."""
+    before = F.concat(F.array(F.lit(-1)), F.slice(places, 1, F.greatest(F.size(places) - 1, F.lit(0))))
+
+    def starts(p: Column, q: Column) -> Column:
+        low, high = F.greatest(p - size + 1, q + 1, F.lit(0)), F.least(p, last)
+        return F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<int>"))
+
+    return F.when(F.size(places) > 0, F.flatten(F.zip_with(places, before, starts))).otherwise(F.array().cast("array<int>"))
+
+
 def window_hashes(tokens: Column, sizes: list[int]) -> Column:
-    """array<struct<pos, size, marks>> of all windows of all ``sizes``; one mark for each reading."""
+    """array<struct<pos, size, reading, mark>> of all windows of all ``sizes``.
 
-    def of(size: int) -> Column:
-        hashes = [F.transform(tokens, hashed(k)) for k in range(READINGS)]
-        last = F.size(tokens) - size
+    Readings differ only in windows that hold a capitalised word: every window is hashed in the first reading, those with
+    a name or a head in the last, those with a name in the middle one, which else equals one of the others.
+    """
 
+    def of(size: int) -> Column:
         def at(h: Column) -> Column:
-            return F.transform(F.sequence(F.lit(0), last), lambda i: F.struct(i.alias("pos"), F.lit(size).alias("size"), F.array(*[F.xxhash64(F.lit(size), F.slice(F.get(h, F.lit(k)), i + 1, size)) for k in range(READINGS)]).alias("marks")))
+            last = F.size(h["h0"]) - size
+
+            def marks(k: int, starts: Column) -> Column:
+                return F.transform(starts, lambda i: F.struct(i.alias("pos"), F.lit(size).alias("size"), F.lit(k).alias("reading"), F.xxhash64(F.lit(size), *[F.get(h[f"h{k}"], i + j) for j in range(size)]).alias("mark")))
+
+            every = F.sequence(F.lit(0), last)
+            return F.when(last >= 0, F.concat(marks(0, every), marks(2, near(h["capitals"], size, last)), marks(1, near(h["names"], size, last)))).otherwise(F.array().cast(WINDOWS))
+
+        def places(h: Column) -> Column:
+            capitals = F.filter(F.sequence(F.lit(0), F.greatest(F.size(h["h0"]) - 1, F.lit(0))), lambda i: F.get(h["h0"], i) != F.get(h["h2"], i))
+            return F.struct(h["h0"].alias("h0"), h["h1"].alias("h1"), h["h2"].alias("h2"), capitals.alias("capitals"), F.filter(capitals, lambda i: F.get(h["h1"], i) != F.get(h["h2"], i)).alias("names"))
 
-        inner = F.transform(F.array(F.array(*hashes)), at)[0]
-        return F.when(last >= 0, inner).otherwise(F.array().cast("array<struct<pos:int,size:int,marks:array<bigint>>>"))
+        # one-element arrays bind what is used again and again to a variable
+        hashes = F.array(F.struct(*[F.transform(tokens, hashed(k)).alias(f"h{k}") for k in range(READINGS)]))
+        return F.transform(F.transform(hashes, places), at)[0]
 
     return F.flatten(F.array(*[of(s) for s in sizes])) if len(sizes) > 1 else of(sizes[0])
 
@@ -107,15 +131,15 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, run: int
     for more in by_size[1:]:
         marks = marks.unionByName(more)
     here = F.slice("item_tokens", F.col("w.pos") + 1, F.col("w.size"))
-    of_reading = F.array(*[F.struct(F.get("w.marks", F.lit(k)).alias("mark"), F.size(F.filter(here, literal(k))).alias("literal")) for k in range(READINGS)])
-    marks = marks.withColumn("m", F.explode(of_reading)).filter(F.col("m.literal") >= LITERALS)
-    marks = marks.select("item_key", F.col("m.mark").alias("mark"), F.col("w.pos").alias("item_pos")).distinct()
+    literals = F.array(*[F.size(F.filter(here, literal(k))) for k in range(READINGS)])
+    marks = marks.filter(F.get(literals, F.col("w.reading")) >= LITERALS)
+    marks = marks.select("item_key", F.col("w.mark").alias("mark"), F.col("w.pos").alias("item_pos")).distinct()
     marks = runtime.cut(marks.join(marks.groupBy("item_key").agg(F.countDistinct("item_pos").alias("item_windows")), "item_key"), "item-windows")
     wanted = marks.select("mark").distinct()
     if wanted.count() <= BROADCAST_ROWS:
         wanted = F.broadcast(wanted)
     windows = keyed(docs).select("doc_id", "text_hash", template_tokens(F.col("text")).alias("tokens")).select("doc_id", "text_hash", F.explode(window_hashes(F.col("tokens"), sizes)).alias("w"))
-    hits = runtime.cut(windows.select("doc_id", "text_hash", F.col("w.pos").alias("pos"), F.explode(F.array_distinct("w.marks")).alias("mark")).join(wanted, "mark"), "window-hits")
+    hits = runtime.cut(windows.select("doc_id", "text_hash", F.col("w.pos").alias("pos"), F.col("w.mark").alias("mark")).join(wanted, "mark"), "window-hits")
     pairs = hits.join(marks.select("mark", "item_key", "item_windows", "item_pos"), "mark").withColumn("diagonal", F.col("pos") - F.col("item_pos"))
     group = ["doc_id", "text_hash", "item_key", "diagonal"]
     runs = pairs.groupBy(*group).agg(F.countDistinct("item_pos").cast("long").alias("windows"), F.max("item_windows").cast("long").alias("item_windows"), F.min("item_pos").alias("first"), F.max("item_pos").alias("last"))
