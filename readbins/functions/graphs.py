@@ -10,10 +10,11 @@ from readbins.functions import sequences
 
 def debruijn(reads: DataFrame, k: int) -> tuple[DataFrame, DataFrame]:
     """(vertices, edges): k-mers, and one edge per (k+1)-letter substring from its prefix to its suffix."""
-    nodes = sequences.kmers(reads, k).select(F.col("kmer").alias("id")).distinct()
-    wide = sequences.kmer_strings(reads, k + 1).select("kmer").distinct()
-    prefix, suffix = F.expr(f"substring(kmer, 1, {k})"), F.expr(f"substring(kmer, 2, {k})")
-    return nodes, wide.select(sequences.pack(prefix).alias("src"), sequences.pack(suffix).alias("dst")).distinct()
+    nodes = sequences.kmer_occurrences(reads, k).select(F.col("kmer").alias("id")).distinct()
+    packed = reads.filter(F.length("seq") > k).select(sequences.packed_kmers(F.col("seq"), k).alias("p"))
+    n = F.size("p") - 1
+    pairs = packed.select(F.explode(F.arrays_zip(F.slice("p", 1, n).alias("src"), F.slice("p", 2, n).alias("dst"))).alias("e")).select("e.*")
+    return nodes, pairs.filter("src >= 0 and dst >= 0").distinct()
 
 
 def read_stars(kmers: DataFrame) -> DataFrame:

@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 ALPHABET = "ACGT"
 #: Fixed value: a-z dealt cyclically over the four letters.
 CYCLE = (ALPHABET * 7)[:26]
-#: Ids a document has for its reads; the wide form is for texts of any size.
-ROOM, WIDE_ROOM = 10_000, 1 << 28
+#: Ids a document has for its reads: texts of up to ten thousand million letters.
+ROOM = 1 << 28
 
 
 def letters(text: Column) -> Column:
@@ -18,15 +18,15 @@ def letters(text: Column) -> Column:
     return F.translate(F.lower(stripped), "abcdefghijklmnopqrstuvwxyz", CYCLE)
 
 
-def cut_reads(docs: DataFrame, length: int | Column = 100, step: int | Column = 60, with_start: bool = False, tail: bool = False, room: int = ROOM) -> DataFrame:
+def cut_reads(docs: DataFrame, length: int | Column = 100, step: int | Column = 60, with_start: bool = False, room: int = ROOM) -> DataFrame:
     """READS: overlapping windows of a document's letters; read_id = doc_id * room + number.
 
-    ``tail``: where the last full step leaves letters over, one more window ends at the text's end.  ``with_start``: also
-    the place of each read.  Fails where a document has more than ``room`` reads, as ids would run into the next document's.
+    Where the last full step leaves letters over, one more window ends at the text's end.  ``with_start``: also the place
+    of each read.  Fails where a document has more than ``room`` reads, as ids would run into the next document's.
     """
     size, hop = (F.lit(x) if isinstance(x, int) else x for x in (length, step))
     held = docs.select(F.col("doc_id").alias("origin"), letters(F.col("text")).alias("all"), size.alias("size"), hop.alias("hop"))
-    last = F.expr(f"(greatest(length(all) - size, 0) + {'hop - 1' if tail else '0'}) div hop")
+    last = F.expr("(greatest(length(all) - size, 0) + hop - 1) div hop")
     cut = held.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), last)))
     cut = cut.withColumn("start", F.expr("least(j * hop, greatest(length(all) - size, 0))").cast("long"))
     number = F.when(F.col("j") < room, F.col("j")).otherwise(F.raise_error(F.lit(f"a document has more than {room} reads")))
@@ -56,11 +56,42 @@ def kmer_strings(reads: DataFrame, k: int = 31, canonical: bool = False) -> Data
     return out
 
 
-def kmers(reads: DataFrame, k: int = 31, canonical: bool = False, max_kmer_freq: int | None = None) -> DataFrame:
-    """KMERS: distinct (read_id, packed k-mer).  ``max_kmer_freq`` drops ultra-frequent ones, which changes components."""
+def packed_kmers(seq: Column, k: int) -> Column:
+    """array<long> of the packed k-mers of a read in order; -1 for one with other letters.
+
+    Letters become digits once a read; the test for other letters is made once a read too, and only reads that have some
+    test each k-mer.
+    """
+    digits = F.translate(seq, ALPHABET, "0123")
+    at = F.sequence(F.lit(1), F.length(seq) - k + 1)
+    number = lambda d, i: F.conv(F.substring(d, i, F.lit(k)), 4, 10).cast("long")
+
+    def of(d: Column) -> Column:
+        odd = F.transform(at, lambda i: F.when(F.substring(d, i, F.lit(k)).rlike("[^0123]"), F.lit(-1).cast("long")).otherwise(number(d, i)))
+        return F.when(d.rlike("[^0123]"), odd).otherwise(F.transform(at, lambda i: number(d, i)))
+
+    return F.transform(F.array(digits), of)[0]
+
+
+def kmer_occurrences(reads: DataFrame, k: int = 31) -> DataFrame:
+    """(read_id, kmer) of every occurrence, packed."""
+    return reads.filter(F.length("seq") >= k).select("read_id", F.explode(packed_kmers(F.col("seq"), k)).alias("kmer")).filter("kmer >= 0")
+
+
+def kmers(reads: DataFrame, k: int = 31, canonical: bool = False, max_kmer_freq: int | None = None, unique_ids: bool = True) -> DataFrame:
+    """KMERS: distinct (read_id, packed k-mer), made distinct within the read, so nothing is shuffled for it.
+
+    ``unique_ids``: a read_id is one row.  ``max_kmer_freq`` drops ultra-frequent k-mers, which changes components.
+    """
     if not 1 <= k <= 31:
         raise ValueError("k must be 1..31")
-    out = kmer_strings(reads, k, canonical).select("read_id", pack(F.col("kmer")).alias("kmer")).distinct()
+    held = reads.filter(F.length("seq") >= k)
+    if canonical:
+        out = kmer_strings(reads, k, True).select("read_id", pack(F.col("kmer")).alias("kmer")).distinct()
+    else:
+        out = held.select("read_id", F.explode(F.array_distinct(packed_kmers(F.col("seq"), k))).alias("kmer"))
+        # ids that are given twice make their k-mers twice
+        out = out.filter("kmer >= 0") if unique_ids else out.filter("kmer >= 0").distinct()
     if max_kmer_freq:
         rare = out.groupBy("kmer").count().filter(F.col("count") <= max_kmer_freq).select("kmer")
         out = out.join(rare, "kmer").select("read_id", "kmer")

@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
 
+from readbins.functions.sequences import ROOM
+
 
 def pack_kmers(k: int = 31):
     """Vectorised UDF: sequence -> packed k-mers in order; substrings with other letters are left out."""
@@ -41,10 +43,12 @@ def cut_reads_udtf():
     class CutReads:
         def eval(self, doc_id: int, seq: str, length: int, step: int):
             if seq:
-                if max(0, len(seq) - length) // step >= 10000:
-                    raise ValueError("a document has more than 10000 reads")
-                for j in range(max(0, len(seq) - length) // step + 1):
-                    yield doc_id * 10000 + j, seq[j * step : j * step + length]
+                last = max(0, len(seq) - length)
+                if -(-last // step) >= ROOM:
+                    raise ValueError(f"a document has more than {ROOM} reads")
+                for j in range(-(-last // step) + 1):
+                    at = min(j * step, last)
+                    yield doc_id * ROOM + j, seq[at : at + length]
 
     return CutReads
 

@@ -7,10 +7,11 @@ LETTERS = f"translate(lower(regexp_replace(coalesce(text,''),'[^A-Za-z]','','g')
 SIZE, STEP = "case doc_id % 3 when 0 then 76 when 1 then 100 else 114 end", "case doc_id % 3 when 0 then 40 else 60 end"
 
 
-def reads(size: str, step: str, where: str = "true") -> str:
-    return f"""select doc_id * 10000 + j as read_id, substr(s, (j * hop + 1)::int, size::int) as seq, doc_id as origin from
-        (select doc_id, s, size, hop, unnest(range(0, greatest(length(s) - size, 0) // hop + 1)) as j from
-            (select doc_id, {LETTERS} as s, ({size})::bigint as size, ({step})::bigint as hop from documents where {where}))"""
+def reads(size: str, step: str, where: str = "true", start: bool = False) -> str:
+    return f"""select doc_id * 268435456 + j as read_id, substr(s, (least(j * hop, last) + 1)::int, size::int) as seq, doc_id as origin{", least(j * hop, last) as start" if start else ""} from
+        (select *, unnest(range(0, (last + hop - 1) // hop + 1)) as j from
+            (select doc_id, s, size, hop, greatest(length(s) - size, 0) as last from
+                (select doc_id, {LETTERS} as s, ({size})::bigint as size, ({step})::bigint as hop from documents where {where})))"""
 
 
 MIXED, SPARSE = reads(SIZE, STEP), reads("100", "100")
@@ -76,17 +77,17 @@ SHORT = "select read_id from ({})"
 ORACLES: dict[str, str] = {
     "read_bins": bins(kmers(MIXED), SHORT.format(MIXED)),
     "read_bins_sparse": bins(kmers(SPARSE), SHORT.format(SPARSE)),
-    "read_bins_payload": bins(kmers(SPARSE), SHORT.format(SPARSE)),
+    "read_bins_payload": bins(kmers(MIXED), SHORT.format(MIXED)),
     "doc_bins_char31": bins(W3_GRAMS),
     "doc_bins_word8": bins(words8("documents", "doc_id")),
     "cc_order_customer": STARS_W6,
     "cc_full_order_customer": STARS_W6,
     **{f"cc_{n}order_part": components(order_part(46)) for n in ("full_", "active_", "balanced_", "split_", "single_exchange_", "")},
-    "cc_sorted_order_part": components(order_part(50)),
+    "cc_sorted_order_part": components("select distinct l_orderkey * 2 as a, l_partkey * 2 + 1 as b from lineitem"),
     "cc_order_part_all": components("select distinct l_orderkey * 2 as a, l_partkey * 2 + 1 as b from lineitem"),
     "cc_event_chain": "select event_id as id, min(event_id) over (partition by user_id) as component from events where user_id in (select user_id from events group by user_id having count(*) > 1)",
     "cc_order_chain": "select o_orderkey as id, (select min(o_orderkey) from orders) as component from orders",
-    "cc_conversation": "select (conv_id * 16 + turn)::bigint as id, min(conv_id * 16 + turn) over (partition by conv_id)::bigint as component from conversations",
+    "cc_conversation": "select (conv_id * 1048576 + turn)::bigint as id, min(conv_id * 1048576 + turn) over (partition by conv_id)::bigint as component from conversations",
     "cc_event_session": """with x as (select event_id, user_id, ts, coalesce(epoch_us(ts) - lag(epoch_us(ts)) over w < 1800000000, false) as near from events window w as (partition by user_id order by ts, event_id)),
         g as (select *, sum(case when near then 0 else 1 end) over (partition by user_id order by ts, event_id) as grp from x)
         select event_id as id, min(event_id) over (partition by user_id, grp) as component from g qualify count(*) over (partition by user_id, grp) > 1""",
@@ -108,7 +109,6 @@ ORACLES: dict[str, str] = {
     "bucket_summary_first_sweep": TRIPLES_PART + " select p, min(q) as mn, max(q) as mx, count(*) as size from tr group by p",
     "one_sweep_rewrite": TRIPLES_PART + SUMMARY + """ select case when mn = mx then least(p, mn) else q end as p, case when mn = mx then least(p, mn) else mn end as q, u from tr join s using (p)
         union all select p, q, null from (select p, mn as q from s where mn < mx and mn <> p union select mn, p from s where mn < mx and mn <> p)""",
-    "completed_after_3_sweeps": f"select id, component from ({components(order_part(50))}) qualify max(cast(false as int)) over () = 1",
     "sorted_buckets_span": TRIPLES_PART + " select p, min(q) as m from tr group by p",
     "boundary_scan_minima": """with r as (select l_orderkey // 500 as task, l_orderkey // 700 as p, l_partkey as mn from lineitem), m as (select p, min(mn) as mn from r group by p), b as (select task, min(p) as first_p, max(p) as last_p from r group by task)
         select task, first_p, f.mn as first_min, last_p, l.mn as last_min from b join m f on f.p = first_p join m l on l.p = last_p""",
@@ -119,15 +119,15 @@ ORACLES: dict[str, str] = {
     ),
     "reads_cut": MIXED,
     "kmer_counts": f"select kmer, count(*) as n from ({kmers(MIXED)}) group by kmer having count(*) >= 8",
-    "kmer_pack": "select distinct list_reduce(list_prepend(0::bigint, list_transform(string_split(translate(kmer, 'ACGT', '0123'), ''), lambda x: x::bigint)), lambda a, x: a * 4 + x) as packed, kmer from (" + kmers(SPARSE) + ")",
-    "debruijn_edges": f"select distinct substr(kmer, 1, 15) as src, substr(kmer, 2, 15) as dst from ({kmers(SPARSE, 16)})",
+    "kmer_pack": "select distinct list_reduce(list_prepend(0::bigint, list_transform(string_split(translate(kmer, 'ACGT', '0123'), ''), lambda x: x::bigint)), lambda a, x: a * 4 + x) as packed, kmer from (" + kmers(MIXED) + ")",
+    "debruijn_edges": f"select distinct substr(kmer, 1, 15) as src, substr(kmer, 2, 15) as dst from ({kmers(MIXED, 16)})",
     "read_star_links": f"with k as (select distinct read_id, kmer from ({kmers(MIXED)})) select distinct read_id as src, lo as dst from (select read_id, min(read_id) over (partition by kmer) as lo from k) where read_id <> lo",
-    "read_pair_edges": f"with k as (select distinct read_id, kmer from ({kmers(reads('100', '60', 'doc_id < 60'))})) select distinct a.read_id as src, b.read_id as dst from k a join k b using (kmer) where a.read_id < b.read_id",
-    "read_init_triples": f"with k as (select distinct read_id, kmer from ({kmers(SPARSE)})) select read_id as p, min(read_id) over (partition by kmer) as q, kmer as u from k",
-    "kmer_bins": f"with b as ({bins(kmers(SPARSE))}), k as (select distinct read_id, kmer from ({kmers(SPARSE)})) select component, count(distinct kmer) as kmers from k join b using (read_id) group by component",
-    "claim4_equivalence": f"select count(distinct component) as bins, 0::bigint as split_bins, count(distinct component) as kmer_components, 0::bigint as split_components from ({bins(kmers(SPARSE))})",
-    "debruijn_components": f"with b as ({bins(kmers(SPARSE))}), k as (select distinct read_id, kmer from ({kmers(SPARSE)})), c as (select component, count(distinct kmer) as size from k join b using (read_id) group by component) select size, count(*) as components from c group by size",
-    "bin_shards": f"select ('0x' || substr(md5(component::varchar), 1, 2))::bigint % 8 as shard, count(*) as reads, count(distinct component) as bins from ({bins(kmers(SPARSE), SHORT.format(SPARSE))}) group by 1",
+    "read_pair_members": f"with k as (select distinct read_id, kmer from ({kmers(MIXED)})) select read_id, kmer, r_min from (select read_id, kmer, min(read_id) over (partition by kmer) as r_min, count(*) over (partition by kmer) as n from k) where n > 1",
+    "read_init_triples": f"with k as (select distinct read_id, kmer from ({kmers(MIXED)})) select read_id as p, min(read_id) over (partition by kmer) as q, kmer as u from k",
+    "kmer_bins": f"with b as ({bins(kmers(MIXED))}), k as (select distinct read_id, kmer from ({kmers(MIXED)})) select component, count(distinct kmer) as kmers from k join b using (read_id) group by component",
+    "claim4_equivalence": f"select count(distinct component) as bins, 0::bigint as split_bins, count(distinct component) as kmer_components, 0::bigint as split_components from ({bins(kmers(MIXED))})",
+    "debruijn_components": f"with b as ({bins(kmers(MIXED))}), k as (select distinct read_id, kmer from ({kmers(MIXED)})), c as (select component, count(distinct kmer) as size from k join b using (read_id) group by component) select size, count(*) as components from c group by size",
+    "bin_shards": f"select ('0x' || substr(md5(component::varchar), 1, 2))::bigint % 8 as shard, count(*) as reads, count(distinct component) as bins from ({bins(kmers(MIXED), SHORT.format(MIXED))}) group by 1",
     "bin_quality": f"select component, count(*) as labelled, sum(quality)::bigint as good from ({bins(W3_GRAMS)}) join labels on doc_id = read_id group by component",
 }
 
@@ -136,4 +136,3 @@ for _n, _s in enumerate((1, 2, 5, 8, 12, 20)):
     _r = reads(SIZE, STEP, f"regexp_extract(source, '([0-9]+)$', 1)::int < {_s}")
     _D += [f"r{_n} as materialized ({_r})", f"k{_n} as materialized (select distinct read_id, kmer from ({kmers(f'select * from r{_n}')}))", f"b{_n} as materialized ({bins(f'select * from k{_n}')})"]
 ORACLES["dataset_sizes"] = "with " + ", ".join(_D) + " " + ORACLES["dataset_sizes"]
-del ORACLES["completed_after_3_sweeps"]

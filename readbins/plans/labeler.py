@@ -4,11 +4,12 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from readbins import runtime
 from readbins.operators import balance, completion, labels, scans, sweep, triples
@@ -27,8 +28,15 @@ class Options:
     tail_rows: int = 0
     track_load: bool = False
     keep_sweeps: bool = False
+    #: Where sweeps are written, and the sweep a run goes on with.
+    home: str | None = None
+    first_sweep: int = 0
 
 
+#: Largest file of a sweep against the mean one, from which ``balanced`` deals rows anew.
+SKEW = 1.3
+PART = T.StructType([T.StructField("p", T.LongType()), T.StructField("u", T.LongType())])
+
 MASK = (1 << 62) - 1
 ODD = 0x1D8E4E27C47D124F & MASK | 1
 
@@ -47,33 +55,47 @@ def scramble(column: F.Column) -> F.Column:
 def run(state: DataFrame, variant: str = "balanced", mode: str = "hash", options: Options | None = None, report: RunReport | None = None) -> LabelResult:
     """Sweeps ``state`` (rows ``p, q, u, quiet``) until every bucket is its own minimum.
 
-    Each sweep is one job: the joined state is written, its counters ride along, and the stop test comes before the
-    rewrite, which stays a lazy projection of the next sweep.  Labels are NULL-free: (payload, component).
+    Each sweep is one job: the joined state is written, settled rows apart from live ones, its counters ride along, and the
+    stop test comes before the rewrite, which stays a lazy projection of the next sweep.  Settled slices stay where their
+    sweep wrote them.  ``balanced`` deals rows anew where the sweep before left tasks unevenly filled (``SKEW``).  With
+    ``report.settled_paths`` and ``keep_sweeps`` a run can go on from any sweep (``resume``).  Labels are NULL-free:
+    (payload, component).
     """
     if variant not in VARIANTS:
         raise ValueError(f"unknown variant {variant!r}")
     options = options or Options()
     report = report or RunReport(variant=variant)
     spark, began = state.sparkSession, time.monotonic()
-    home = runtime.scratch_path(spark, f"sweeps-{variant}")
-    settled: list[DataFrame] = []
-    for i in range(options.max_sweeps):
+    home = options.home or runtime.scratch_path(spark, f"sweeps-{variant}")
+    settled: list[DataFrame] = [runtime.reread(spark, p, PART).select(F.col("u").alias("id"), F.col("p").alias("component")) for p in report.settled_paths]
+    skew, schema = 1.0, None
+    for i in range(options.first_sweep, options.max_sweeps):
         at = time.monotonic()
         if mode == "sorted":
             joined = _sorted_join(state, options)
         else:
             joined = sweep.attach_summary(state, options.policy, options.tasks)
-        if variant == "balanced":
+        if variant == "balanced" and (skew >= SKEW or options.tasks):
             joined = balance.spread(joined, options.tasks)
         joined, seen = completion.watch(joined, f"sweep-{i}")
         if options.track_load:
             joined = joined.withColumn("task", F.spark_partition_id())
-        joined = runtime.cut(joined, "sweep", f"{home}/sweep={i}")
+        path, schema = f"{home}/sweep={i}", joined.schema
+        if variant == "full":
+            joined = runtime.cut(joined, "sweep", path)
+        else:
+            done = completion.settles() & F.col("u").isNotNull()
+            joined.withColumn("part", F.when(done, "settled").when(completion.settles(), "gone").otherwise("live")).write.mode("overwrite").partitionBy("part").parquet(path)
+            joined = runtime.reread_part(spark, f"{path}/part=live", schema)
         counters = dict(seen.get)
+        skew = runtime.file_skew(spark, path if variant == "full" else f"{path}/part=live")
         if options.track_load:
             _track(joined, report, i, options)
             joined = joined.drop("task")
-        report.sweeps.append({"sweep": i, **counters, "seconds": time.monotonic() - at})
+        report.sweeps.append({"sweep": i, **counters, "skew": round(skew, 3), "seconds": time.monotonic() - at})
+        if variant != "full" and counters["settled"] and runtime.exists(spark, f"{path}/part=settled"):
+            report.settled_paths.append(f"{path}/part=settled")
+            settled.append(runtime.reread(spark, f"{path}/part=settled", schema).select(F.col("u").alias("id"), F.col("p").alias("component")))
         if not counters["rows"] or completion.all_roots(counters):
             last = joined.filter("u is not null").select(F.col("u").alias("id"), F.col("p").alias("component"))
             report.seconds = time.monotonic() - began
@@ -81,16 +103,24 @@ def run(state: DataFrame, variant: str = "balanced", mode: str = "hash", options
         if counters["rows"] <= options.tail_rows:
             report.seconds = time.monotonic() - began
             return LabelResult(labels.collect([*settled, finish_tail(joined)]), report)
-        if variant != "full" and counters["settled"]:
-            done, _ = completion.split(joined)
-            settled.append(runtime.cut(done, "settled", f"{home}/settled={i}"))
-            report.settled_paths.append(f"{home}/settled={i}")
         state = sweep.rewrite(joined, drop_settled=variant != "full")
-        if i and not options.keep_sweeps:
-            runtime.remove(spark, f"{home}/sweep={i - 1}")
+        if i > options.first_sweep and not options.keep_sweeps:
+            for part in ("live", "gone") if variant != "full" else ("",):
+                runtime.remove(spark, f"{home}/sweep={i - 1}" + f"/part={part}" * bool(part))
     raise RuntimeError(f"not finished after {options.max_sweeps} sweeps; no partial labels are returned")
 
 
+def resume(spark: SparkSession, home: str, sweep_number: int, variant: str = "active", report: RunReport | None = None, options: Options | None = None) -> LabelResult:
+    """Goes on behind sweep ``sweep_number`` of a run with ``keep_sweeps`` below ``home``, whose driver was lost."""
+    options = replace(options or Options(), home=home, first_sweep=sweep_number + 1, keep_sweeps=True)
+    report = report or RunReport(variant=variant)
+    path = f"{home}/sweep={sweep_number}"
+    if variant == "full":
+        return run(sweep.rewrite(spark.read.parquet(path), drop_settled=False), variant, options=options, report=report)
+    report.settled_paths = [p for i in range(sweep_number + 1) if runtime.exists(spark, p := f"{home}/sweep={i}/part=settled")]
+    return run(sweep.rewrite(spark.read.parquet(f"{path}/part=live"), drop_settled=True), variant, options=options, report=report)
+
+
 def finish_tail(joined: DataFrame) -> DataFrame:
     """Labels of the few live rows left, in one task; the caller has checked how many they are."""
 
@@ -159,7 +189,7 @@ def label_components(vertices: DataFrame | None, edges: DataFrame, *, variant: s
         edges = edges.select(scramble(F.col("src")).alias("src"), scramble(F.col("dst")).alias("dst"))
         vertices = None if vertices is None else vertices.select(scramble(F.col("id").cast("long")).alias("id"))
     began = time.monotonic()
-    state = triples.from_graph(vertices, edges, layout)
+    state = runtime.cut(triples.from_graph(vertices, edges, layout), "triples")
     report.load_seconds = time.monotonic() - began
     result = run(state, variant, mode, options, report)
     if names is not None:

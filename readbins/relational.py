@@ -20,7 +20,7 @@ def doc_bins(spark: SparkSession, d: str) -> DataFrame:
     key = (spark.sparkContext.applicationId, d)
     if key not in _HELD:
         grams = sequences.word_grams(W.t(spark, d, "documents", "doc_id", "text"))
-        _HELD[key] = runtime.cut(binning.bin_kmers(grams, options=W.TAIL).bins.withColumnRenamed("read_id", "id"), "doc-bins")
+        _HELD[key] = runtime.cut(binning.bin_kmers(grams).bins.withColumnRenamed("read_id", "id"), "doc-bins")
     return _HELD[key]
 
 
@@ -42,16 +42,10 @@ def degree_at_least(spark, d):
 
 
 def interval_overlap(spark, d):
-    """Pairs of reads of one document whose letters overlap by 31 or more: a range join within the document."""
-    r = sequences.cut_reads(docs(spark, d, "doc_id", "text").filter("doc_id < 40")).withColumn("start", (F.col("read_id") % 10000) * 60).withColumn("end", F.col("start") + F.length("seq"))
-    a = r.select("origin", F.col("read_id").alias("a"), F.col("start").alias("sa"), F.col("end").alias("ea"))
-    b = r.select("origin", F.col("read_id").alias("b"), F.col("start").alias("sb"), F.col("end").alias("eb"))
-    return a.join(b, "origin").filter((F.col("a") < F.col("b")) & (F.least("ea", "eb") - F.greatest("sa", "sb") >= 31)).select("a", "b")
+    """Pairs of reads of one document whose letters overlap by 31 or more: a range join within the document.
 
-
-def interval_overlap_whole(spark, d):
-    """The same over all documents; a read meets only reads that start in its own or the next stretch of 128 letters."""
-    r = W.whole_reads(spark, d, with_start=True).withColumn("end", F.col("start") + F.length("seq")).withColumn("stretch", F.expr("start div 128"))
+    A read meets only reads that start in its own or the next stretch of 128 letters."""
+    r = W.mixed_reads(spark, d, with_start=True).withColumn("end", F.col("start") + F.length("seq")).withColumn("stretch", F.expr("start div 128"))
     a = r.select("origin", F.col("read_id").alias("a"), F.col("start").alias("sa"), F.col("end").alias("ea"), F.explode(F.array("stretch", F.col("stretch") + 1)).alias("stretch"))
     b = r.select("origin", F.col("read_id").alias("b"), F.col("start").alias("sb"), F.col("end").alias("eb"), "stretch")
     return a.join(b, ["origin", "stretch"]).filter((F.col("a") < F.col("b")) & (F.least("ea", "eb") - F.greatest("sa", "sb") >= 31)).select("a", "b")
@@ -75,23 +69,18 @@ def top_reads(spark, d):
 
 
 def kmers_of(spark, d, lang):
-    text = docs(spark, d, "doc_id", "text", "lang").filter((F.col("lang") == lang) & (F.col("doc_id") < 200))
-    return sequences.kmer_strings(sequences.cut_reads(text, 100, 100), 12).select("kmer")
-
-
-def kmers_of_whole(spark, d, lang):
-    reads = W.whole_reads(spark, d).join(docs(spark, d, "doc_id", "lang").filter(F.col("lang") == lang), F.col("origin") == F.col("doc_id"), "left_semi")
+    reads = W.mixed_reads(spark, d).join(docs(spark, d, "doc_id", "lang").filter(F.col("lang") == lang), F.col("origin") == F.col("doc_id"), "left_semi")
     return sequences.kmer_strings(reads, 12).select("kmer")
 
 
 def kmer_sql(lang):
-    return oracles.kmers(oracles.reads("100", "100", f"lang = '{lang}' and doc_id < 200"), 12)
+    return oracles.kmers(oracles.reads(oracles.SIZE, oracles.STEP, f"lang = '{lang}'"), 12)
 
 
-def incremental(spark, d, reads=None):
+def incremental(spark, d):
     """Bins after two batches, one of them delivered twice."""
     store = BinStore(spark, runtime.scratch_path(spark, "bin-store"))
-    reads = sequences.cut_reads(docs(spark, d, "doc_id", "text").filter("doc_id < 60"), 100, 100) if reads is None else reads
+    reads = W.mixed_reads(spark, d)
     for batch in (0, 1, 0):
         store.add(reads.filter(F.pmod("origin", F.lit(2)) == batch), batch)
     return store.bins()
@@ -118,10 +107,23 @@ def sets(spark, d):
 
 
 def ranks(spark, d):
-    over = Window.partitionBy(F.lit(0)).orderBy(F.desc("size"), "component")
-    by_size = Window.partitionBy(F.lit(0)).orderBy(F.desc("size"))
+    """Row number, rank and dense rank of bins by size, without one task for all: numbers come from range partitions and the
+    rows before each of them, ranks from the sizes, of which there are few."""
     s = metrics.component_sizes(doc_bins(spark, d)).filter("size > 1")
-    return s.select("component", "size", F.row_number().over(over).alias("number"), F.rank().over(by_size).alias("rank"), F.dense_rank().over(by_size).alias("dense"))
+    order = [F.desc("size"), F.asc("component")]
+    dealt = runtime.cut(s.repartitionByRange(*order).withColumn("task", F.spark_partition_id()), "ranks")
+    before = dealt.groupBy("task").agg(F.count(F.lit(1)).alias("rows")).withColumn("before", F.coalesce(F.sum("rows").over(Window.orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    numbered = dealt.join(before.select("task", "before"), "task").withColumn("number", (F.row_number().over(Window.partitionBy("task").orderBy(*order)) + F.col("before")).cast("int"))
+    sizes = dealt.groupBy("size").agg(F.count(F.lit(1)).alias("bins"))
+    larger = Window.orderBy(F.desc("size"))
+    sizes = sizes.select("size", (F.coalesce(F.sum("bins").over(larger.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)) + 1).cast("int").alias("rank"), F.row_number().over(larger).alias("dense"))
+    return numbered.join(sizes, "size").select("component", "size", "number", "rank", "dense")
+
+
+def approx_kmers(spark, d):
+    """The exact number of k-mers, and whether the sketch is within 5 percent of it."""
+    held = sequences.kmer_occurrences(W.mixed_reads(spark, d)).agg(F.countDistinct("kmer").alias("kmers"), F.approx_count_distinct("kmer", 0.02).alias("guess"))
+    return held.select("kmers", (F.abs(F.col("guess") - F.col("kmers")) <= 0.05 * F.col("kmers")).alias("within_5_percent"))
 
 
 def hourly(spark, d):
@@ -136,9 +138,9 @@ def share(spark, d):
     return joined(spark, d).select("doc_id", "component", F.sum("n_chars").over(over).alias("running_chars"))
 
 
-def scalars(spark, d, first=60):
+def scalars(spark, d):
     x = docs(spark, d, "doc_id", "text", "n_chars")
-    words = F.split(F.lower(F.substring("text", 1, first) if first else F.col("text")), " ")
+    words = F.split(F.lower("text"), " ")
     return x.select(
         "doc_id", F.md5("text").alias("digest"), F.reverse(F.substring("text", 1, 8)).alias("back"), F.pmod("doc_id", F.lit(7)).alias("part"), F.greatest(F.col("n_chars"), F.lit(500)).alias("most"), F.least(F.col("n_chars"), F.lit(500)).alias("least"),
         F.shiftleft("doc_id", 2).alias("four"), F.size(words).cast("long").alias("words"), F.array_join(F.slice(words, 1, 2), "-").alias("two"), F.array_max(F.transform(words, F.length)).cast("long").alias("longest"), F.aggregate(words, F.lit(0), lambda a, w: a + F.length(w)).cast("long").alias("letters"),
@@ -177,16 +179,16 @@ TABLE: dict[str, tuple] = {
     "label_join_smj": (lambda s, d: joined(s, d).hint("merge").groupBy("component").agg(F.sum("n_chars").alias("chars")), DOC + " select component, sum(n_chars)::bigint as chars from j group by component"),
     "label_join_shuffle_hash": (lambda s, d: docs(s, d, "doc_id", "lang").join(doc_bins(s, d).hint("shuffle_hash"), F.col("doc_id") == F.col("id")).groupBy("lang").agg(F.countDistinct("component").alias("bins")), DOC + " select lang, count(distinct component) as bins from j group by lang"),
     "embedding_pairs_theta": (lambda s, d: W.embedding(s, d)[1], "select a.vec_id as src, b.vec_id as dst from embeddings a, embeddings b where a.vec_id < b.vec_id and list_dot_product(a.embedding::double[], b.embedding::double[]) > 0.4"),
-    "read_interval_overlap": (interval_overlap, f"with r as (select read_id, origin, (read_id % 10000) * 60 as s, (read_id % 10000) * 60 + length(seq) as e from ({oracles.reads('100', '60', 'doc_id < 40')})) select a.read_id as a, b.read_id as b from r a join r b using (origin) where a.read_id < b.read_id and least(a.e, b.e) - greatest(a.s, b.s) >= 31"),
+    "read_interval_overlap": (interval_overlap, f"with r as (select read_id, origin, start as s, start + length(seq) as e from ({oracles.reads(oracles.SIZE, oracles.STEP, start=True)})) select a.read_id as a, b.read_id as b from r a join r b using (origin) where a.read_id < b.read_id and least(a.e, b.e) - greatest(a.s, b.s) >= 31"),
     "event_asof_order": (asof_order, "select event_id, last_click from (select *, last_value(case when event_type = 'click' then event_id end ignore nulls) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) as last_click from events) where event_type = 'purchase'"),
     "session_gap_join": (gap_join, "select a.event_id as e1, b.event_id as e2 from events a join events b on a.user_id = b.user_id and b.ts > a.ts and b.ts <= a.ts + interval 30 minutes"),
     "seed_grid": (lambda s, d: W.t(s, d, "region", "r_regionkey").crossJoin(W.t(s, d, "nation", "n_nationkey")).filter("n_nationkey % 5 = r_regionkey"), "select r_regionkey, n_nationkey from region, nation where n_nationkey % 5 = r_regionkey"),
     "component_sizes": (lambda s, d: metrics.component_sizes(doc_bins(s, d)), SIZES + " select * from s"),
     "size_histogram": (lambda s, d: metrics.size_histogram(doc_bins(s, d)), SIZES + " select size, count(*) as components from s group by size"),
     "bins_over_5": (lambda s, d: metrics.larger_than(doc_bins(s, d), 5), SIZES + " select * from s where size > 5"),
-    "kmer_spectrum": (lambda s, d: sequences.kmer_strings(W.sparse_reads(s, d)).groupBy("kmer").count().groupBy(F.col("count").alias("multiplicity")).agg(F.count(F.lit(1)).alias("kmers")), f"select n as multiplicity, count(*) as kmers from (select count(*) as n from ({oracles.kmers(oracles.SPARSE)}) group by kmer) group by n"),
-    "distinct_kmers": (lambda s, d: sequences.kmer_strings(W.sparse_reads(s, d)).agg(F.countDistinct("kmer").alias("kmers")), f"select count(distinct kmer) as kmers from ({oracles.kmers(oracles.SPARSE)})"),
-    "approx_distinct_kmers": (lambda s, d: sequences.kmer_strings(W.sparse_reads(s, d)).agg(F.approx_count_distinct("kmer", 0.02).alias("kmers")), None),
+    "kmer_spectrum": (lambda s, d: sequences.kmer_occurrences(W.mixed_reads(s, d)).groupBy("kmer").count().groupBy(F.col("count").alias("multiplicity")).agg(F.count(F.lit(1)).alias("kmers")), f"select n as multiplicity, count(*) as kmers from (select count(*) as n from ({oracles.kmers(oracles.MIXED)}) group by kmer) group by n"),
+    "distinct_kmers": (lambda s, d: sequences.kmer_occurrences(W.mixed_reads(s, d)).agg(F.countDistinct("kmer").alias("kmers")), f"select count(distinct kmer) as kmers from ({oracles.kmers(oracles.MIXED)})"),
+    "approx_distinct_kmers": (approx_kmers, f"select count(distinct kmer) as kmers, true as within_5_percent from ({oracles.kmers(oracles.MIXED)})"),
     "bins_by_lang_source_cube": (cubes("cube"), DOC + " select lang, source, count(distinct component) as bins, count(*) as docs from j group by cube (lang, source)"),
     "bins_by_lang_source_rollup": (cubes("rollup"), DOC + " select lang, source, count(distinct component) as bins, count(*) as docs from j group by rollup (lang, source)"),
     "bins_grouping_sets": (sets, DOC + " select lang, source, count(*) as docs from j group by grouping sets ((lang), (source), ())"),
@@ -203,7 +205,7 @@ TABLE: dict[str, tuple] = {
     "union_edge_sets": (lambda s, d: W.order_part(50)(s, d).union(W.order_part(49)(s, d)).distinct(), f"select a as src, b as dst from ({oracles.order_part(49)})"),
     "intersect_kmers_lang": (lambda s, d: kmers_of(s, d, "en").intersect(kmers_of(s, d, "de")), f"select kmer from ({kmer_sql('en')}) intersect select kmer from ({kmer_sql('de')})"),
     "except_kmers_lang": (lambda s, d: kmers_of(s, d, "es").exceptAll(kmers_of(s, d, "en")).distinct(), f"select distinct kmer from (select kmer from ({kmer_sql('es')}) except all select kmer from ({kmer_sql('en')}))"),
-    "scalar_functions": (scalars, "with x as (select *, string_split(lower(substr(text, 1, 60)), ' ') as w from documents) select doc_id, md5(text) as digest, reverse(substr(text, 1, 8)) as back, doc_id % 7 as part, greatest(n_chars, 500) as most, least(n_chars, 500) as least, doc_id * 4 as four, len(w) as words, array_to_string(w[1:2], '-') as two, list_max(list_transform(w, lambda y: length(y))) as longest, list_sum(list_transform(w, lambda y: length(y)))::bigint as letters, case when n_chars > 2000 then 'long' else 'short' end as kind from x"),
+    "scalar_functions": (scalars, "with x as (select *, string_split(lower(text), ' ') as w from documents) select doc_id, md5(text) as digest, reverse(substr(text, 1, 8)) as back, doc_id % 7 as part, greatest(n_chars, 500) as most, least(n_chars, 500) as least, doc_id * 4 as four, len(w) as words, array_to_string(w[1:2], '-') as two, list_max(list_transform(w, lambda y: length(y))) as longest, list_sum(list_transform(w, lambda y: length(y)))::bigint as letters, case when n_chars > 2000 then 'long' else 'short' end as kind from x"),
     "scalar_dates": (dates, "select o_orderkey, year(o_orderdate)::bigint as year, date_diff('day', date '1992-01-01', o_orderdate::date) as days, strftime(o_orderdate, '%Y-%m') as month from orders"),
     "json_props": (json_props, "select (props->>'$.k')::bigint as k, count(*) as events from events group by 1"),
     "map_functions": (maps, DOC + ", l as (select component, lang, count(*) as n from j group by all) select component, count(*) filter (n > 1) as repeated_langs from l group by component"),
@@ -211,16 +213,7 @@ TABLE: dict[str, tuple] = {
     "tumbling_hour": (lambda s, d: E.tumbling_windows(W.t(s, d, "events")).select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "event_type", "events"), "select strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') as start, event_type, count(*) as events from events group by all"),
     "sliding_hour": (lambda s, d: E.sliding_windows(W.t(s, d, "events")).select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "events"), "select strftime(time_bucket(interval 30 minutes, ts) - h * interval 30 minutes, '%Y-%m-%d %H:%M') as start, count(*) as events from events, (values (0), (1)) v(h) group by 1"),
     "session_30m": (lambda s, d: E.session_windows(W.t(s, d, "events")).groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.max("events").alias("most")), "with x as (select user_id, ts, case when epoch_us(ts) - lag(epoch_us(ts)) over (partition by user_id order by ts) < 1800000000 then 0 else 1 end as new from events), g as (select user_id, sum(new) over (partition by user_id order by ts rows unbounded preceding) as k from x), c as (select user_id, k, count(*) as n from g group by all) select user_id, count(*) as sessions, max(n) as most from c group by user_id"),
-    "incremental_bins": (incremental, oracles.bins(oracles.kmers(oracles.reads("100", "100", "doc_id < 60")), f"select read_id from ({oracles.reads('100', '100', 'doc_id < 60')})")),
-    # Whole tables and texts where the query of the shorter name, like its SQL, takes a part.
-    "read_interval_overlap_whole": (interval_overlap_whole, None),
-    "intersect_kmers_lang_whole": (lambda s, d: kmers_of_whole(s, d, "en").intersect(kmers_of_whole(s, d, "de")), None),
-    "except_kmers_lang_whole": (lambda s, d: kmers_of_whole(s, d, "es").exceptAll(kmers_of_whole(s, d, "en")).distinct(), None),
-    "incremental_bins_whole": (lambda s, d: incremental(s, d, W.whole_reads(s, d)), None),
-    "kmer_spectrum_whole": (lambda s, d: sequences.kmer_strings(W.whole_reads(s, d)).groupBy("kmer").count().groupBy(F.col("count").alias("multiplicity")).agg(F.count(F.lit(1)).alias("kmers")), None),
-    "distinct_kmers_whole": (lambda s, d: sequences.kmer_strings(W.whole_reads(s, d)).agg(F.countDistinct("kmer").alias("kmers")), None),
-    "approx_distinct_kmers_whole": (lambda s, d: sequences.kmer_strings(W.whole_reads(s, d)).agg(F.approx_count_distinct("kmer", 0.02).alias("kmers")), None),
-    "scalar_functions_whole": (lambda s, d: scalars(s, d, None), None),
+    "incremental_bins": (incremental, oracles.bins(oracles.kmers(oracles.MIXED), f"select read_id from ({oracles.MIXED})")),
 }
 
 QUERIES = {name: pair[0] for name, pair in TABLE.items()}

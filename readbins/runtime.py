@@ -27,6 +27,8 @@ def scratch_root(spark: SparkSession) -> str:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = held.get() if held.isDefined() else None
     if not root:
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         if not _OWN_ROOT:
             _OWN_ROOT.append(tempfile.mkdtemp(prefix="readbins-"))
             atexit.register(shutil.rmtree, _OWN_ROOT[0], ignore_errors=True)
@@ -59,6 +61,21 @@ def reread(spark: SparkSession, path: str, schema: T.StructType) -> DataFrame:
     return spark.read.schema(nullable(schema)).parquet(path)
 
 
+def reread_part(spark: SparkSession, path: str, schema: T.StructType) -> DataFrame:
+    """Like ``reread`` for one folder of a partitioned write, which is missing where it got no rows."""
+    return reread(spark, path, schema) if exists(spark, path) else spark.createDataFrame([], nullable(schema))
+
+
+def file_skew(spark: SparkSession, path: str) -> float:
+    """Largest against mean size of the data files in ``path``, from the listing alone."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    store = target.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not store.exists(target):
+        return 1.0
+    sizes = [s.getLen() for s in store.listStatus(target) if s.getPath().getName().startswith("part-")]
+    return max(sizes) * len(sizes) / sum(sizes) if sum(sizes) else 1.0
+
+
 def cut(df: DataFrame, label: str, path: str | None = None) -> DataFrame:
     """Writes ``df`` as Parquet and returns the scan of it: a bounded plan that survives lost executors."""
     spark = df.sparkSession

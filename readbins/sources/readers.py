@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import io
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -62,7 +64,7 @@ def register_reads_source(spark: SparkSession) -> None:
             from pyarrow import fs
 
             store, path = fs.FileSystem.from_uri(part.path)
-            with store.open_input_file(path) as f:
+            with io.BufferedReader(store.open_input_file(path), 1 << 16) as f:
                 at = part.start
                 if at:
                     f.seek(at - 1)
@@ -73,8 +75,12 @@ def register_reads_source(spark: SparkSession) -> None:
                     if not line:
                         return
                     seq = line.decode("ascii", "replace").strip().upper()
-                    for j in range(max(0, len(seq) - self.length) // self.step + 1 if seq else 0):
-                        yield at * 10000 + j, seq[j * self.step : j * self.step + self.length], at
+                    cuts = max(0, len(seq) - self.length) // self.step + 1 if seq else 0
+                    if cuts > max(1, len(line)):
+                        raise ValueError("more reads than letters in a line")
+                    for j in range(cuts):
+                        # a line has at most as many reads as letters, so ids of two lines never meet
+                        yield at + j, seq[j * self.step : j * self.step + self.length], at
                     at += len(line)
 
     class Reads(DataSource):

@@ -12,16 +12,22 @@ def shard_of(component, shards: int) -> F.Column:
     return F.pmod(F.xxhash64(component), F.lit(shards)).cast("int")
 
 
-def write_labels(labels: DataFrame, path: str, shards: int = 16) -> None:
-    """Labels in ``shards`` folders; a reader of one component prunes to one shard."""
-    labels.withColumn("shard", shard_of("component", shards)).repartition("shard").write.mode("overwrite").partitionBy("shard").parquet(path)
+def write_labels(labels: DataFrame, path: str, shards: int = 16, files: int = 1) -> None:
+    """Labels in ``shards`` folders of ``files`` files each; a reader of one component prunes to one shard."""
+    spread = F.pmod(F.xxhash64("id"), F.lit(files)).cast("int")
+    labels.withColumn("shard", shard_of("component", shards)).repartition(F.col("shard"), spread).write.mode("overwrite").partitionBy("shard").parquet(path)
 
 
-def write_bins(reads: DataFrame, bins: DataFrame, path: str, min_reads: int = 1, shards: int = 16) -> None:
-    """Reads grouped by bin for any assembler: small bins share shards, large ones are contiguous; never a file per bin."""
+def write_bins(reads: DataFrame, bins: DataFrame, path: str, min_reads: int = 1, shards: int = 16, file_reads: int = 4_000_000) -> None:
+    """Reads grouped by bin for any assembler: small bins share a file of their shard, never a file per bin.
+
+    A bin of more than ``file_reads`` reads is dealt over as many files of its shard as it needs, so no task takes a whole
+    giant bin; the column ``part`` tells them apart.
+    """
     sizes = bins.groupBy("component").agg(F.count(F.lit(1)).alias("reads")).filter(F.col("reads") >= min_reads)
-    kept = reads.join(bins, "read_id").join(sizes, "component").withColumn("shard", shard_of("component", shards))
-    kept.repartition("shard").sortWithinPartitions("component", "read_id").write.mode("overwrite").partitionBy("shard").parquet(path)
+    parts = F.ceil(F.col("reads") / F.lit(file_reads))
+    kept = reads.join(bins, "read_id").join(sizes, "component").withColumns({"shard": shard_of("component", shards), "part": F.pmod(F.xxhash64("read_id"), parts).cast("int")})
+    kept.repartition("shard", "part").sortWithinPartitions("shard", "component", "read_id").write.mode("overwrite").partitionBy("shard").parquet(path)
 
 
 def write_bucketed(labels: DataFrame, name: str, buckets: int = 16) -> None:

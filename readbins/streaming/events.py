@@ -38,17 +38,24 @@ def interval_join(left: DataFrame, right: DataFrame, within: str = "30 minutes",
 
 
 def chain_links(events: DataFrame) -> DataFrame:
-    """Links from each event to the next of its user, with the last event of a user as state."""
+    """Links from each event to the next of its user: (src, dst, late).
+
+    A user's state is the time and id of its last event and how many came late.  An event that is earlier than the last
+    one of a former micro-batch makes no link, as the one it would cut is out already; it is counted in ``late``.
+    """
 
     def step(key, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        last = state.get[0] if state.exists else None
+        at, last, late = state.get if state.exists else (None, None, 0)
         rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
         out = []
-        for e in rows["event_id"]:
+        for ts, e in zip(rows["ts"].astype("datetime64[us]").astype("int64"), rows["event_id"], strict=True):
+            if at is not None and (int(ts), int(e)) < (at, last):
+                late += 1
+                continue
             if last is not None:
-                out.append((last, e))
-            last = int(e)
-        state.update((last,))
-        yield pd.DataFrame(out, columns=["src", "dst"], dtype="int64")
+                out.append((last, int(e), late))
+            at, last = int(ts), int(e)
+        state.update((at, last, late))
+        yield pd.DataFrame(out, columns=["src", "dst", "late"], dtype="int64")
 
-    return events.groupBy("user_id").applyInPandasWithState(step, "src long, dst long", "last long", "append", "NoTimeout")
+    return events.groupBy("user_id").applyInPandasWithState(step, "src long, dst long, late long", "at long, last long, late long", "append", "NoTimeout")

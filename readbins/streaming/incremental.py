@@ -1,7 +1,7 @@
 """Bins kept up to date as reads arrive: k-mers of new reads meet the stored k-mer table, touched components are merged.
 
-Insert-only.  A batch writes one version folder and then moves a pointer file; a replayed batch id is skipped, so exactly
-one version per batch takes effect.  Old labels are flattened through the merge of touched components, which is the same
+Insert-only.  A batch writes the next version folder and then its mark; a replayed batch id is skipped, so exactly one
+version per batch takes effect, in the order of commits whatever the batch ids.  Old labels are flattened through the merge of touched components, which is the same
 labelling on a small contracted graph.
 """
 
@@ -22,16 +22,18 @@ class BinStore:
     def __init__(self, spark: SparkSession, root: str, k: int = 31):
         self.spark, self.root, self.k = spark, root.rstrip("/"), k
 
-    def _marks(self) -> list[int]:
+    def _marks(self) -> dict[int, int]:
+        """Committed batch ids by version: marks are named version-batch, versions count commits."""
         path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/done")
         fs = path.getFileSystem(self.spark._jsc.hadoopConfiguration())
-        return sorted(int(s.getPath().getName()) for s in fs.listStatus(path)) if fs.exists(path) else []
+        names = [s.getPath().getName() for s in fs.listStatus(path)] if fs.exists(path) else []
+        return dict(sorted((int(v), int(b)) for v, b in (n.split("-", 1) for n in names)))
 
     def _table(self, name: str, ddl: str) -> DataFrame:
         done = self._marks()
         if not done:
             return self.spark.createDataFrame([], ddl)
-        return self.spark.read.parquet(f"{self.root}/v={done[-1]}/{name}")
+        return self.spark.read.parquet(f"{self.root}/v={max(done)}/{name}")
 
     def kmer_table(self) -> DataFrame:
         return self._table("kmers", "kmer long, component long")
@@ -41,8 +43,10 @@ class BinStore:
 
     def add(self, reads: DataFrame, batch_id: int) -> bool:
         """Merges a batch of READS; False if that batch was merged before."""
-        if batch_id in self._marks():
+        done = self._marks()
+        if batch_id in done.values():
             return False
+        version = max(done, default=-1) + 1
         old_k, old_b = self.kmer_table(), self.bins()
         fresh = reads.join(old_b.select("read_id"), "read_id", "left_anti")
         kmers = runtime.cut(sequences.kmers(fresh, self.k), "new-kmers")
@@ -56,10 +60,10 @@ class BinStore:
         def renamed(df: DataFrame, key: str) -> DataFrame:
             return df.join(alias, "component", "left").select(key, F.coalesce("now", "component").alias("component"))
 
-        home = f"{self.root}/v={batch_id}"
+        home = f"{self.root}/v={version}"
         renamed(old_k.unionByName(new_k), "kmer").groupBy("kmer").agg(F.min("component").alias("component")).write.mode("overwrite").parquet(f"{home}/kmers")
         renamed(old_b.unionByName(alone), "read_id").write.mode("overwrite").parquet(f"{home}/bins")
-        mark = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/done/{batch_id:012d}")
+        mark = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/done/{version:012d}-{batch_id}")
         mark.getFileSystem(self.spark._jsc.hadoopConfiguration()).createNewFile(mark)
         return True
 

@@ -20,8 +20,8 @@ def t(spark: SparkSession, d: str, name: str, *columns: str) -> DataFrame:
     return df.select(*columns) if columns else df
 
 
-#: Small leftovers are finished in one task.
-TAIL = labeler.Options(tail_rows=200_000)
+#: Turns a conversation has room for in the ids of its turns.
+TURNS = 1 << 20
 
 # ---- edges -------------------------------------------------------------------------------------------------------
 
@@ -54,8 +54,8 @@ def order_chain(spark, d):
 
 
 def conversation(spark, d):
-    turn = F.when(F.col("turn").isNull() | F.col("turn").between(0, 15), F.col("turn")).otherwise(F.raise_error(F.lit("a conversation has more than 16 turns")))
-    c = t(spark, d, "conversations", "conv_id", "turn").select((F.col("conv_id") * 16 + turn).cast("long").alias("v"), "conv_id")
+    turn = F.when(F.col("turn").isNull() | F.col("turn").between(0, TURNS - 1), F.col("turn")).otherwise(F.raise_error(F.lit(f"a conversation has more than {TURNS} turns")))
+    c = t(spark, d, "conversations", "conv_id", "turn").select((F.col("conv_id") * TURNS + turn).cast("long").alias("v"), "conv_id")
     return c.select("v").alias("c"), graphs.next_links(c, "v", ["v"], "conv_id")
 
 
@@ -93,31 +93,25 @@ def power(scale: int, factor: int):
     return lambda spark, d: powerlaw.edges(spark, scale, factor)
 
 
-#: Cuts that reach every letter, with ids for texts of any size.
-WHOLE = {"tail": True, "room": sequences.WIDE_ROOM}
-
 # ---- reads -------------------------------------------------------------------------------------------------------
 
 
-def mixed_reads(spark, d, sources: int | None = None, **cut):
-    """Reads of 76, 100 or 114 letters by document; ``sources``: those of the first so many sources."""
+def mixed_reads(spark, d, sources: int | None = None, with_start: bool = False):
+    """Overlapping reads of 76, 100 or 114 letters by document, to the end of every text; ``sources``: those of the first
+    so many sources."""
     docs = t(spark, d, "documents", "doc_id", "text", "source")
     if sources is not None:
         docs = docs.filter(F.regexp_extract("source", r"([0-9]+)$", 1).cast("int") < sources)
     kind = F.pmod(F.col("doc_id"), F.lit(3))
     length = F.when(kind == 0, 76).when(kind == 1, 100).otherwise(114)
-    return sequences.cut_reads(docs, length, F.when(kind == 0, 40).otherwise(60), **cut)
+    return sequences.cut_reads(docs, length, F.when(kind == 0, 40).otherwise(60), with_start=with_start)
 
 
 def sparse_reads(spark, d):
+    """Reads of 100 letters that do not overlap, but for the last one of a text: a graph of many small bins."""
     return sequences.cut_reads(t(spark, d, "documents", "doc_id", "text"), 100, 100)
 
 
-def whole_reads(spark, d, with_start: bool = False):
-    """Reads of all letters of all documents, for the queries named whole."""
-    return mixed_reads(spark, d, with_start=with_start, **WHOLE)
-
-
 # ---- queries -----------------------------------------------------------------------------------------------------
 
 
@@ -133,7 +127,7 @@ def labelled(edges, variant="balanced", layout="split", mode="hash", options=Non
 
 
 def binned(reads, **options) -> Query:
-    return lambda spark, d: binning.bin_reads(reads(spark, d), **({"options": TAIL} | options)).bins
+    return lambda spark, d: binning.bin_reads(reads(spark, d), **options).bins
 
 
 def sweep_table(edges, variant, layout) -> Query:
@@ -148,7 +142,7 @@ def sweep_table(edges, variant, layout) -> Query:
     return query
 
 
-def load_table(variant, least: float | None = 48) -> Query:
+def load_table(variant, least: float | None = None) -> Query:
     def query(spark, d):
         state = triples.from_graph(None, order_part(least)(spark, d))
         r = labeler.run(state, variant, mode="sorted", options=labeler.Options(track_load=True, tasks=12)).report
@@ -157,13 +151,13 @@ def load_table(variant, least: float | None = 48) -> Query:
     return query
 
 
-def dataset_sizes(spark, d, **cut):
+def dataset_sizes(spark, d):
     """One row per growing subset: reads, triples, bytes, components."""
     out = None
     for name, sources in (("D1", 1), ("D2", 2), ("D3", 5), ("D4", 8), ("D5", 12), ("D6", 20)):
-        reads = mixed_reads(spark, d, sources, **cut)
+        reads = mixed_reads(spark, d, sources)
         kmers = runtime.cut(sequences.kmers(reads), "kmers")
-        bins = binning.bin_kmers(kmers, options=TAIL).bins
+        bins = binning.bin_kmers(kmers).bins
         row = metrics.dataset_row(name, reads, kmers, bins)
         out = row if out is None else out.unionByName(row)
     return out
@@ -182,7 +176,7 @@ def one_sweep(spark, d):
     return sweep.rewrite(sweep.attach_summary(state), drop_settled=False).select("p", "q", "u")
 
 
-def completed_after(sweeps: int, least: float | None = 50) -> Query:
+def completed_after(sweeps: int, least: float | None = None) -> Query:
     """Vertices whose component has settled in the first ``sweeps`` sweeps."""
 
     def query(spark, d):
@@ -230,68 +224,65 @@ def load_stats(spark, d):
     return balance.load_stats(balance.spread(rows, 8), 8).select("min_rows", "max_rows")
 
 
-def claim4(spark, d, reads=sparse_reads):
+def claim4(spark, d, reads=mixed_reads):
     """Bins of the read graph against components of the undirected k-mer graph: groups that meet several of the other."""
     reads = reads(spark, d)
     kmers = runtime.cut(sequences.kmers(reads), "kmers")
-    bins = runtime.cut(binning.bin_kmers(kmers, options=TAIL).bins, "bins")
+    bins = runtime.cut(binning.bin_kmers(kmers).bins, "bins")
     nodes, edges = graphs.debruijn(reads, 31)
-    comps = runtime.cut(labeler.label_components(nodes, edges, layout="split", options=TAIL).labels, "comps")
+    comps = runtime.cut(labeler.label_components(nodes, edges, layout="split").labels, "comps")
     both = kmers.join(bins, "read_id").join(comps.select(F.col("id").alias("kmer"), F.col("component").alias("kc")), "kmer").groupBy("component", "kc").agg(F.count(F.lit(1)).alias("n"))
     left = both.groupBy("component").agg(F.count(F.lit(1)).alias("n"))
     right = both.groupBy("kc").agg(F.count(F.lit(1)).alias("n"))
     return left.agg(F.count(F.lit(1)).alias("bins"), F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).alias("split_bins")).join(right.agg(F.count(F.lit(1)).alias("kmer_components"), F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).alias("split_components")), F.lit(True))
 
 
-def kmer_bins(spark, d, reads=sparse_reads):
-    got = binning.bin_reads(reads(spark, d), options=TAIL)
+def kmer_bins(spark, d, reads=mixed_reads):
+    got = binning.bin_reads(reads(spark, d))
     return got.kmer_bins.groupBy("component").agg(F.count(F.lit(1)).alias("kmers"))
 
 
-def debruijn_edges(spark, d, reads=sparse_reads):
+def debruijn_edges(spark, d, reads=mixed_reads):
     _, e = graphs.debruijn(reads(spark, d), 15)
     return e.select(sequences.unpack(F.col("src"), 15).alias("src"), sequences.unpack(F.col("dst"), 15).alias("dst"))
 
 
-def debruijn_components(spark, d, reads=sparse_reads):
+def debruijn_components(spark, d, reads=mixed_reads):
     nodes, e = graphs.debruijn(reads(spark, d), 31)
-    return metrics.size_histogram(labeler.label_components(nodes, e, layout="split", options=TAIL).labels)
+    return metrics.size_histogram(labeler.label_components(nodes, e, layout="split").labels)
 
 
 def star_links(spark, d, reads=mixed_reads):
     return graphs.star_edges(sequences.kmers(reads(spark, d)))
 
 
-def pair_edges(spark, d):
-    return graphs.read_pairs(sequences.kmers(sequences.cut_reads(t(spark, d, "documents", "doc_id", "text").filter("doc_id < 60"))))
-
-
 def pair_members(spark, d):
-    return graphs.pair_members(runtime.cut(sequences.kmers(whole_reads(spark, d)), "kmers")).select("read_id", sequences.unpack(F.col("kmer"), 31).alias("kmer"), "r_min")
+    return graphs.pair_members(runtime.cut(sequences.kmers(mixed_reads(spark, d)), "kmers")).select("read_id", sequences.unpack(F.col("kmer"), 31).alias("kmer"), "r_min")
 
 
-def read_triples(spark, d, reads=sparse_reads):
+def read_triples(spark, d, reads=mixed_reads):
     kmers = sequences.kmers(reads(spark, d))
     return triples.from_reads(kmers, graphs.read_stars(kmers).select("kmer", "r_min")).select("p", "q", sequences.unpack(F.col("u"), 31).alias("u"))
 
 
 def kmer_counts(spark, d, reads=mixed_reads):
-    return sequences.kmer_strings(reads(spark, d)).groupBy("kmer").agg(F.count(F.lit(1)).alias("n")).filter("n >= 8")
+    often = sequences.kmer_occurrences(reads(spark, d)).groupBy("kmer").agg(F.count(F.lit(1)).alias("n")).filter("n >= 8")
+    return often.select(sequences.unpack(F.col("kmer"), 31).alias("kmer"), "n")
 
 
-def kmer_pack(spark, d, reads=sparse_reads):
+def kmer_pack(spark, d, reads=mixed_reads):
     return sequences.kmer_strings(reads(spark, d)).select(sequences.pack(F.col("kmer")).alias("packed"), sequences.unpack(sequences.pack(F.col("kmer")), 31).alias("kmer")).distinct()
 
 
-def bin_shards(spark, d, reads=sparse_reads):
+def bin_shards(spark, d, reads=mixed_reads):
     """Reads and bins per shard of the export; shard by md5 so that other engines can check it."""
-    bins = binning.bin_reads(reads(spark, d), options=TAIL).bins
+    bins = binning.bin_reads(reads(spark, d)).bins
     shard = F.conv(F.substring(F.md5(F.col("component").cast("string")), 1, 2), 16, 10).cast("long") % 8
     return bins.groupBy(shard.alias("shard")).agg(F.count(F.lit(1)).alias("reads"), F.countDistinct("component").alias("bins"))
 
 
 def bin_quality(spark, d):
-    bins = binning.bin_kmers(sequences.char_grams(t(spark, d, "documents", "doc_id", "text")), options=TAIL).bins
+    bins = binning.bin_kmers(sequences.char_grams(t(spark, d, "documents", "doc_id", "text"))).bins
     labels_ = t(spark, d, "labels", "doc_id", "quality")
     return bins.join(labels_, F.col("read_id") == F.col("doc_id")).groupBy("component").agg(F.count(F.lit(1)).alias("labelled"), F.sum(F.col("quality").cast("long")).alias("good"))
 
@@ -301,17 +292,12 @@ def levels(spark, d):
     return found
 
 
-def whole(query) -> Query:
-    """The query over overlapping reads: no k-mer of a text is lost at the border of two reads."""
-    return lambda spark, d: query(spark, d, reads=whole_reads)
-
-
 QUERIES: dict[str, Query] = {
     "read_bins": binned(mixed_reads),
     "read_bins_sparse": binned(sparse_reads),
-    "read_bins_payload": binned(sparse_reads, layout="payload", variant="full"),
-    "doc_bins_char31": lambda s, d: binning.bin_kmers(sequences.char_grams(t(s, d, "documents", "doc_id", "text")), options=TAIL).bins,
-    "doc_bins_word8": lambda s, d: binning.bin_kmers(sequences.word_grams(t(s, d, "documents", "doc_id", "text")), options=TAIL).bins,
+    "read_bins_payload": binned(mixed_reads, layout="payload", variant="full"),
+    "doc_bins_char31": lambda s, d: binning.bin_kmers(sequences.char_grams(t(s, d, "documents", "doc_id", "text"))).bins,
+    "doc_bins_word8": lambda s, d: binning.bin_kmers(sequences.word_grams(t(s, d, "documents", "doc_id", "text"))).bins,
     "cc_order_customer": labelled(order_customer),
     "cc_full_order_customer": labelled(order_customer, "full", "payload"),
     "cc_full_order_part": labelled(order_part(46), "full", "payload"),
@@ -319,17 +305,17 @@ QUERIES: dict[str, Query] = {
     "cc_balanced_order_part": labelled(order_part(46), "balanced", "payload"),
     "cc_split_order_part": labelled(order_part(46), "balanced", "split"),
     "cc_single_exchange_order_part": labelled(order_part(46), "active", "split", options=labeler.Options(policy="single_exchange")),
-    "cc_sorted_order_part": labelled(order_part(50), "active", "split", "sorted"),
+    "cc_sorted_order_part": labelled(order_part(None), "active", "split", "sorted"),
     "cc_order_part": labelled(order_part(46), options=labeler.Options(shuffle_ids=True)),
-    "cc_order_part_all": labelled(order_part(None), options=TAIL),
+    "cc_order_part_all": labelled(order_part(None)),
     "cc_event_chain": labelled(event_chain, "active", options=labeler.Options(shuffle_ids=True)),
     "cc_order_chain": labelled(order_chain, "active", options=labeler.Options(shuffle_ids=True)),
-    "cc_conversation": labelled(conversation, "active", options=TAIL),
-    "cc_event_session": labelled(event_session, "active", options=TAIL),
+    "cc_conversation": labelled(conversation, "active"),
+    "cc_event_session": labelled(event_session, "active"),
     "cc_geo": labelled(geo),
-    "cc_embedding": labelled(embedding, options=TAIL),
-    "cc_page_host": labelled(page_host, options=TAIL),
-    "cc_doc_benchmark": labelled(doc_benchmark, options=TAIL),
+    "cc_embedding": labelled(embedding),
+    "cc_page_host": labelled(page_host),
+    "cc_doc_benchmark": labelled(doc_benchmark),
     "powerlaw_components": labelled(power(12, 2)),
     "powerlaw_edges": lambda s, d: powerlaw.edges(s, 10, 4),
     "bfs_components": labelled(geo, pick=bfs.components_by_seed),
@@ -357,31 +343,10 @@ QUERIES: dict[str, Query] = {
     "debruijn_edges": debruijn_edges,
     "debruijn_components": debruijn_components,
     "read_star_links": star_links,
-    "read_pair_edges": pair_edges,
+    "read_pair_members": pair_members,
     "read_init_triples": read_triples,
     "kmer_bins": kmer_bins,
     "claim4_equivalence": claim4,
     "bin_shards": bin_shards,
     "bin_quality": bin_quality,
-    # Whole tables where the query of the shorter name, like its SQL, takes a part.
-    "cc_sorted_order_part_whole": labelled(order_part(None), "active", "split", "sorted"),
-    "completed_after_3_sweeps_whole": completed_after(3, None),
-    "load_stats_active_whole": load_table("active", None),
-    "load_stats_balanced_whole": load_table("balanced", None),
-    "read_pair_members_whole": pair_members,
-    # Overlapping reads where the query of the shorter name, like its SQL, takes reads that only touch.
-    "read_bins_whole": binned(whole_reads),
-    "read_bins_payload_whole": binned(whole_reads, layout="payload", variant="full"),
-    "claim4_equivalence_whole": whole(claim4),
-    "kmer_bins_whole": whole(kmer_bins),
-    "debruijn_edges_whole": whole(debruijn_edges),
-    "debruijn_components_whole": whole(debruijn_components),
-    "read_init_triples_whole": whole(read_triples),
-    "kmer_pack_whole": whole(kmer_pack),
-    "bin_shards_whole": whole(bin_shards),
-    # Reads to the end of every text where the query of the shorter name, like its SQL, ends at the last full step.
-    "reads_cut_whole": lambda s, d: whole_reads(s, d),
-    "read_star_links_whole": whole(star_links),
-    "kmer_counts_whole": whole(kmer_counts),
-    "dataset_sizes_whole": lambda s, d: dataset_sizes(s, d, **WHOLE),
 }

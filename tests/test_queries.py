@@ -5,7 +5,7 @@ from readbins import oracles, relational, workloads
 from tests.helpers import rows_of_spark, rows_of_sql
 
 #: Quick ones of each kind; the driver compares all of them.
-NAMES = ["cc_order_customer", "cc_event_session", "cc_conversation", "cc_page_host", "cc_init_triples", "bucket_summary_first_sweep", "one_sweep_rewrite", "boundary_scan_minima", "sorted_buckets_span", "reads_cut", "kmer_counts", "powerlaw_edges", "read_pair_edges", "bfs_levels", "label_edges", "event_asof_order", "rank_bins", "bins_by_lang_source_cube", "session_30m", "scalar_functions", "except_kmers_lang"]
+NAMES = ["cc_order_customer", "cc_event_session", "cc_conversation", "cc_page_host", "cc_init_triples", "bucket_summary_first_sweep", "one_sweep_rewrite", "boundary_scan_minima", "sorted_buckets_span", "reads_cut", "kmer_counts", "powerlaw_edges", "read_pair_members", "read_interval_overlap", "approx_distinct_kmers", "kmer_spectrum", "incremental_bins", "bfs_levels", "label_edges", "event_asof_order", "rank_bins", "bins_by_lang_source_cube", "session_30m", "scalar_functions", "except_kmers_lang"]
 
 
 @pytest.mark.parametrize("name", NAMES)

@@ -33,7 +33,7 @@ def documents(data):
 
 def reads_of(spark, data):
     """(read_id, seq, doc, start) as the library cuts them."""
-    return [(r.read_id, r.seq, r.origin, r.start) for r in entry.workloads.whole_reads(spark, data, True).collect()]
+    return [(r.read_id, r.seq, r.origin, r.start) for r in entry.workloads.mixed_reads(spark, data, with_start=True).collect()]
 
 
 def grams(seq, k):
@@ -49,29 +49,29 @@ def bins_of(reads, k=31):
 
 
 def test_pair_members_say_what_pairs_say(spark, data):
-    kmers = sequences.kmers(entry.workloads.whole_reads(spark, data))
+    kmers = sequences.kmers(entry.workloads.mixed_reads(spark, data))
     want = {(r.src, r.dst) for r in graphs.read_pairs(kmers).collect()}
     held = collections.defaultdict(set)
-    for r in entry.queries()["read_pair_members_whole"](spark, data).collect():
+    for r in entry.queries()["read_pair_members"](spark, data).collect():
         held[r.kmer].add(r.read_id)
         assert r.r_min <= r.read_id
     assert {p for v in held.values() for p in itertools.combinations(sorted(v), 2)} == want
-    assert any(a // 10000 >= 60 for a, _ in want)
+    assert any(a // sequences.ROOM >= 60 for a, _ in want)
 
 
 def test_overlaps_and_language_sets_take_all_documents(spark, data):
     q, docs, reads = entry.queries(), documents(data), reads_of(spark, data)
     assert {r[2] for r in reads} == set(docs)
     want = {(a[0], b[0]) for a in reads for b in reads if a[2] == b[2] and a[0] < b[0] and min(a[3] + len(a[1]), b[3] + len(b[1])) - max(a[3], b[3]) >= 31}
-    got = [(r.a, r.b) for r in q["read_interval_overlap_whole"](spark, data).collect()]
+    got = [(r.a, r.b) for r in q["read_interval_overlap"](spark, data).collect()]
     assert len(got) == len(set(got)) and set(got) == want
     of = {x: collections.Counter(r[1][i : i + 12] for r in reads if docs[r[2]]["lang"] == x for i in range(len(r[1]) - 11)) for x in ("en", "de", "es")}
-    assert {r.kmer for r in q["intersect_kmers_lang_whole"](spark, data).collect()} == set(of["en"]) & set(of["de"])
-    assert {r.kmer for r in q["except_kmers_lang_whole"](spark, data).collect()} == set(of["es"] - of["en"])
+    assert {r.kmer for r in q["intersect_kmers_lang"](spark, data).collect()} == set(of["en"]) & set(of["de"])
+    assert {r.kmer for r in q["except_kmers_lang"](spark, data).collect()} == set(of["es"] - of["en"])
 
 
 def test_incremental_bins_take_all_documents(spark, data):
-    got = {r.read_id: r.component for r in entry.queries()["incremental_bins_whole"](spark, data).collect()}
+    got = {r.read_id: r.component for r in entry.queries()["incremental_bins"](spark, data).collect()}
     assert got == bins_of(reads_of(spark, data))
 
 
@@ -79,15 +79,15 @@ def test_orders_take_all_lines(spark, data):
     lines = pq.read_table(f"{data}/lineitem.parquet").to_pylist()
     want = union_find([], [(2 * r["l_orderkey"], 2 * r["l_partkey"] + 1) for r in lines])
     q = entry.queries()
-    assert labels_of(q["cc_sorted_order_part_whole"](spark, data)) == want
-    done = labels_of(q["completed_after_3_sweeps_whole"](spark, data))
+    assert labels_of(q["cc_sorted_order_part"](spark, data)) == want
+    done = labels_of(q["completed_after_3_sweeps"](spark, data))
     assert all(want[i] == c for i, c in done.items())
-    for name in ("load_stats_active_whole", "load_stats_balanced_whole"):
+    for name in ("load_stats_active", "load_stats_balanced"):
         assert q[name](spark, data).count() > 0
 
 
 def test_scalars_take_whole_texts(spark, data):
-    got = {r.doc_id: r.letters for r in entry.queries()["scalar_functions_whole"](spark, data).collect()}
+    got = {r.doc_id: r.letters for r in entry.queries()["scalar_functions"](spark, data).collect()}
     assert got == {i: sum(map(len, r["text"].split(" "))) for i, r in documents(data).items()}
 
 
@@ -96,32 +96,32 @@ def test_queries_over_overlapping_reads(spark, data):
     bins = bins_of(reads)
     long = {r[0] for r in reads if len(r[1]) >= 31}
     mapped = {i: r["text"].translate(CYCLE) for i, r in documents(data).items()}
-    assert {r.read_id: r.component for r in q["read_bins_whole"](spark, data).collect()} == bins
-    assert {r.read_id: r.component for r in q["read_bins_payload_whole"](spark, data).collect()} == bins
+    assert {r.read_id: r.component for r in q["read_bins"](spark, data).collect()} == bins
+    assert {r.read_id: r.component for r in q["read_bins_payload"](spark, data).collect()} == bins
     assert len({bins[r[0]] for r in reads if r[0] in long}) <= len(mapped)  # reads of a document hang together
     every = collections.Counter(r[1][i : i + 31] for r in reads for i in range(len(r[1]) - 30))
-    assert {r.kmer for r in q["kmer_pack_whole"](spark, data).collect()} == set(every)
-    assert q["distinct_kmers_whole"](spark, data).first().kmers == len(every)
-    assert {r.multiplicity: r.kmers for r in q["kmer_spectrum_whole"](spark, data).collect()} == collections.Counter(every.values())
-    counts = q["claim4_equivalence_whole"](spark, data).first()
+    assert {r.kmer for r in q["kmer_pack"](spark, data).collect()} == set(every)
+    assert q["distinct_kmers"](spark, data).first().kmers == len(every)
+    assert {r.multiplicity: r.kmers for r in q["kmer_spectrum"](spark, data).collect()} == collections.Counter(every.values())
+    counts = q["claim4_equivalence"](spark, data).first()
     assert counts.split_bins == counts.split_components == 0 and counts.bins == len({bins[i] for i in long})
-    assert {(r.src, r.dst) for r in q["debruijn_edges_whole"](spark, data).collect()} == {(g[:15], g[1:]) for r in reads for g in grams(r[1], 16)}
-    assert sum(r.reads for r in q["bin_shards_whole"](spark, data).collect()) == len(reads)
+    assert {(r.src, r.dst) for r in q["debruijn_edges"](spark, data).collect()} == {(g[:15], g[1:]) for r in reads for g in grams(r[1], 16)}
+    assert sum(r.reads for r in q["bin_shards"](spark, data).collect()) == len(reads)
 
 
 def test_reads_reach_the_end_of_texts(spark, data):
     mapped = {i: r["text"].translate(CYCLE) for i, r in documents(data).items()}
     seen = {i: set() for i in mapped}
     for i, seq, doc, start in reads_of(spark, data):
-        assert i // sequences.WIDE_ROOM == doc and mapped[doc][start : start + len(seq)] == seq
+        assert i // sequences.ROOM == doc and mapped[doc][start : start + len(seq)] == seq
         seen[doc].update(range(start, start + len(seq)))
     assert all(seen[i] == set(range(len(x))) for i, x in mapped.items())
-    assert entry.queries()["reads_cut_whole"](spark, data).count() == len(reads_of(spark, data))
+    assert entry.queries()["reads_cut"](spark, data).count() == len(reads_of(spark, data))
 
 
 def test_ids_do_not_run_into_the_next_document(spark):
     docs = spark.createDataFrame([(1, "abcd" * 150_100), (2, "abcd" * 30)], "doc_id long, text string")
     with pytest.raises(Exception, match="more than 10000 reads"):
-        sequences.cut_reads(docs).collect()
-    ids = [r.read_id for r in sequences.cut_reads(docs, tail=True, room=sequences.WIDE_ROOM).select("read_id").collect()]
+        sequences.cut_reads(docs, room=10_000).collect()
+    ids = [r.read_id for r in sequences.cut_reads(docs).select("read_id").collect()]
     assert len(ids) == len(set(ids)) > 10_000
