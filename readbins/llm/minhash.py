@@ -5,15 +5,17 @@ bin's minimum; an empty bin borrows from a filled one that it finds by its own s
 independent.  Bands of ``ROWS`` bins are bucket keys.  With 0.8 similar sets the chance to share no bucket is
 (1 - 0.8^8)^64, about 8e-6, and sets less than 0.2 similar hardly ever share one.
 
-Equal sets are folded first (128 bits), so a bucket holds different sets only.  In a bucket, a star of pairs from
-its most central member to the others is verified on full sets.  Members joined with the hub need no further comparison with it; a bucket whose members
-do not all fall into one component goes on with the next hubs, four times as many each round, until every pair of a bucket is
-compared or joined: no link between different components is lost, and the pairs of a round stay proportional to bucket
-size times hubs.
+Equal sets are folded first into classes (128 bits), so a bucket holds different sets only.  In a bucket, a star of pairs
+from its most central member to the others is verified on full sets; what that hub does not take gets a star of its own.
+All other pairs of a bucket are found exactly, without comparing all of them: in the group around a hub, two members that
+are in different components are linked only if the shingles in which each differs from the hub have much in common, so
+these differences are joined by their rarest shingles (``candidates``).  Copies changed independently share none of their
+changes, so the work grows with the size of a group, not with its square, and no link is lost.
 
 Cases: NULL or wordless text has an empty set, is linked with nothing and stands alone.  Fewer words than a shingle make
-one shingle of the whole sequence.  Rows repeated with one doc_id count once as a vertex (the smallest set fingerprint
-wins) and all rows come back.  NULL ids come back with NULL component and are kept.  An empty table gives an empty result.
+one shingle of the whole sequence.  Rows of one doc_id are one document: linked through any of their texts, one component
+for all, and all rows come back.  NULL ids come back with NULL component and are kept.  An empty table gives an empty
+result.  Texts of any length are hashed whole; memory follows the longest one.  Equal sets are one class, whatever ties.
 """
 
 from __future__ import annotations
@@ -33,8 +35,8 @@ BANDS, ROWS = 64, 8
 SHINGLE, PERCENT = 5, 80
 BINS = BANDS * ROWS
 PROBES = 64
-#: So many links are joined up in one task; more go through the sweeps.
-TAIL_LINKS = 200_000
+#: Stars of each bucket before what is left is joined by differences.
+STARS = 2
 
 
 def shingle_sets(chunk: K.Chunk, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -92,6 +94,11 @@ def densified_bins(marks: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return out
 
 
+def set_prints(marks: np.ndarray, bounds: np.ndarray) -> list[np.ndarray]:
+    """128 bits of every set."""
+    return [K.Prefix(K.mix(marks + K.U64(i)), K.BASES[i]).spans(bounds[:-1], bounds[1:]) for i in (0, 1)]
+
+
 def signatures(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
     """doc_id, n_shingles, s1, s2 (128 bits of the set), bands (array<long>) of every row."""
 
@@ -105,7 +112,7 @@ def signatures(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
                 with np.errstate(over="ignore"):
                     for r in range(ROWS):
                         bands = K.mix(bands * K.U64(31) + bins.reshape(chunk.n, BANDS, ROWS)[:, :, r] + K.U64(r))
-                whole = [K.Prefix(K.mix(marks + K.U64(i)), K.BASES[i]).spans(bounds[:-1], bounds[1:]) for i in (0, 1)]
+                whole = set_prints(marks, bounds)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(chunk.n + 1, dtype=np.int32) * BANDS), signed_array(bands.reshape(-1)))
                 yield pa.RecordBatch.from_arrays([batch["doc_id"].slice(chunk.rows.start, chunk.n), pa.array(sizes.astype(np.int64)), signed_array(whole[0]), signed_array(whole[1]), lists], ["doc_id", "n_shingles", "s1", "s2", "bands"])
 
@@ -117,109 +124,201 @@ def signed_array(values: np.ndarray) -> pa.Array:
     return pa.array(np.ascontiguousarray(values).view(np.int64))
 
 
-def full_sets(docs: DataFrame, size: int) -> DataFrame:
-    """doc_id, marks (sorted 64-bit shingle hashes as bytes)."""
+def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
+    """(cls, marks: sorted 64-bit shingle hashes as bytes) of the classes in ``wanted`` (doc_id, s1, s2, cls)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for chunk in K.chunks(batch["text"]):
                 marks, bounds = shingle_sets(chunk, size)
+                part = batch.slice(chunk.rows.start, chunk.n)
+                prints = set_prints(marks, bounds)
+                same = np.ones(chunk.n, bool)
+                for name, held in zip(("s1", "s2"), prints, strict=True):
+                    same &= np.asarray(part[name]) == held.view(np.int64)
                 blobs = pa.Array.from_buffers(pa.binary(), chunk.n, [None, pa.py_buffer((bounds * 8).astype(np.int32).tobytes()), pa.py_buffer(marks.tobytes())])
-                yield pa.RecordBatch.from_arrays([batch["doc_id"].slice(chunk.rows.start, chunk.n), blobs], ["doc_id", "marks"])
+                yield pa.RecordBatch.from_arrays([part["cls"], blobs], ["cls", "marks"]).filter(pa.array(same))
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, marks binary")
+    rows = docs.join(wanted, "doc_id").select("text", "s1", "s2", "cls")
+    return rows.mapInArrow(run, "cls long, marks binary").dropDuplicates(["cls"])
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) with 100 * intersection >= percent * union on full sets."""
+    """Pairs (a, b) of classes with 100 * intersection >= percent * union on full sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
             for x, y in zip(batch["ma"], batch["mb"], strict=True):
-                p, q = np.frombuffer(x.as_buffer(), K.U64), np.frombuffer(y.as_buffer(), K.U64)
-                both = np.concatenate([p, q])
+                both = np.concatenate([np.frombuffer(x.as_buffer(), K.U64), np.frombuffer(y.as_buffer(), K.U64)])
                 both.sort()
                 shared = int((both[1:] == both[:-1]).sum())
                 keep.append(100 * shared >= percent * (len(both) - shared))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    a = sets.select(F.col("doc_id").alias("a"), F.col("marks").alias("ma"))
-    b = sets.select(F.col("doc_id").alias("b"), F.col("marks").alias("mb"))
-    full = pairs.join(a, "a").join(b, "b").filter((100 * F.least(F.length("ma"), F.length("mb")) >= percent * F.greatest(F.length("ma"), F.length("mb"))))
-    kind = dict(pairs.dtypes)["a"]
-    return full.select("a", "b", "ma", "mb").mapInArrow(run, f"a {kind}, b {kind}")
+    full = _with_sets(pairs, sets, "a", "b").filter(100 * F.least(F.length("ma"), F.length("mb")) >= percent * F.greatest(F.length("ma"), F.length("mb")))
+    return full.select("a", "b", "ma", "mb").mapInArrow(run, "a long, b long")
+
+
+def _with_sets(pairs: DataFrame, sets: DataFrame, a: str, b: str) -> DataFrame:
+    """``pairs`` with the full sets of both ends as ma and mb."""
+    return pairs.join(sets.select(F.col("cls").alias(a), F.col("marks").alias("ma")), a).join(sets.select(F.col("cls").alias(b), F.col("marks").alias("mb")), b)
+
+
+def differences(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(hub, x, nx, cx, open, dx, token, rank) of the first differences of every group member from its hub.
+
+    First come the shingles that the member adds, then those it lacks, each by hash; as many as ``candidates`` says.
+    """
+    few, all_ = 100 - percent, 100 + percent
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            tokens, sizes, differ = [], np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows, np.int64)
+            open_ = np.asarray(batch["component"]) != np.asarray(batch["ch"])
+            for i, (h, x) in enumerate(zip(batch["ma"], batch["mb"], strict=True)):
+                h, x = np.frombuffer(h.as_buffer(), K.U64), np.frombuffer(x.as_buffer(), K.U64)
+                added, lacking = np.setdiff1d(x, h, assume_unique=True), np.setdiff1d(h, x, assume_unique=True)
+                d, n = len(added) + len(lacking), len(x)
+                any_ = max(1, -((few * n - percent * d) // percent))
+                must = any_ if open_[i] else max(any_, -((few * n - all_ * d - few * len(h) - 1) // (2 * all_)))
+                differ[i], sizes[i] = d, max(0, d - must + 1)
+                tokens.append(np.concatenate([added, lacking])[: sizes[i]])
+            which = pa.array(np.repeat(np.arange(batch.num_rows), sizes))
+            flat = np.concatenate(tokens) if tokens else np.zeros(0, K.U64)
+            rank = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes) + 1
+            rows = pa.RecordBatch.from_arrays([batch["hub"], batch["cls"], batch["n"], batch["component"], pa.array(open_), batch["nh"], pa.array(differ)], ["hub", "x", "nx", "cx", "open", "nh", "dx"])
+            for at in range(0, len(flat), 1 << 16):
+                part = rows.take(which.slice(at, 1 << 16))
+                yield pa.RecordBatch.from_arrays([*part.columns, signed_array(flat[at : at + (1 << 16)]), pa.array(rank[at : at + (1 << 16)])], [*part.schema.names, "token", "rank"])
+
+    rows = _with_sets(groups, sets, "hub", "cls").select("hub", "cls", "n", "nh", "component", "ch", "ma", "mb")
+    return rows.mapInArrow(run, "hub long, x long, nx long, cx long, open boolean, nh long, dx long, token long, rank long")
 
 
 def components(links: DataFrame) -> DataFrame:
-    """(id, component) of every linked vertex: the library's sweeps, or one task where the links number few."""
-    edges = links.select(F.col("a").cast("long").alias("src"), F.col("b").cast("long").alias("dst"))
-    if links.count() <= TAIL_LINKS:
-        return labeler.finish_tail(edges.select(F.explode(F.array("src", "dst")).alias("p"), F.col("dst").alias("q")).withColumn("u", F.col("p"))).distinct()
-    return labeler.label_components(None, edges, variant="active", layout="split", options=labeler.Options(max_sweeps=200, tail_rows=TAIL_LINKS)).labels
+    """(cls, component) of every linked class, by the library's sweeps."""
+    edges = links.select(F.col("a").alias("src"), F.col("b").alias("dst"))
+    options = labeler.Options(max_sweeps=200, shuffle_ids=False)
+    return labeler.label_components(None, edges, variant="active", layout="split", options=options).labels.withColumnRenamed("id", "cls")
 
 
-def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, max_rounds: int = 40) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept of every row of ``docs``; doc_id must be an integer column.
+def labelled(members: DataFrame, label: DataFrame, key: str, name: str) -> DataFrame:
+    """``members`` with the component of ``key`` (itself where it has no link) as ``name``."""
+    return members.join(label.select(F.col("cls").alias(key), F.col("component").alias(name)), key, "left").withColumn(name, F.coalesce(name, key))
 
-    component_id is the smallest doc_id reachable over links of ``percent`` similar sets; kept marks that document.
+
+def candidates(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b, ca, cb): the pairs of group members in different components that may be linked; none that is linked is left out.
+
+    ``groups``: hub, cls, n, nh (set sizes), component, ch (of the hub).  Let D(x) hold what is in the set of x or of the
+    hub but not in both, and e(x) = A * |D(x)| - B * |x| with A = 100 + percent, B = 100 - percent.  Two sets are linked
+    exactly if A times what differs between them is at most B * (|x| + |y|), so D(x) and D(y) share at least
+    (e(x) + e(y)) / 2A.  One of a pair in two components is not linked with the hub, so its e is above B * |hub|; and what
+    differs from the hub differs in number by no more than x and y differ, so at least |D(x)| - B * |x| / percent is
+    shared.  With all shingles of a group in one order, two that share so many share one among the first
+    |D| - (what must be shared) + 1 of either.  As added shingles come first, copies changed each on its own meet nobody.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    signed = runtime.cut(signatures(docs, size), "signatures")
-    one = signed.filter("doc_id is not null and n_shingles > 0").groupBy("doc_id").agg(F.min(F.struct("s1", "s2", "n_shingles", "bands")).alias("s"))
-    classes = runtime.cut(one.groupBy("s.s1", "s.s2").agg(F.min(F.struct("doc_id", "s.n_shingles", "s.bands")).alias("h")).select("s1", "s2", F.col("h.doc_id").alias("class_id"), F.col("h.n_shingles").alias("n"), F.col("h.bands").alias("bands")), "classes")
-    buckets = classes.select(F.col("class_id").alias("doc_id"), "n", F.posexplode("bands").alias("band", "mark")).select(F.xxhash64("band", "mark").alias("bucket"), "doc_id", "n")
+    few, all_ = 100 - percent, 100 + percent
+    rows = runtime.cut(differences(groups, sets, percent).withColumn("ex", all_ * F.col("dx") - few * F.col("nx")), "differences")
+    must = F.greatest(F.lit(1), F.ceil((percent * F.col("dx") - few * F.col("nx")) / percent), F.ceil((few * F.col("nh") + 1 + F.col("ex")) / (2 * all_)))
+    right = rows.filter(F.col("rank") <= F.col("dx") - must + 1).select("hub", "token", *[F.col(c).alias(n) for c, n in (("x", "y"), ("nx", "ny"), ("ex", "ey"), ("dx", "dy"), ("rank", "ry"), ("cx", "cy"))])
+    left = rows.filter("open").select("hub", "token", "x", "nx", "ex", "dx", "rank", "cx")
+    need = F.ceil((F.col("ex") + F.col("ey")) / (2 * all_))
+    near = (F.col("rank") <= F.col("dx") - need + 1) & (F.col("ry") <= F.col("dy") - need + 1)
+    met = left.join(right, ["hub", "token"]).filter((F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny")) & near)
+    low = F.col("x") < F.col("y")
+    return met.select(F.when(low, F.col("x")).otherwise(F.col("y")).alias("a"), F.when(low, F.col("y")).otherwise(F.col("x")).alias("b"), F.least("cx", "cy").alias("ca"), F.greatest("cx", "cy").alias("cb")).distinct()
+
+
+def class_links(classes: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame | None:
+    """Verified links (a, b) that join all classes linked with ``percent`` similarity; None where no bucket is shared."""
+    buckets = classes.select("cls", "n", F.posexplode("bands").alias("band", "mark")).select(F.xxhash64("band", "mark").alias("bucket"), "cls", "n")
     shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
-    held = runtime.cut(buckets.join(shared, "bucket").withColumn("component", F.col("doc_id")), "held")
-    central = held.groupBy("doc_id").agg(F.sum("size").alias("central"))
-    members = runtime.cut(held.join(central, "doc_id"), "members")
-    sets = runtime.cut(full_sets(docs.join(members.select("doc_id").distinct(), "doc_id").dropDuplicates(["doc_id"]), size), "sets")
+    held = runtime.cut(buckets.join(shared, "bucket"), "held")
+    central = held.groupBy("cls").agg(F.sum("size").alias("central"))
+    members = runtime.cut(held.join(central, "cls"), "members")
+    if members.isEmpty():
+        return None
+    sets = runtime.cut(full_sets(docs, classes.select("doc_id", "s1", "s2", "cls").join(central.select("cls"), "cls", "left_semi"), size), "sets")
     links, label = None, None
-    done, take = 0, 1
-    for turn in range(max_rounds):
-        hub = _hubs(members, done, take).select("bucket", F.col("doc_id").alias("h"), F.col("n").alias("nh"), F.col("component").alias("ch"))
-        pairs = hub.join(members, "bucket").filter((F.col("ch") != F.col("component")) & (100 * F.least("nh", "n") >= percent * F.greatest("nh", "n")))
-        pairs = pairs.select(F.least("h", "doc_id").alias("a"), F.greatest("h", "doc_id").alias("b")).distinct()
+    for turn in range(STARS):
+        top = members.groupBy("bucket").agg(F.max(F.struct("central", (-F.col("cls")).alias("order"), "cls", "n", *(["component"] if turn else []))).alias("h"))
+        hub = top.select("bucket", F.col("h.cls").alias("hub"), F.col("h.n").alias("nh"))
+        star = members.join(hub, "bucket").filter("cls <> hub")
+        if not turn:
+            # of buckets with two members nothing is left after the star
+            groups = runtime.cut(star.groupBy("hub", "cls").agg(F.first("n").alias("n"), F.first("nh").alias("nh"), F.max("size").alias("size")), "stars")
+            star = groups
+        pairs = star.filter(100 * F.least("nh", "n") >= percent * F.greatest("nh", "n")).select(F.least("hub", "cls").alias("a"), F.greatest("hub", "cls").alias("b")).distinct()
         fresh = runtime.cut(verified(pairs, sets, percent), f"links-{turn}")
-        done, take = done + take, take * 4
-        members = members.filter(F.col("size") > max(done, 2))
-        if not fresh.isEmpty():
-            links = fresh if links is None else links.unionByName(fresh)
-            label = runtime.cut(components(links).withColumnRenamed("id", "doc_id"), f"labels-{turn}")
-            now = label.withColumnRenamed("component", "now")
-            members = members.join(now, "doc_id", "left").withColumn("component", F.coalesce("now", "component")).drop("now")
-        open_ = members.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("bucket")
-        members = runtime.cut(members.join(open_, "bucket"), f"open-{turn}")
-        if members.isEmpty():
-            break
+        links = fresh if links is None else links.unionByName(fresh)
+        label = runtime.cut(components(links), f"labels-{turn}")
+        if turn + 1 < STARS:
+            # what its hub did not take gets one more star of its own
+            ends = labelled(labelled(members.join(hub, "bucket").filter("cls <> hub and size > 2"), label, "cls", "component"), label, "hub", "ch")
+            members = runtime.cut(ends.filter("component <> ch").select("bucket", "cls", "n", "size", "central", "component"), f"open-{turn}")
+            if members.isEmpty():
+                return links
+    groups = labelled(labelled(groups.filter("size > 2").drop("size"), label, "cls", "component"), label, "hub", "ch")
+    open_ = groups.groupBy("hub").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("hub")
+    groups = runtime.cut(groups.join(open_, "hub"), "groups")
+    if groups.isEmpty():
+        return links
+    met = runtime.cut(candidates(groups, sets, percent), "candidates")
+    # one pair of two components is enough to join them: the first, then what these did not join
+    first = met.groupBy("ca", "cb").agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
+    joined = runtime.cut(verified(first, sets, percent), "links-first")
+    links = links.unionByName(joined)
+    if joined.isEmpty():
+        rest = met.select("a", "b").join(first, ["a", "b"], "left_anti")
     else:
-        raise RuntimeError("buckets still hold uncompared pairs; raise max_rounds")
-    known = classes.select("s1", "s2", "class_id")
-    known = known.withColumn("component", F.col("class_id")) if label is None else known.join(label.withColumnRenamed("doc_id", "class_id"), "class_id", "left")
-    known = known.select("s1", "s2", F.coalesce("component", "class_id").alias("component"))
-    ended = signed.select("doc_id", "n_shingles", "s1", "s2").join(known, ["s1", "s2"], "left")
-    group = F.when(F.col("n_shingles") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id"))
-    return ended.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), group).alias("component_id"), F.coalesce(group == F.col("doc_id"), F.lit(True)).alias("kept"))
+        label = runtime.cut(components(links), "labels-first")
+        rest = labelled(labelled(met, label, "a", "la"), label, "b", "lb").filter("la <> lb").select("a", "b")
+    return links.unionByName(runtime.cut(verified(rest, sets, percent), "links-rest"))
 
 
-def _hubs(members: DataFrame, done: int, take: int) -> DataFrame:
-    """Hubs of each bucket: at first the most central member, whose buckets are the fullest (copies of one original are
-    all near it, though not all near each other), then all members in the next stretch of a random order.
+def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept of every row of ``docs``; doc_id must be an integer column.
 
-    A stretch is a range of hashed ranks, ``take`` of ``size`` members wide, so no bucket is ever ordered or collected.
+    component_id is the smallest doc_id reachable over links of ``percent`` similar sets; kept marks that document.
     """
-    order = F.xxhash64("doc_id")
-    if not done:
-        first = members.groupBy("bucket").agg(F.min(F.struct((-F.col("central")).alias("order"), "doc_id", "n", "component")).alias("h"))
-        return first.select("bucket", "h.doc_id", "h.n", "h.component")
-    rank = (order / F.lit(2.0**64) + 0.5) * F.col("size")
-    return members.filter((rank < done + take) & (F.lit(done == 1) | (rank >= done))).select("bucket", "doc_id", "n", "component")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    signed = runtime.cut(signatures(docs, size), "signatures")
+    filled = signed.filter("doc_id is not null and n_shingles > 0")
+    held = runtime.cut(filled.groupBy("s1", "s2").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands")), "classes")
+    # a class is named by its smallest document, or by its fingerprint where that document has several sets
+    again = held.groupBy("doc_id").agg(F.count(F.lit(1)).alias("sets")).filter("sets > 1")
+    classes = held.join(again, "doc_id", "left").withColumn("cls", F.when(F.col("sets").isNull(), F.col("doc_id")).otherwise(F.xxhash64("s1", "s2"))).drop("sets")
+    links = class_links(classes, docs, size, percent)
+    # texts of one id are one document, so their classes belong together
+    several = filled.select("doc_id", "s1", "s2").join(filled.groupBy("doc_id").agg(F.min("s1").alias("lo"), F.max("s1").alias("hi")).filter("lo < hi").select("doc_id"), "doc_id")
+    several = runtime.cut(several.join(classes.select("s1", "s2", "cls"), ["s1", "s2"]).select("doc_id", "cls").distinct(), "several")
+    own = several.join(several.groupBy("doc_id").agg(F.min("cls").alias("a")), "doc_id").select("a", F.col("cls").alias("b")).filter("a <> b").distinct()
+    links = own if links is None else links.unionByName(own)
+    label = runtime.cut(components(links), "labels")
+    of_class = labelled(classes.select("cls", "doc_id", "s1", "s2"), label, "cls", "component")
+    least = of_class.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    known = runtime.cut(of_class.join(least, "component").select("s1", "s2", "cls", "component_id"), "known")
+    of_id = several.join(known, "cls").groupBy("doc_id").agg(F.min("component_id").alias("id_component"))
+    ended = signed.select("doc_id", "n_shingles", "s1", "s2").join(known.drop("cls"), ["s1", "s2"], "left").join(of_id, "doc_id", "left")
+    ended = ended.withColumn("component_id", F.when(F.col("n_shingles") > 0, F.col("component_id")))
+    group = F.coalesce("id_component", "component_id", "doc_id")
+    return ended.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), group).alias("component_id"), F.coalesce(group == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
 def clean_corpus(docs: DataFrame) -> DataFrame:
-    """One document of each near-duplicate group, five-word shingles, in the columns of ``docs``; repeated ids give one row."""
+    """One document of each near-duplicate group, five-word shingles, in the columns of ``docs``; repeated ids give one row.
+
+    Of rows with one id that with the smallest hash of all its columns stays.
+    """
     kept = near_duplicates(docs.select("doc_id", "text")).filter("kept and doc_id is not null").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).unionByName(docs.filter("doc_id is null"))
+    plain = [c for c, kind in docs.dtypes if "map<" not in kind and "variant" not in kind]
+    order = F.xxhash64(*[F.col(f"`{c}`") for c in plain])
+    first = docs.filter("doc_id is not null").groupBy("doc_id").agg(F.min(order).alias("order__")).join(kept, "doc_id")
+    first = first.select(F.col("doc_id").alias("doc_id__"), "order__")
+    rows = docs.join(first, (docs["doc_id"] == first["doc_id__"]) & (order == first["order__"]), "left_semi")
+    return rows.dropDuplicates(["doc_id"]).unionByName(docs.filter("doc_id is null"))
 
 
 def op8_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
