@@ -252,7 +252,7 @@ def mark_copies(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot: int =
     found = runtime.cut(spans.hits(occ, verdict), "hits")
     partial = found.filter(F.exists("found", lambda x: x.bitwiseAND(F.lit(7)) > spans.ALL))
     texts = runtime.cut(spans.by_row(spans.keyed(docs), partial, "inner"), "border-texts")
-    ordered = matches(contexts(texts, units), span).groupBy(*spans.ROW).agg(F.collect_list("pack").alias("extra"))
+    ordered = matches(contexts(texts, units), span).groupBy(*spans.ROW).agg(F.collect_set("pack").alias("extra"))
     keyed = spans.repeated_windows(spans.single_windows(texts.filter(F.exists("found", lambda x: x.bitwiseAND(F.lit(7)) >= spans.HOT)), units, (spans.HOT, spans.HOT_MIXED)))
     return spans.with_spans(docs, found, ordered, keyed)
 
@@ -269,12 +269,12 @@ def mark_later_copies(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> Da
     verdict = spans.verdicts(keys.select("fp", "ctx", "n")).join(keys.select("fp", "ctx", "first"), ["fp", "ctx"])
     judged = occ.join(verdict, ["fp", "ctx"]).filter(~((F.col("mode") == spans.ALL) & place.eqNullSafe(F.col("first"))))
     judged = judged.withColumn("mode", F.when(F.col("mode") == spans.MIXED, spans.SINGLE).otherwise(F.col("mode")))
-    found = runtime.cut(judged.groupBy(*spans.ROW).agg(F.collect_list(F.col("pack") * 8 + F.col("mode")).alias("found")), "hits")
+    found = runtime.cut(judged.groupBy(*spans.ROW).agg(F.collect_set(F.col("pack") * 8 + F.col("mode")).alias("found")), "hits")
     texts = spans.by_row(spans.keyed(docs), found.filter(F.exists("found", lambda x: x.bitwiseAND(F.lit(7)) > spans.ALL)), "inner")
     windows = runtime.cut(spans.single_windows(texts, units, (spans.SINGLE,)), "windows")
     here = F.struct("doc_id", "text_hash", "start")
     least = windows.groupBy("h1", "h2").agg(F.min(here).alias("first"))
-    later = windows.join(least, ["h1", "h2"]).filter(~here.eqNullSafe(F.col("first"))).groupBy(*spans.ROW).agg(F.collect_list(F.shiftleft("start", 27)).alias("extra"))
+    later = windows.join(least, ["h1", "h2"]).filter(~here.eqNullSafe(F.col("first"))).groupBy(*spans.ROW).agg(F.collect_set(F.shiftleft("start", 27)).alias("extra"))
     return spans.with_spans(docs, found, later)
 
 

@@ -104,9 +104,12 @@ def verdicts(keys: DataFrame, hot: int | None = None) -> DataFrame:
 
 
 def hits(occ: DataFrame, verdict: DataFrame) -> DataFrame:
-    """doc_id, text_hash, found (pack * 8 + mode) of all documents with a hit."""
+    """doc_id, text_hash, found (pack * 8 + mode) of all documents with a hit.
+
+    Rows that repeat an id and a text have the same packs; as sets, lists follow the text, not the number of its copies.
+    """
     found = occ.join(verdict, ["fp", "ctx"])
-    return found.groupBy(*ROW).agg(F.collect_list(F.col("pack") * 8 + F.col("mode")).alias("found"))
+    return found.groupBy(*ROW).agg(F.collect_set(F.col("pack") * 8 + F.col("mode")).alias("found"))
 
 
 def by_row(left: DataFrame, right: DataFrame, how: str) -> DataFrame:
@@ -167,7 +170,7 @@ def repeated_windows(windows: DataFrame) -> DataFrame:
     """doc_id, text_hash, extra (packs like ``found``, mode ALL) of single windows whose 128 bits occur elsewhere."""
     known = windows.groupBy("h1", "h2").agg(F.sum("weight").alias("seen")).filter("seen > 1").select("h1", "h2")
     again = windows.filter("weight = 1").join(known, ["h1", "h2"])
-    return again.groupBy(*ROW).agg(F.collect_list(F.shiftleft("start", 27)).alias("extra"))
+    return again.groupBy(*ROW).agg(F.collect_set(F.shiftleft("start", 27)).alias("extra"))
 
 
 def removed_mask(batch: pa.RecordBatch, chunk: K.Chunk, units: Units, bounds: np.ndarray) -> np.ndarray:
