@@ -20,12 +20,12 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from readbins import runtime
 from readbins.llm import textkernel as K
-from readbins.llm.frames import append_columns
+from readbins.llm.frames import append_columns, bounded_ids
 
 HIDDEN = 8
 SEGMENT, LANES = 128, 2048
@@ -217,8 +217,15 @@ def train(languages: list[str], lanes: np.ndarray, labels: np.ndarray, updates:
 def fit(docs: DataFrame, may_learn: F.Column, max_rows: int = MAX_TRAIN) -> Network | None:
     """A network from at most ``max_rows`` labelled rows; the driver gets their short stretches only."""
     ids = docs.filter(may_learn & F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
-    ids = ids.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
-    rows = docs.filter("lang is not null and text is not null").select("doc_id", "text", "lang").join(F.broadcast(runtime.cut(ids, "learn-ids")), "doc_id")
+    # of every language alike, those of smallest hashed id, so that a rare one is learned too
+    ids = ids.groupBy("doc_id").agg(F.min("lang").alias("lang"))
+    of = runtime.cut(ids.groupBy("lang").agg(F.count(F.lit(1)).alias("held")), "languages")
+    share = max(1, max_rows // max(1, of.count()))
+    near = ids.join(F.broadcast(of), "lang").filter((F.xxhash64("doc_id") / F.lit(2.0**64) + 0.5) * F.col("held") < 2 * share + 50)
+    place = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    ids = near.withColumn("place", place).filter(F.col("place") <= share).select("doc_id", "place")
+    ids = bounded_ids(docs, runtime.cut(ids.orderBy("place", "doc_id").limit(max_rows), "learn-ids"), max_rows, [F.col("place"), F.col("doc_id")])
+    rows = docs.filter(may_learn & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "text", "lang").join(F.broadcast(ids.select("doc_id")), "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
