@@ -301,10 +301,26 @@ def gaps(records: DataFrame) -> DataFrame:
     return records.filter("reason is not null").select("path", "offset", "length", "reason")
 
 
+def accounts(manifest: DataFrame, records: DataFrame) -> DataFrame:
+    """path, written, recovered, lost, gaps, gap_bytes of every archive: what was written against what was read back."""
+    read = records.groupBy("path").agg(F.sum(F.col("reason").isNull().cast("long")).alias("recovered"), F.sum(F.col("reason").isNotNull().cast("long")).alias("gaps"), F.sum(F.when(F.col("reason").isNotNull(), F.col("length")).otherwise(0)).alias("gap_bytes"))
+    both = manifest.select("path", F.col("records").alias("written")).join(read, "path", "left").na.fill(0, ["recovered", "gaps", "gap_bytes"])
+    return both.withColumn("lost", F.col("written") - F.col("recovered"))
+
+
+def check_complete(manifest: DataFrame, records: DataFrame) -> None:
+    """Raises, naming some archives, if records that the manifest counts were not recovered: no result goes out short."""
+    short = accounts(manifest, records).filter("lost <> 0 or gaps > 0").orderBy("path").limit(5).collect()
+    if short:
+        raise RuntimeError(f"archives with lost records: {[r.asDict() for r in short]}")
+
+
 def op9_warc_salvage(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = runtime.table(spark, sf_dir, "pages").select("page_id", "url", "html")
     manifest = write_archives(with_roles(pages), runtime.scratch_path(spark, "warc"))
-    records = runtime.cut(read_archives(manifest, keep_payload=False).filter("reason is null").drop("payload"), "warc-records")
+    records = runtime.cut(read_archives(manifest, keep_payload=False).drop("payload"), "warc-records")
+    check_complete(manifest, records)
+    records = records.filter("reason is null")
     full = records.filter("type = 'response'").select(F.col("page_id").alias("head"), F.col("payload_digest").alias("head_digest"), F.col("payload_bytes").alias("head_bytes")).filter(F.col("head_bytes") >= REVISIT_BYTES).distinct()
     revisit = F.col("type") == "revisit"
     joined = records.join(full, revisit & (F.col("refers_to") == F.col("head")) & (F.col("header_digest") == F.col("head_digest")), "left")
