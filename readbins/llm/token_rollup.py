@@ -9,8 +9,8 @@ Entries are additive too: the counts a delete or revision takes back are what th
 texts need not be sent with their old form.
 
 Cases: insert adds a row even where its id is present (a multiset); delete takes back all rows of an id, revise takes them
-back and adds the new one; deletes of unknown ids and of NULL ids change nothing.  Within a batch an id is either inserted
-or deleted / revised.  NULL text has 0 tokens; NULL source or lang are groups of their own.  An empty batch is committed.
+back and adds the new one; deletes of unknown ids and of NULL ids change nothing.  Within a batch an id is inserted, or
+deleted, or revised once; anything else raises.  NULL text has 0 tokens; NULL source or lang are groups of their own.  An empty batch is committed.
 """
 
 from __future__ import annotations
@@ -119,13 +119,16 @@ class TokenRollup:
         fs, marker = self._fs(self._marker(batch_id))
         if fs.exists(marker):
             return False
+        kinds = changes.filter("doc_id is not null").groupBy("doc_id").agg(*[F.sum((F.col("change") == k).cast("long")).alias(k) for k in ("insert", "delete", "revise")])
+        if not kinds.filter("(insert > 0 and delete + revise > 0) or revise > 1 or (revise > 0 and delete > 0)").isEmpty():
+            raise ValueError("within a batch an id is inserted, or deleted, or revised once")
         fresh = self._counted(changes.filter("change in ('insert', 'revise')")).withColumn("docs", F.lit(1).cast("long"))
         gone = changes.filter("change in ('delete', 'revise') and doc_id is not null").select("doc_id").distinct()
         back = self.ledger().join(gone, "doc_id").select("doc_id", *GROUP, *[(-F.col(c)).alias(c) for c in ("tokens", "bytes", "docs")]) if self.committed() else None
         entries = fresh if back is None else fresh.unionByName(back)
         entries = runtime.cut(entries.select("doc_id", *GROUP, "docs", "tokens", "bytes"), "entries", f"{self.root}/entries/{name}")
         sums = entries.groupBy(*GROUP).agg(*[F.sum(c).cast("long").alias(c) for c in ("docs", "tokens", "bytes")])
-        sums.coalesce(1).write.mode("overwrite").parquet(f"{self.root}/deltas/{name}")
+        sums.write.mode("overwrite").parquet(f"{self.root}/deltas/{name}")
         return bool(fs.createNewFile(marker))
 
     def totals(self) -> DataFrame:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from readbins.llm import decontaminate, frames, langid, lpf, maxent, minhash, mixing, quality, substring_index, token_rollup, warc
 from readbins.llm.queries import ORACLES, QUERIES
-from tests.helpers import rows_of_spark, rows_of_sql
+from tests.helpers import rows_of_spark, rows_of_sql, union_find
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 DDL = "doc_id long, text string, lang string, source string, n_chars long, found string, row int, kept string, copies string, text_hash string, n_words string, size int, tokens int"
@@ -180,6 +180,39 @@ def test_near_duplicates_match_brute_force(spark):
     assert minhash.clean_corpus(odd_docs(spark)).columns == odd_docs(spark).columns
 
 
+def test_near_duplicates_with_repeated_ids_and_far_members(spark):
+    """Texts of one id are one document; members that their hub does not take are linked with others all the same."""
+    rng = random.Random(12)
+    core = [f"w{i}" for i in range(60)]
+
+    def changed(words, n, tag):
+        words = list(words)
+        for at in rng.sample(range(len(words)), n):
+            words[at] = f"{tag}{at}"
+        return words
+
+    texts = [" ".join(changed(core, rng.randrange(5), f"a{i}x")) for i in range(30)]
+    far = [changed(core, 4, f"f{i}x") for i in range(6)]
+    texts += [" ".join(f) for f in far] + [" ".join(changed(f, 2, f"g{i}x")) for i, f in enumerate(far)]
+    rows = [(i + 10, x) for i, x in enumerate(texts)] + [(1, "one quite different short text"), (1, texts[3]), (2, "one quite different short text"), (1, texts[3])]
+    got = {}
+    for r in minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), size=2).collect():
+        assert got.setdefault(r.doc_id, r.component_id) == r.component_id and r.kept == (r.doc_id == r.component_id)
+    alone = brute_components({-i - 1: x for i, (_, x) in enumerate(rows)}, 2)
+    links = [(rows[-i - 1][0], rows[-c - 1][0]) for i, (_, c) in alone.items()]
+    assert got == union_find([r[0] for r in rows], links)
+    cleaned = minhash.clean_corpus(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert len({r.doc_id for r in cleaned.collect()}) == cleaned.count()
+
+
+def test_copies_of_one_row_stay_linear(spark):
+    """A row repeated a thousand times holds its packs once."""
+    text = " ".join(f"w{i}" for i in range(120))
+    docs = spark.range(1000).select(F.lit(7).cast("long").alias("doc_id"), F.lit(text).alias("text")).unionByName(spark.createDataFrame([(8, "alone")], "doc_id long, text string"))
+    got = substring_index.substring_dedup(docs, 35, 8, batches=1)
+    assert {(r.doc_id, r.n_words, r.n_removed) for r in got.collect()} == {(7, 120, 120), (8, 1, 0)} and got.count() == 1001
+
+
 def test_templates_catch_other_numbers(spark):
     items = [(1, "A train travels 120 km in 3 hours and then rests while Anna counts 3 birds near the old station."), (2, "too short"), (3, None), (1, "Name the colour of the sky above the green hills at noon")]
     leak = items[0][1].replace("120", "75").replace("3", "5").replace("Anna", "Boris")
@@ -227,6 +260,8 @@ def test_token_rollup(spark):
     want[("s9", "en")] += 3
     held = lambda: {(r.source, r.lang): r.tokens for r in rollup.totals().collect()}
     assert held() == dict(want)
+    with pytest.raises(ValueError, match="revised once"):
+        rollup.apply("odd", changes.unionByName(changes))
     rollup.compact()
     assert held() == dict(want)
     rollup.apply("three", changes.filter("change = 'delete'"))
@@ -261,6 +296,9 @@ def test_bpe_counter_matches_library():
 
 def test_warc(spark, sf):
     assert rows_of_spark(QUERIES["op9_warc_salvage"](spark, sf)) == rows_of_sql(sf, ORACLES["op9_warc_salvage"])
+    lost = spark.createDataFrame([("a", 3, 9)], "path string, records long, bytes long")
+    with pytest.raises(RuntimeError, match="lost records"):
+        warc.check_complete(lost, spark.createDataFrame([], warc.RECORDS))
     assert warc.page_of(warc.record_id(-5)) == -5 and warc.page_of(warc.record_id(None)) is None
 
 
