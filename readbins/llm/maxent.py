@@ -1,11 +1,13 @@
 """Hashed maximum-entropy language model: n-gram and skip features, class-factored softmax, distributed gradient updates.
 
-    P(word | history) = P(class of word | history) * P(word | class)
+    P(word | history) = P(class | history) * P(subclass | class, history) * P(word | class, subclass)
 
-The class follows from the form of a word (its last two bytes), so words never seen have one too; ``CLASSES`` in all, class
-0 is the end of a text.  P(class | history) is a softmax over hashed features of the words before: the last word, a skip to
-the second and the third, and the pair of the last two.  P(word | class) has one feature per word, for which maximum
-entropy has the closed form of counts: (c + 1) / (N_class + V_class + 1), and 1 / (N_class + V_class + 1) for what is new.
+The class follows from the form of a word (its last two bytes) and the subclass from its hash, so words never seen have
+both; class 0 is the end of a text and has no more to tell.  Both first factors are softmaxes over hashed features of the
+words before: the last word, a skip to the second, a skip to the third (classes only), and the pair of the last two; within
+a class the features are hashed together with it.  The last factor has one feature per word, for which maximum entropy has
+the closed form of counts: (c + 1) / (N + V + 1) with N and V of the subclass, and 1 / (N + V + 1) for all that is new.
+So the probabilities of all words and of what is new sum to one after any history.
 
 One pass turns documents into blocks of codes with a dictionary per block.  Dictionaries are summed over all training
 documents into exact counts; each block gets back the counts of its own words.  Training goes in rounds over disjoint
@@ -28,9 +30,11 @@ from pyspark.sql import functions as F
 from readbins import runtime
 from readbins.llm import textkernel as K
 
-CLASSES = 32
+CLASSES, SUBCLASSES = 16, 16
 #: Rows of the weight table for: last word, second word before, third word before, pair of the last two.
 ROOM = (8192, 2048, 2048, 4096)
+#: Rows for the same within a class, but for the third word: and one row for the class alone.
+INNER = (8192, 4096, 4096, CLASSES)
 ROUNDS, BATCH, RATE = 2, 8192, 0.25
 BLOCK_BYTES = 8 << 20
 SLICES = 16
@@ -41,7 +45,11 @@ BLOCK_SCHEMA = "block long, doc_ids array<{kind}>, held array<boolean>, ends arr
 
 def class_of(forms: np.ndarray) -> np.ndarray:
     """Class of a word by its last two bytes (form 0: the end)."""
-    return np.where(forms == 0, 0, 1 + (K.mix(forms.astype(K.U64)) % K.U64(CLASSES - 1)).astype(np.int64))
+    return np.where(forms == 0, 0, 1 + (forms.astype(np.int64) * 40503 >> 4) % (CLASSES - 1))
+
+
+def subclass_of(marks: np.ndarray) -> np.ndarray:
+    return ((marks >> K.U64(20)) % K.U64(SUBCLASSES)).astype(np.int64)
 
 
 def tokens_of(chunk: K.Chunk) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -119,22 +127,28 @@ def blocks(docs: DataFrame, held: F.Column) -> DataFrame:
     return runtime.cut(rows.mapInArrow(run, BLOCK_SCHEMA.format(kind=kind)), "blocks")
 
 
-def features(codes: np.ndarray, starts: np.ndarray, marks: np.ndarray, forms: np.ndarray) -> np.ndarray:
-    """Row numbers of the four features of every token; before a text stands a start token."""
+def features(codes: np.ndarray, starts: np.ndarray, marks: np.ndarray, classes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Row numbers of the features of every token for its class, and for its subclass within its class.
+
+    Before a text stands a start token.
+    """
     n = len(codes)
     since = np.arange(n) - np.repeat(starts, np.diff(np.append(starts, n)))
-    word, form = K.mix(marks)[codes], K.mix(forms.astype(K.U64) + K.U64(17))[codes]
+    word = K.mix(marks)[codes]
 
-    def back(values, k):
+    def back(k):
         out = np.full(n, K.U64(k * 1315423911), K.U64)
         ok = since >= k
-        out[ok] = values[np.flatnonzero(ok) - k]
+        out[ok] = word[np.flatnonzero(ok) - k]
         return out
 
-    one, two, three = back(form, 1), back(form, 2), back(form, 3)
-    rows = [back(word, 1), K.mix(two + K.U64(2)), K.mix(three + K.U64(3)), K.mix(one * K.U64(31) + two)]
-    base = np.cumsum([0, *ROOM[:-1]])
-    return np.stack([(r % K.U64(size)).astype(np.int64) + b for r, size, b in zip(rows, ROOM, base, strict=True)])
+    one, two, three = back(1), back(2), back(3)
+    pair = K.mix(one * K.U64(31) + two)
+    salt = K.mix(classes[codes].astype(K.U64) + K.U64(101))
+    outer = zip([one, K.mix(two + K.U64(2)), K.mix(three + K.U64(3)), pair], ROOM, np.cumsum([0, *ROOM[:-1]]), strict=True)
+    inner = zip([K.mix(one + salt), K.mix(two * K.U64(5) + salt), K.mix(pair + salt)], INNER, sum(ROOM) + np.cumsum([0, *INNER[:-2]]), strict=False)
+    place = lambda parts: [(h % K.U64(size)).astype(np.int64) + base for h, size, base in parts]
+    return np.stack(place(outer)), np.stack([*place(inner), sum(ROOM) + sum(INNER[:-1]) + classes[codes]])
 
 
 def class_logits(weights: np.ndarray, bias: np.ndarray, rows: np.ndarray) -> np.ndarray:
@@ -151,27 +165,37 @@ def softmax(logits: np.ndarray) -> np.ndarray:
     return logits
 
 
+def descend(weights: np.ndarray, energy: np.ndarray, touched: np.ndarray, rows: np.ndarray, slope: np.ndarray) -> None:
+    """One step of the feature rows against the slope of their tokens."""
+    for r in rows:
+        order = np.argsort(r, kind="stable")
+        at = r[order]
+        first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
+        rows_at = at[first]
+        total = np.add.reduceat(slope[order], first, axis=0)
+        energy[rows_at] += (total * total).mean(axis=1)
+        weights[rows_at] -= (RATE / np.sqrt(1e-6 + energy[rows_at]))[:, None] * total
+        touched[rows_at] = True
+
+
 def train_block(block: dict, weights: np.ndarray, bias: np.ndarray, energy: np.ndarray, touched: np.ndarray) -> int:
     """Gradient steps over the training tokens of one block, in place; the number of tokens."""
     starts = np.concatenate([[0], block["ends"][:-1]])
-    rows = features(block["codes"], starts, block["marks"], block["forms"])
-    label = class_of(block["forms"])[block["codes"]]
+    classes, subclasses = class_of(block["forms"]), subclass_of(block["marks"])
+    outer, inner = features(block["codes"], starts, block["marks"], classes)
+    label, sublabel = classes[block["codes"]], subclasses[block["codes"]]
     use = np.flatnonzero(np.repeat(~block["held"], np.diff(np.append(starts, len(block["codes"])))))
     for i in range(0, len(use), BATCH):
         pick = use[i : i + BATCH]
-        part, want = rows[:, pick], label[pick]
-        slope = softmax(class_logits(weights, bias, part))
-        slope[np.arange(len(pick)), want] -= 1
+        slope = softmax(class_logits(weights, bias, outer[:, pick]))
+        slope[np.arange(len(pick)), label[pick]] -= 1
         bias -= RATE * slope.mean(axis=0)
-        for r in part:
-            order = np.argsort(r, kind="stable")
-            at = r[order]
-            first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
-            rows_at = at[first]
-            total = np.add.reduceat(slope[order], first, axis=0)
-            energy[rows_at] += (total * total).mean(axis=1)
-            weights[rows_at] -= (RATE / np.sqrt(1e-6 + energy[rows_at]))[:, None] * total
-            touched[rows_at] = True
+        descend(weights, energy, touched, outer[:, pick], slope)
+        pick = pick[label[pick] > 0]
+        if len(pick):
+            slope = softmax(class_logits(weights, np.float32(0), inner[:, pick]))
+            slope[np.arange(len(pick)), sublabel[pick]] -= 1
+            descend(weights, energy, touched, inner[:, pick], slope)
     return len(use)
 
 
@@ -182,7 +206,7 @@ def unpack(batch: pa.RecordBatch, i: int) -> dict:
 
 def train(held_blocks: DataFrame, rounds: int = ROUNDS) -> tuple[np.ndarray, np.ndarray]:
     """(weights, class bias) after ``rounds`` rounds; together they see every training token once."""
-    size = sum(ROOM)
+    size = sum(ROOM) + sum(INNER)
     weights, bias = np.zeros((size, CLASSES), np.float32), np.zeros(CLASSES, np.float32)
     edges = np.linspace(0, size, SLICES + 1).astype(int)
     for r in range(rounds):
@@ -231,12 +255,11 @@ def score_documents(docs: DataFrame, held: F.Column, rounds: int = ROUNDS) -> Da
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row of ``docs``."""
     made = blocks(docs, held)
     counts = runtime.cut(corpus_counts(made), "counts")
-    by_form = counts.groupBy("form").agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("v")).collect()
-    n_of, v_of = np.zeros(CLASSES), np.zeros(CLASSES)
-    for row in by_form:
-        k = int(class_of(np.array([row["form"]]))[0])
-        n_of[k] += row["n"]
-        v_of[k] += row["v"]
+    form = F.col("form").cast("long")
+    leaf = F.when(form == 0, 0).otherwise((1 + F.shiftright(form * 40503, 4) % (CLASSES - 1)) * SUBCLASSES + F.pmod(F.shiftright("mark", 20), F.lit(SUBCLASSES)))
+    n_of, v_of = np.zeros(CLASSES * SUBCLASSES), np.zeros(CLASSES * SUBCLASSES)
+    for row in counts.groupBy(leaf.cast("int").alias("leaf")).agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("v")).collect():
+        n_of[row["leaf"]], v_of[row["leaf"]] = row["n"], row["v"]
     n_all, v_all = int(n_of.sum()), int(v_of.sum())
     weights, bias = train(made, rounds)
     log_room, log_base = np.log10(n_of + v_of + 1), np.log10(n_all + 1 * (v_all + 1))
@@ -250,15 +273,19 @@ def score_documents(docs: DataFrame, held: F.Column, rounds: int = ROUNDS) -> Da
             c[np.asarray(right["pos"].combine_chunks())] = np.asarray(right["c"].combine_chunks())
         codes, ends = block["codes"], block["ends"]
         starts = np.concatenate([[0], ends[:-1]])
-        rows = features(codes, starts, block["marks"], block["forms"])
-        classes = class_of(block["forms"])
+        classes, subclasses = class_of(block["forms"]), subclass_of(block["marks"])
+        outer, inner = features(codes, starts, block["marks"], classes)
         seen = c[codes]
         model = np.empty(len(codes))
-        label = classes[codes]
+        label, sublabel = classes[codes], subclasses[codes]
         for i in range(0, len(codes), BATCH):
-            p = softmax(class_logits(weights, bias, rows[:, i : i + BATCH]))
-            model[i : i + BATCH] = np.log10(np.maximum(p[np.arange(len(p)), label[i : i + BATCH]], 1e-30))
-        model += (np.log10(c + 1) - log_room[classes])[codes]
+            part = slice(i, i + BATCH)
+            p = softmax(class_logits(weights, bias, outer[:, part]))
+            q = softmax(class_logits(weights, np.float32(0), inner[:, part]))
+            at = np.arange(len(p))
+            q = np.where(label[part] > 0, q[at, sublabel[part]], 1.0)
+            model[part] = np.log10(np.maximum(p[at, label[part]] * q, 1e-30))
+        model += np.where(classes == 0, 0.0, np.log10(c + 1) - log_room[classes * SUBCLASSES + subclasses])[codes]
         base = (np.log10(c + 1) - log_base)[codes]
         total = lambda x: np.add.reduceat(x, starts)
         return pa.table({"doc_id": ids, "held_out": pa.array(block["held"]), "n_tokens": pa.array(ends - starts), "n_known": pa.array(total((seen > 0).astype(np.int64))), "train_tokens": pa.array(np.full(len(ids), n_all)), "base_score": pa.array(total(base)), "score": pa.array(total(model))})

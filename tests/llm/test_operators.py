@@ -346,10 +346,36 @@ def test_maxent_base_and_model(spark):
     assert maxent.score_documents(empty(spark).select("doc_id", "text"), F.lit(False)).count() == 0
 
 
-def test_maxent_is_a_distribution():
+def test_maxent_is_a_distribution(spark):
+    """After a history, the probabilities of all known words, of the end, and of what is new in each subclass sum to one."""
+    import pyarrow as pa
+
+    texts = ["the cat sat on the mat", "a dog sat", "the old dog ran on and on"]
+    words = sorted({w for t in texts for w in t.split()})
+    probe = ["the cat " + w for w in words] + ["the cat", "the cat ran"]
+    docs = spark.createDataFrame(list(enumerate(texts)) + [(100 + i, t) for i, t in enumerate(probe)], "doc_id long, text string")
+    got = {r.doc_id: r.score for r in maxent.score_documents(docs, F.col("doc_id") >= 100).collect()}
+    assert len(got) == len(texts) + len(probe) and all(v < 0 for v in got.values())
+    chunk = next(iter(maxent.K.chunks(pa.array(words))))
+    marks, forms, _ = maxent.tokens_of(chunk)
+    leaf = maxent.class_of(forms) * maxent.SUBCLASSES + maxent.subclass_of(marks)
+    assert (maxent.class_of(forms)[forms == 0] == 0).all() and leaf.max() < maxent.CLASSES * maxent.SUBCLASSES
     rng = np.random.default_rng(0)
-    p = maxent.softmax(maxent.class_logits(rng.standard_normal((sum(maxent.ROOM), maxent.CLASSES)), np.zeros(maxent.CLASSES), np.array([[1, 2], [9000, 9001], [11000, 11], [13000, 14000]])))
-    assert np.allclose(p.sum(axis=1), 1)
+    weights = rng.standard_normal((sum(maxent.ROOM) + sum(maxent.INNER), maxent.SUBCLASSES)).astype(np.float32)
+    codes, starts, total = np.arange(len(marks)), np.array([0]), 0.0
+    n, v = collections.Counter(leaf[forms > 0].tolist()), collections.Counter(leaf[forms > 0].tolist())
+    outer, _ = maxent.features(codes, starts, marks, maxent.class_of(forms))
+    p = maxent.softmax(maxent.class_logits(weights, np.zeros(maxent.CLASSES, np.float32), outer[:, 3:4]))[0]
+    for k in range(maxent.CLASSES):
+        forced = maxent.class_of(forms).copy()
+        forced[3] = k
+        _, inner = maxent.features(codes, starts, marks, forced)
+        q = maxent.softmax(maxent.class_logits(weights, np.float32(0), inner[:, 3:4]))[0]
+        for j in range(maxent.SUBCLASSES):
+            x = k * maxent.SUBCLASSES + j
+            within = (2 * v[x] + 1) / (n[x] + v[x] + 1)  # every known word once, and what is new
+            total += p[k] * (q[j] * within if k else 1 / maxent.SUBCLASSES)
+    assert abs(total - 1) < 1e-4
 
 
 def test_network_gradients():
