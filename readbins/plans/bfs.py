@@ -50,7 +50,7 @@ def components_by_seed(vertices: DataFrame | None, edges: DataFrame, *, max_comp
         part = runtime.cut(found.select("id", F.lit(int(seed)).cast("long").alias("component")), "bfs-part")
         left = runtime.cut(left.join(part, "id", "left_anti"), "unvisited")
         parts.append(part)
-        report.sweeps.append({"sweep": len(parts) - 1, "rows": 0, "levels": levels, "seconds": time.monotonic() - at})
+        report.sweeps.append({"sweep": len(parts) - 1, "rows": 0, "members": part.count(), "levels": levels, "seconds": time.monotonic() - at})
     labels = parts[0] if parts else left.select("id", F.col("id").alias("component"))
     for more in parts[1:]:
         labels = labels.unionByName(more)

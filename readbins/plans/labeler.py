@@ -88,11 +88,12 @@ def run(state: DataFrame, variant: str = "balanced", mode: str = "hash", options
             joined.withColumn("part", F.when(done, "settled").when(completion.settles(), "gone").otherwise("live")).write.mode("overwrite").partitionBy("part").parquet(path)
             joined = runtime.reread_part(spark, f"{path}/part=live", schema)
         counters = dict(seen.get)
-        skew = runtime.file_skew(spark, path if variant == "full" else f"{path}/part=live")
+        sizes = runtime.file_sizes(spark, path if variant == "full" else f"{path}/part=live")
+        skew = max(sizes) * len(sizes) / sum(sizes) if sum(sizes) else 1.0
         if options.track_load:
             _track(joined, report, i, options)
             joined = joined.drop("task")
-        report.sweeps.append({"sweep": i, **counters, "skew": round(skew, 3), "seconds": time.monotonic() - at})
+        report.sweeps.append({"sweep": i, **counters, "skew": round(skew, 3), "bytes": sum(sizes), "seconds": time.monotonic() - at})
         if variant != "full" and counters["settled"] and runtime.exists(spark, f"{path}/part=settled"):
             report.settled_paths.append(f"{path}/part=settled")
             settled.append(runtime.reread(spark, f"{path}/part=settled", schema).select(F.col("u").alias("id"), F.col("p").alias("component")))
@@ -111,7 +112,10 @@ def run(state: DataFrame, variant: str = "balanced", mode: str = "hash", options
 
 
 def resume(spark: SparkSession, home: str, sweep_number: int, variant: str = "active", report: RunReport | None = None, options: Options | None = None) -> LabelResult:
-    """Goes on behind sweep ``sweep_number`` of a run with ``keep_sweeps`` below ``home``, whose driver was lost."""
+    """Goes on behind sweep ``sweep_number`` of a run with ``keep_sweeps`` below ``home``, whose driver was lost.
+
+    Later sweeps below ``home`` are written anew.
+    """
     options = replace(options or Options(), home=home, first_sweep=sweep_number + 1, keep_sweeps=True)
     report = report or RunReport(variant=variant)
     path = f"{home}/sweep={sweep_number}"

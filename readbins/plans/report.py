@@ -29,6 +29,18 @@ class RunReport:
     def bytes(self) -> int:
         return self.initial_triples * TRIPLE_BYTES
 
+    @property
+    def peak_bytes_ratio(self) -> float:
+        """Most bytes of live rows that any sweep wrote against the first."""
+        held = [s.get("bytes", 0) for s in self.sweeps]
+        return max(held, default=0) / max(1, held[0] if held else 0)
+
+    def search_seconds(self) -> tuple[float, float]:
+        """Of a search by seeds: seconds of the largest component, and the mean of all others."""
+        ordered = sorted(self.sweeps, key=lambda s: -s.get("members", 0))
+        others = [s["seconds"] for s in ordered[1:]]
+        return (ordered[0]["seconds"] if ordered else 0.0), (sum(others) / len(others) if others else 0.0)
+
     @property
     def peak_ratio(self) -> float:
         """Most live rows of any sweep against the first."""

@@ -66,14 +66,13 @@ def reread_part(spark: SparkSession, path: str, schema: T.StructType) -> DataFra
     return reread(spark, path, schema) if exists(spark, path) else spark.createDataFrame([], nullable(schema))
 
 
-def file_skew(spark: SparkSession, path: str) -> float:
-    """Largest against mean size of the data files in ``path``, from the listing alone."""
+def file_sizes(spark: SparkSession, path: str) -> list[int]:
+    """Bytes of the data files in ``path``, from the listing alone."""
     target = spark._jvm.org.apache.hadoop.fs.Path(path)
     store = target.getFileSystem(spark._jsc.hadoopConfiguration())
     if not store.exists(target):
-        return 1.0
-    sizes = [s.getLen() for s in store.listStatus(target) if s.getPath().getName().startswith("part-")]
-    return max(sizes) * len(sizes) / sum(sizes) if sum(sizes) else 1.0
+        return []
+    return [s.getLen() for s in store.listStatus(target) if s.getPath().getName().startswith("part-")]
 
 
 def cut(df: DataFrame, label: str, path: str | None = None) -> DataFrame:

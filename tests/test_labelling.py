@@ -143,3 +143,11 @@ def test_load_is_even_when_balanced(spark):
     runs = {v: labeler.label_components(None, frame(spark, edges), variant=v, options=labeler.Options(track_load=True, tasks=6)).report for v in ("active", "balanced")}
     assert sum(x["skew"] for x in runs["balanced"].load) <= sum(x["skew"] for x in runs["active"].load) + 1e-9
     assert runs["active"].sweeps[-1]["rows"] < runs["active"].sweeps[0]["rows"]
+
+
+def test_resume_from_a_sweep(spark, tmp_path):
+    edges = spark.createDataFrame([(i, i + 1) for i in range(20)] + [(i, i + 1) for i in range(40, 43)] + [(70, 71)], "src long, dst long")
+    for variant in ("full", "active"):
+        home = f"file://{tmp_path}/{variant}"
+        first = labels_of(labeler.label_components(None, edges, variant=variant, layout="split", options=labeler.Options(keep_sweeps=True, home=home)).labels)
+        assert labels_of(labeler.resume(spark, home, 2, variant).labels) == first == union_find([], [(r.src, r.dst) for r in edges.collect()])
