@@ -168,7 +168,8 @@ def softmax(logits: np.ndarray) -> np.ndarray:
 def descend(weights: np.ndarray, energy: np.ndarray, touched: np.ndarray, rows: np.ndarray, slope: np.ndarray) -> None:
     """One step of the feature rows against the slope of their tokens."""
     for r in rows:
-        order = np.argsort(r, kind="stable")
+        # numpy orders 16-bit numbers by radix
+        order = np.argsort(r.astype(np.uint16) if len(weights) <= 1 << 16 else r, kind="stable")
         at = r[order]
         first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
         rows_at = at[first]
