@@ -3,7 +3,8 @@
 The index is a set of immutable runs, each sorted by fingerprint and dealt into the same number of buckets.  A new batch
 becomes a run of its own; it is merge-joined with the runs of history, the hits are verified window by window on whole
 texts, and compaction merges all runs into one.  Runs are bucketed tables of the session's warehouse, so that merges and
-compaction shuffle nothing.
+compaction shuffle nothing.  A log beside them says which runs hold and which batches they have; a run that was written but
+not logged does not count, and an index opened by the name of an earlier one goes on from its log.
 
 Cases: NULL or empty texts, and texts shorter than a window, have nothing removed (NULL text: no words, kept text empty).
 Repeated rows repeat each other's windows and both lose them.  An empty table gives an empty result.  Columns beside
@@ -37,7 +38,26 @@ class FingerprintIndex:
         self.name = name or f"substring_index_{uuid.uuid4().hex[:10]}"
         self.runs: list[str] = []
         self.batches: set[str] = set()
-        self._written = 0
+        self._written, self._version = 0, 0
+        self.log = f"{self.name}_log"
+        if spark.catalog.tableExists(self.log):
+            self._reopen()
+
+    def _reopen(self) -> None:
+        """State as of the last log entry: one row an append or compaction."""
+        entries = self.spark.table(self.log).orderBy("version").collect()
+        for e in entries:
+            self.runs, self._written, self._version = list(e["runs"]), e["written"], e["version"]
+        self.batches = {e["batch"] for e in entries if e["batch"] is not None}
+        if entries:
+            self.buckets = entries[-1]["buckets"]
+
+    def _commit(self, runs: list[str], batch_id: str | None = None) -> None:
+        """Makes ``runs`` the valid ones by one more log entry."""
+        names = F.array(*[F.lit(r) for r in runs]).cast("array<string>")
+        entry = self.spark.range(1).select(F.lit(self._version + 1).cast("long").alias("version"), F.lit(self._written).alias("written"), F.lit(self.buckets).alias("buckets"), names.alias("runs"), F.lit(batch_id).cast("string").alias("batch"))
+        entry.coalesce(1).write.format("parquet").mode("append").saveAsTable(self.log)
+        self._version, self.runs = self._version + 1, runs
 
     def _write(self, keys: DataFrame) -> str:
         name = f"{self.name}_{self._written}"
@@ -62,7 +82,7 @@ class FingerprintIndex:
         keys = spans.occurrences(docs, self.units).groupBy("fp", "ctx").agg(F.count(F.lit(1)).alias("n"))
         with co_bucketed(self.spark):
             run = self._write(keys.repartition(self.buckets, "fp"))
-        self.runs.append(run)
+        self._commit([*self.runs, run], batch_id)
         self.batches.add(batch_id)
         return run
 
@@ -79,9 +99,10 @@ class FingerprintIndex:
             return
         with co_bucketed(self.spark):
             merged = self._write(self._merge(self.runs))
-        for old in self.runs:
-            self.spark.sql(f"DROP TABLE IF EXISTS {old} PURGE")
-        self.runs = [merged]
+        old = self.runs
+        self._commit([merged])
+        for run in old:
+            self.spark.sql(f"DROP TABLE IF EXISTS {run} PURGE")
 
     def keys(self) -> DataFrame:
         if not self.runs:
@@ -89,9 +110,9 @@ class FingerprintIndex:
         return self._merge(self.runs)
 
     def drop(self) -> None:
-        for run in self.runs:
-            self.spark.sql(f"DROP TABLE IF EXISTS {run} PURGE")
-        self.runs = []
+        for table in [self.log, *self.runs]:
+            self.spark.sql(f"DROP TABLE IF EXISTS {table} PURGE")
+        self.runs, self.batches = [], set()
 
 
 class co_bucketed:
@@ -167,15 +188,20 @@ def substring_dedup(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, bat
     """doc_id, kept_text, n_words, n_removed, removed: every row without the words of windows that also start elsewhere.
 
     The rows enter the index in ``batches`` deliveries (by hash of their id), each merge-joined with the runs before it
-    when the runs are compacted.  A column ``row`` passes through; other columns beside doc_id and text leave.
+    when the runs are compacted.  Without an ``index`` given, its tables go when the repeats are known.
+    A column ``row`` passes through; other columns beside doc_id and text leave.
     """
+    own = index is None
     index = index or FingerprintIndex(docs.sparkSession, spans.Units("words", window, gram))
     docs = docs.select(*[c for c in ("doc_id", "text", "row") if c in docs.columns])
     part = F.pmod(F.hash("doc_id"), F.lit(batches))
     for b in range(batches):
         index.append(docs.filter(part == b), f"batch-{b}")
         index.compact()
-    return finish(removals(docs, index), index.units)
+    marked = removals(docs, index)
+    if own:
+        index.drop()
+    return finish(marked, index.units)
 
 
 def clean_corpus(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
