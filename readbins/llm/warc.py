@@ -31,6 +31,8 @@ from readbins import runtime
 
 REVISIT_BYTES = 1000
 ROLL_BYTES = 64 << 20
+#: In the query, the first of this many records of an archive is followed by a torn copy of itself.
+TEAR = 1000
 DATE = "2024-01-01T00:00:00Z"
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 BLOCK = 256 << 10
@@ -90,12 +92,16 @@ def with_roles(pages: DataFrame, least: int = REVISIT_BYTES) -> DataFrame:
     return joined.select("page_id", "url", "payload", again.alias("revisit"), F.when(again, F.col("head")).alias("refers_to"))
 
 
-def write_archives(records: DataFrame, folder: str, roll_bytes: int = ROLL_BYTES, compress: bool = True) -> DataFrame:
-    """Writes (page_id, url, payload, revisit, refers_to) as archives below ``folder``; the manifest (path, records, bytes)."""
+def write_archives(records: DataFrame, folder: str, roll_bytes: int = ROLL_BYTES, compress: bool = True, tear: int = 0) -> DataFrame:
+    """Writes (page_id, url, payload, revisit, refers_to) as archives below ``folder``; the manifest (path, records, bytes, torn).
+
+    With ``tear``, the first of every ``tear`` records of an archive is followed by half of itself, as a writer leaves it
+    that was cut off and began again; ``torn`` counts them.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, path = pafs.FileSystem.from_uri(folder)
-        out, name, count, size, done = None, "", 0, 0, []
+        out, name, count, size, torn, done = None, "", 0, 0, 0, []
         for batch in batches:
             for r in batch.to_pylist():
                 data = make_record(r["page_id"], r["url"], r["payload"], r["refers_to"], r["revisit"])
@@ -104,19 +110,23 @@ def write_archives(records: DataFrame, folder: str, roll_bytes: int = ROLL_BYTES
                     store.create_dir(path, recursive=True)
                     name = f"part-{uuid.uuid4().hex}.warc" + ".gz" * compress
                     out, count, size = store.open_output_stream(f"{path}/{name}", compression=None), 0, 0
+                    torn = 0
                 out.write(data)
                 count, size = count + 1, size + len(data)
+                if tear and count % tear == 1 % tear:
+                    out.write(data[: len(data) // 2])
+                    torn, size = torn + 1, size + len(data) // 2
                 if size >= roll_bytes:
                     out.close()
-                    done.append((f"{folder}/{name}", count, size))
+                    done.append((f"{folder}/{name}", count, size, torn))
                     out = None
         if out is not None:
             out.close()
-            done.append((f"{folder}/{name}", count, size))
+            done.append((f"{folder}/{name}", count, size, torn))
         if done:
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in map(list, zip(*done, strict=True))], ["path", "records", "bytes"])
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in map(list, zip(*done, strict=True))], ["path", "records", "bytes", "torn"])
 
-    return runtime.cut(records.select("page_id", "url", "payload", "revisit", "refers_to").mapInArrow(run, "path string, records long, bytes long"), "manifest")
+    return runtime.cut(records.select("page_id", "url", "payload", "revisit", "refers_to").mapInArrow(run, "path string, records long, bytes long, torn long"), "manifest")
 
 
 @dataclass
@@ -302,22 +312,23 @@ def gaps(records: DataFrame) -> DataFrame:
 
 
 def accounts(manifest: DataFrame, records: DataFrame) -> DataFrame:
-    """path, written, recovered, lost, gaps, gap_bytes of every archive: what was written against what was read back."""
+    """path, written, torn, recovered, lost, gaps, gap_bytes of every archive: what was written against what was read back."""
     read = records.groupBy("path").agg(F.sum(F.col("reason").isNull().cast("long")).alias("recovered"), F.sum(F.col("reason").isNotNull().cast("long")).alias("gaps"), F.sum(F.when(F.col("reason").isNotNull(), F.col("length")).otherwise(0)).alias("gap_bytes"))
-    both = manifest.select("path", F.col("records").alias("written")).join(read, "path", "left").na.fill(0, ["recovered", "gaps", "gap_bytes"])
+    torn = F.col("torn") if "torn" in manifest.columns else F.lit(0)
+    both = manifest.select("path", F.col("records").alias("written"), torn.alias("torn")).join(read, "path", "left").na.fill(0, ["recovered", "gaps", "gap_bytes"])
     return both.withColumn("lost", F.col("written") - F.col("recovered"))
 
 
 def check_complete(manifest: DataFrame, records: DataFrame) -> None:
-    """Raises, naming some archives, if records that the manifest counts were not recovered: no result goes out short."""
-    short = accounts(manifest, records).filter("lost <> 0 or gaps > 0").orderBy("path").limit(5).collect()
+    """Raises, naming some archives, unless every record of the manifest was recovered and the gaps are its torn places."""
+    short = accounts(manifest, records).filter("lost <> 0 or gaps <> torn").orderBy("path").limit(5).collect()
     if short:
         raise RuntimeError(f"archives with lost records: {[r.asDict() for r in short]}")
 
 
 def op9_warc_salvage(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = runtime.table(spark, sf_dir, "pages").select("page_id", "url", "html")
-    manifest = write_archives(with_roles(pages), runtime.scratch_path(spark, "warc"))
+    manifest = write_archives(with_roles(pages), runtime.scratch_path(spark, "warc"), tear=TEAR)
     records = runtime.cut(read_archives(manifest, keep_payload=False).drop("payload"), "warc-records")
     check_complete(manifest, records)
     records = records.filter("reason is null")

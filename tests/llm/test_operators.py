@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from readbins import runtime
 from readbins.llm import decontaminate, frames, langid, lpf, maxent, minhash, mixing, quality, substring_index, token_rollup, warc
 from readbins.llm.queries import ORACLES, QUERIES
 from tests.helpers import rows_of_spark, rows_of_sql, union_find
@@ -77,9 +78,13 @@ def test_index_batches_are_idempotent(spark):
     run = index.append(docs, "b")
     assert index.probe(run).count() > 0
     before = sorted(map(tuple, index.keys().collect()))
+    index = substring_index.FingerprintIndex(spark, name=index.name)
+    assert index.buckets == 2 and len(index.runs) == 2 and index.append(docs, "b") is None
     index.compact()
-    assert len(index.runs) == 1 and sorted(map(tuple, index.keys().collect())) == before
+    index = substring_index.FingerprintIndex(spark, name=index.name)
+    assert len(index.runs) == 1 and sorted(map(tuple, index.keys().collect())) == before and index.append(docs, "a") is None
     index.drop()
+    assert not [t.name for t in spark.catalog.listTables() if t.name.startswith("substring_index_")]
 
 
 @pytest.mark.parametrize("hot", [10**6, 1])
@@ -299,6 +304,13 @@ def test_warc(spark, sf):
     lost = spark.createDataFrame([("a", 3, 9)], "path string, records long, bytes long")
     with pytest.raises(RuntimeError, match="lost records"):
         warc.check_complete(lost, spark.createDataFrame([], warc.RECORDS))
+    pages = runtime.table(spark, sf, "pages").select("page_id", "url", "html")
+    for compress in (True, False):
+        manifest = warc.write_archives(warc.with_roles(pages), runtime.scratch_path(spark, "warc"), roll_bytes=1 << 20, compress=compress, tear=7)
+        records = runtime.cut(warc.read_archives(manifest, keep_payload=False).drop("payload"), "warc-records")
+        warc.check_complete(manifest, records)
+        assert records.filter("reason is null").count() == pages.count()
+        assert warc.gaps(records).count() == manifest.agg(F.sum("torn")).first()[0] >= pages.count() // 7
     assert warc.page_of(warc.record_id(-5)) == -5 and warc.page_of(warc.record_id(None)) is None
 
 
