@@ -308,3 +308,22 @@ def op6_suffix_lpf(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = runtime.table(spark, sf_dir, "documents").select("doc_id", "text")
     done = lpf_dedup(docs, keep_first=False)
     return done.select("doc_id", "n_bytes", "n_removed", F.size("removed").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
+OP6_SQL = f"""
+with d as (select row_number() over () as r, doc_id, hex(encode(coalesce(text, ''))) as digits from documents),
+blocks as (select r, len(digits) // 2 as n, unnest(range((len(digits) + {2 * SPAN - 1}) // {2 * SPAN})) as k, digits from d),
+parts as (select r, n, k, substr(digits, {2 * SPAN} * k + 1, {4 * SPAN}) as part from blocks),
+starts as (select r, {SPAN} * k + i as pos, md5(substr(part, 2 * i + 1, {2 * SPAN})) as mark
+    from (select r, n, k, part, unnest(range({SPAN})) as i from parts) where {SPAN} * k + i + {SPAN} <= n),
+hits as (select r, pos from starts join (select mark from starts group by mark having count(*) > 1) using (mark)),
+edges as (select r, pos, case when pos <= lag(pos) over (partition by r order by pos) + {SPAN} then 0 else 1 end as first_ from hits),
+runs as (select r, pos, sum(first_) over (partition by r order by pos) as run from edges),
+spans as (select r, run, min(pos) as lo, max(pos) + {SPAN} as hi from runs group by r, run),
+holes as (select r, lo, hi, coalesce(lag(hi) over (partition by r order by lo), 0) as before from spans),
+kept as (select r, sum(hi - lo) as n_removed, count(*) as n_spans, max(hi) as upto, string_agg(substr(digits, 2 * before + 1, 2 * (lo - before)), '' order by lo) as head
+    from holes join d using (r) group by r)
+select doc_id, len(digits) // 2 as n_bytes, coalesce(n_removed, 0)::bigint as n_removed, coalesce(n_spans, 0)::bigint as n_spans,
+    sha256(unhex(coalesce(head, '') || substr(digits, 2 * coalesce(upto, 0) + 1))) as kept_sha256
+from d left join kept using (r)
+"""

@@ -323,3 +323,18 @@ def clean_corpus(docs: DataFrame) -> DataFrame:
 
 def op8_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(runtime.table(spark, sf_dir, "documents"), size=2)
+
+
+OP8_SQL = f"""
+with recursive d as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') as words from documents),
+t as (select doc_id, unnest(words) as word, unnest(range(len(words))) as pos, len(words) as n from d),
+shingles as (select distinct doc_id, shingle
+    from (select doc_id, pos, n, word || coalesce(' ' || lead(word) over (partition by doc_id order by pos), '') as shingle from t) where pos + 1 < n or n = 1),
+sizes as (select doc_id, count(*) as n from shingles group by doc_id),
+shared as (select x.doc_id as a, y.doc_id as b, count(*) as both_ from shingles x join shingles y on x.shingle = y.shingle and x.doc_id < y.doc_id group by all),
+pairs as (select a, b from shared join sizes x on x.doc_id = a join sizes y on y.doc_id = b where 100 * both_ >= {PERCENT} * (x.n + y.n - both_)),
+links as (select a, b from pairs union all select b, a from pairs),
+reached as (select doc_id as a, doc_id as b from d union select reached.a, links.b from reached join links on links.a = reached.b),
+least_ as (select a as doc_id, min(b) as component_id from reached group by a)
+select doc_id, coalesce(n, 0)::bigint as n_shingles, component_id, doc_id = component_id as kept from d left join sizes using (doc_id) join least_ using (doc_id)
+"""

@@ -18,6 +18,9 @@ QUERIES = {
 }
 
 ORACLES: dict[str, str] = {
+    "op2_substring_dedup": substring_index.OP2_SQL,
+    "op6_suffix_lpf": lpf.OP6_SQL,
+    "op8_minhash": minhash.OP8_SQL,
     "op9_warc_salvage": warc.OP9_SQL,
     "op10_mixing": mixing.OP10_SQL,
 }

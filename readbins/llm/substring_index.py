@@ -216,3 +216,17 @@ def clean_corpus(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Dat
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = runtime.table(spark, sf_dir, "documents").select("doc_id", "text")
     return substring_dedup(docs).select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
+
+
+OP2_SQL = f"""
+with d as (select row_number() over () as r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') as words from documents),
+t as (select r, unnest(words) as word, unnest(range(len(words))) as pos from d),
+w as (select r, pos, word, case when count(*) over ahead = {WINDOW} then string_agg(word, ' ') over ahead end as seq
+    from t window ahead as (partition by r order by pos rows between current row and {WINDOW - 1} following)),
+twice as (select seq from w where seq is not null group by seq having count(*) > 1),
+marked as (select r, pos, word, coalesce(bool_or(twice.seq is not null) over (partition by r order by pos rows between {WINDOW - 1} preceding and current row), false) as gone
+    from w left join twice using (seq)),
+kept as (select r, count(*) filter (gone) as n_removed, string_agg(word, ' ' order by pos) filter (not gone) as text from marked group by r)
+select doc_id, len(words)::bigint as n_words, coalesce(n_removed, 0)::bigint as n_removed, sha256(coalesce(kept.text, '')) as kept_sha256
+from d left join kept using (r)
+"""

@@ -435,3 +435,8 @@ def test_digests(spark, sf):
     for d in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect():
         if not rows[d.doc_id].n_removed:
             assert rows[d.doc_id].kept_sha256 == hashlib.sha256(d.text.encode()).hexdigest() and rows[d.doc_id].n_spans == 0
+
+
+@pytest.mark.parametrize("name", ["op2_substring_dedup", "op6_suffix_lpf", "op8_minhash"])
+def test_against_sql(spark, sf, name):
+    assert rows_of_spark(QUERIES[name](spark, sf)) == rows_of_sql(sf, ORACLES[name])
