@@ -196,9 +196,17 @@ def differences(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return rows.mapInArrow(run, "hub long, x long, nx long, cx long, open boolean, nh long, dx long, token long, rank long")
 
 
-def components(links: DataFrame) -> DataFrame:
-    """(cls, component) of every linked class, by the library's sweeps."""
+def components(links: DataFrame, label: DataFrame | None = None) -> DataFrame:
+    """(cls, component) of every linked class, by the library's sweeps.
+
+    ``label``: what earlier links have joined already.  These components go in as stars, or come back as they are where
+    no link is new, so no link is swept twice.
+    """
     edges = links.select(F.col("a").alias("src"), F.col("b").alias("dst"))
+    if label is not None:
+        if links.isEmpty():
+            return label
+        edges = edges.unionByName(label.select(F.col("cls").alias("src"), F.col("component").alias("dst")))
     options = labeler.Options(max_sweeps=200, shuffle_ids=False)
     return labeler.label_components(None, edges, variant="active", layout="split", options=options).labels.withColumnRenamed("id", "cls")
 
@@ -231,17 +239,18 @@ def candidates(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return met.select(F.when(low, F.col("x")).otherwise(F.col("y")).alias("a"), F.when(low, F.col("y")).otherwise(F.col("x")).alias("b"), F.least("cx", "cy").alias("ca"), F.greatest("cx", "cy").alias("cb")).distinct()
 
 
-def class_links(classes: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame | None:
-    """Verified links (a, b) that join all classes linked with ``percent`` similarity; None where no bucket is shared."""
+def class_links(classes: DataFrame, docs: DataFrame, size: int, percent: int) -> tuple[DataFrame | None, DataFrame | None]:
+    """(label, links): verified links (a, b) and what others have joined before, which join all classes linked with
+    ``percent`` similarity; None for links if no more are to come, for both where no bucket is shared."""
     buckets = classes.select("cls", "n", F.posexplode("bands").alias("band", "mark")).select(F.xxhash64("band", "mark").alias("bucket"), "cls", "n")
     shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
     held = runtime.cut(buckets.join(shared, "bucket"), "held")
     central = held.groupBy("cls").agg(F.sum("size").alias("central"))
     members = runtime.cut(held.join(central, "cls"), "members")
     if members.isEmpty():
-        return None
+        return None, None
     sets = runtime.cut(full_sets(docs, classes.select("doc_id", "s1", "s2", "cls").join(central.select("cls"), "cls", "left_semi"), size), "sets")
-    links, label = None, None
+    label = None
     for turn in range(STARS):
         top = members.groupBy("bucket").agg(F.max(F.struct("central", (-F.col("cls")).alias("order"), "cls", "n", *(["component"] if turn else []))).alias("h"))
         hub = top.select("bucket", F.col("h.cls").alias("hub"), F.col("h.n").alias("nh"))
@@ -251,31 +260,28 @@ def class_links(classes: DataFrame, docs: DataFrame, size: int, percent: int) ->
             groups = runtime.cut(star.groupBy("hub", "cls").agg(F.first("n").alias("n"), F.first("nh").alias("nh"), F.max("size").alias("size")), "stars")
             star = groups
         pairs = star.filter(100 * F.least("nh", "n") >= percent * F.greatest("nh", "n")).select(F.least("hub", "cls").alias("a"), F.greatest("hub", "cls").alias("b")).distinct()
-        fresh = runtime.cut(verified(pairs, sets, percent), f"links-{turn}")
-        links = fresh if links is None else links.unionByName(fresh)
-        label = runtime.cut(components(links), f"labels-{turn}")
+        label = runtime.cut(components(runtime.cut(verified(pairs, sets, percent), f"links-{turn}"), label), f"labels-{turn}")
         if turn + 1 < STARS:
             # what its hub did not take gets one more star of its own
             ends = labelled(labelled(members.join(hub, "bucket").filter("cls <> hub and size > 2"), label, "cls", "component"), label, "hub", "ch")
             members = runtime.cut(ends.filter("component <> ch").select("bucket", "cls", "n", "size", "central", "component"), f"open-{turn}")
             if members.isEmpty():
-                return links
+                return label, None
     groups = labelled(labelled(groups.filter("size > 2").drop("size"), label, "cls", "component"), label, "hub", "ch")
     open_ = groups.groupBy("hub").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("hub")
     groups = runtime.cut(groups.join(open_, "hub"), "groups")
     if groups.isEmpty():
-        return links
+        return label, None
     met = runtime.cut(candidates(groups, sets, percent), "candidates")
     # one pair of two components is enough to join them: the first, then what these did not join
     first = met.groupBy("ca", "cb").agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
     joined = runtime.cut(verified(first, sets, percent), "links-first")
-    links = links.unionByName(joined)
     if joined.isEmpty():
         rest = met.select("a", "b").join(first, ["a", "b"], "left_anti")
     else:
-        label = runtime.cut(components(links), "labels-first")
+        label = runtime.cut(components(joined, label), "labels-first")
         rest = labelled(labelled(met, label, "a", "la"), label, "b", "lb").filter("la <> lb").select("a", "b")
-    return links.unionByName(runtime.cut(verified(rest, sets, percent), "links-rest"))
+    return label, runtime.cut(verified(rest, sets, percent), "links-rest")
 
 
 def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -290,13 +296,15 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     # a class is named by its smallest document, or by its fingerprint where that document has several sets
     again = held.groupBy("doc_id").agg(F.count(F.lit(1)).alias("sets")).filter("sets > 1")
     classes = held.join(again, "doc_id", "left").withColumn("cls", F.when(F.col("sets").isNull(), F.col("doc_id")).otherwise(F.xxhash64("s1", "s2"))).drop("sets")
-    links = class_links(classes, docs, size, percent)
+    label, links = class_links(classes, docs, size, percent)
     # texts of one id are one document, so their classes belong together
     several = filled.select("doc_id", "s1", "s2").join(filled.groupBy("doc_id").agg(F.min("s1").alias("lo"), F.max("s1").alias("hi")).filter("lo < hi").select("doc_id"), "doc_id")
     several = runtime.cut(several.join(classes.select("s1", "s2", "cls"), ["s1", "s2"]).select("doc_id", "cls").distinct(), "several")
-    own = several.join(several.groupBy("doc_id").agg(F.min("cls").alias("a")), "doc_id").select("a", F.col("cls").alias("b")).filter("a <> b").distinct()
-    links = own if links is None else links.unionByName(own)
-    label = runtime.cut(components(links), "labels")
+    if label is None or not several.isEmpty():
+        own = several.join(several.groupBy("doc_id").agg(F.min("cls").alias("a")), "doc_id").select("a", F.col("cls").alias("b")).filter("a <> b").distinct()
+        links = own if links is None else links.unionByName(own)
+    if links is not None:
+        label = runtime.cut(components(links, label), "labels")
     of_class = labelled(classes.select("cls", "doc_id", "s1", "s2"), label, "cls", "component")
     least = of_class.groupBy("component").agg(F.min("doc_id").alias("component_id"))
     known = runtime.cut(of_class.join(least, "component").select("s1", "s2", "cls", "component_id"), "known")

@@ -210,6 +210,30 @@ def brute_components(texts, size):
     return {i: (len(s), find(i)) for i, s in sets.items()}
 
 
+def test_near_duplicates_sweep_no_link_twice(spark, monkeypatch):
+    rng, swept, label = random.Random(8), [], minhash.labeler.label_components
+
+    def watched(vertices, edges, **given):
+        swept.append(edges.count())
+        return label(vertices, edges, **given)
+
+    monkeypatch.setattr(minhash.labeler, "label_components", watched)
+    texts = {}
+    for i in range(12):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(60)]
+        texts |= {3 * i: " ".join(words), 3 * i + 1: " ".join([*words, "end"]), 3 * i + 2: " ".join(words[:-1])}
+    docs = spark.createDataFrame([*texts.items()], "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in minhash.near_duplicates(docs, 2).collect()}
+    assert got == {i: i // 3 * 3 for i in texts}
+    # every class but one of each component has a link to it; one labelling is enough
+    assert len(swept) == 1 and 24 <= swept[0] <= 36
+    # an id with two texts joins their components, which go in as stars
+    swept.clear()
+    docs = docs.union(spark.createDataFrame([(0, texts[4])], docs.schema))
+    got = {r.doc_id: r.component_id for r in minhash.near_duplicates(docs, 2).collect()}
+    assert got == {i: 0 if i < 6 else i // 3 * 3 for i in texts} and len(swept) == 2
+
+
 def test_near_duplicates_match_brute_force(spark):
     rng = random.Random(6)
     base = [str(rng.randrange(40)) for _ in range(120)]
