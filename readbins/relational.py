@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from readbins import metrics, oracles, runtime
 from readbins import workloads as W
-from readbins.functions import sequences
+from readbins.functions import runs, sequences
 from readbins.plans import binning, bfs
 from readbins.streaming import events as E
 from readbins.streaming.incremental import BinStore
@@ -122,7 +122,7 @@ def ranks(spark, d):
 
 def approx_kmers(spark, d):
     """The exact number of k-mers, and whether the sketch is within 5 percent of it."""
-    held = sequences.kmer_occurrences(W.mixed_reads(spark, d)).agg(F.countDistinct("kmer").alias("kmers"), F.approx_count_distinct("kmer", 0.02).alias("guess"))
+    held = runs.distinct_kmers(W.mixed_reads(spark, d), 31).agg(F.count("kmer").alias("kmers"), F.approx_count_distinct("kmer", 0.02).alias("guess"))
     return held.select("kmers", (F.abs(F.col("guess") - F.col("kmers")) <= 0.05 * F.col("kmers")).alias("within_5_percent"))
 
 
