@@ -62,3 +62,10 @@ def test_cut_reads_of_odd_texts(spark):
 def test_approx_distinct_kmers_shuffles_runs(spark, sf):
     plan = plan_of(relational.QUERIES["approx_distinct_kmers"](spark, sf))
     assert "hashpartitioning(bucket" in plan and "hashpartitioning(kmer" not in plan
+
+
+def test_kmer_pack_shuffles_runs(spark, sf):
+    df = workloads.QUERIES["kmer_pack"](spark, sf)
+    assert "hashpartitioning(bucket" in plan_of(df) and "hashpartitioning(packed" not in plan_of(df)
+    rows = df.withColumn("back", sequences.pack(F.col("kmer"))).withColumn("again", sequences.unpack(F.col("packed"), 31))
+    assert rows.filter("back <> packed or again <> kmer").isEmpty() and df.count() == df.select("packed").distinct().count()
