@@ -170,7 +170,7 @@ TABLE: dict[str, tuple] = {
     "filter_reads_by_length": (lambda s, d: W.mixed_reads(s, d).filter(F.length("seq") < 76).select("read_id"), f"select read_id from ({oracles.MIXED}) where length(seq) < 76"),
     "drop_low_quality": (lambda s, d: docs(s, d, "doc_id").join(W.t(s, d, "labels").filter("quality = 0").select("doc_id"), "doc_id", "left_anti"), "select doc_id from documents where doc_id not in (select doc_id from labels where quality = 0)"),
     "degree_at_least": (degree_at_least, f"with e as ({oracles.order_part(46)}) select id, count(*) as degree from (select a as id from e union all select b from e) group by id having count(*) >= 3"),
-    "kmer_alphabet_filter": (lambda s, d: sequences.kmer_strings(docs(s, d, "doc_id", "text").select(F.col("doc_id").alias("read_id"), F.upper("text").alias("seq")), 4).groupBy("kmer").agg(F.count(F.lit(1)).alias("n")), "select kmer, count(*) as n from (select substr(u, i, 4) as kmer from (select upper(text) as u, unnest(range(1, length(text) - 2)) as i from documents)) where regexp_full_match(kmer, '[ACGT]{4}') group by kmer"),
+    "kmer_alphabet_filter": (lambda s, d: runs.short_counts(docs(s, d, "text").select(F.upper("text").alias("seq")), 4), "select kmer, count(*) as n from (select substr(u, i, 4) as kmer from (select upper(text) as u, unnest(range(1, length(text) - 2)) as i from documents)) where regexp_full_match(kmer, '[ACGT]{4}') group by kmer"),
     "label_edges": (lambda s, d: W.order_customer(s, d).join(W.QUERIES["cc_order_customer"](s, d), F.col("src") == F.col("id")).select("src", "dst", "component"), "select o_orderkey * 2 as src, o_custkey * 2 + 1 as dst, least(min(o_orderkey * 2) over (partition by o_custkey), o_custkey * 2 + 1) as component from orders"),
     "docs_with_labels": (lambda s, d: docs(s, d, "doc_id").join(W.t(s, d, "labels", "doc_id", "quality"), "doc_id", "left"), "select doc_id, quality from documents left join labels using (doc_id)"),
     "docs_touching_benchmark": (lambda s, d: (g := sequences.word_grams(docs(s, d, "doc_id", "text"))).join(sequences.word_grams(W.t(s, d, "benchmark", "item_id", "text"), "item_id").select("kmer"), "kmer", "left_semi").select(F.col("read_id").alias("doc_id")).distinct(), f"select distinct read_id as doc_id from ({oracles.words8('documents', 'doc_id')}) where kmer in (select kmer from ({oracles.words8('benchmark', 'item_id')}))"),

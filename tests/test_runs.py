@@ -69,3 +69,19 @@ def test_kmer_pack_shuffles_runs(spark, sf):
     assert "hashpartitioning(bucket" in plan_of(df) and "hashpartitioning(packed" not in plan_of(df)
     rows = df.withColumn("back", sequences.pack(F.col("kmer"))).withColumn("again", sequences.unpack(F.col("packed"), 31))
     assert rows.filter("back <> packed or again <> kmer").isEmpty() and df.count() == df.select("packed").distinct().count()
+
+
+@pytest.mark.parametrize("k", [1, 4, 8])
+def test_short_counts(spark, k):
+    seqs = [s for s in odd_reads()]
+    reads = spark.createDataFrame([(s,) for s in seqs], "seq string").repartition(3)
+    want = {}
+    for s in seqs:
+        for i in range(len(s or "") - k + 1):
+            if set(s[i : i + k]) <= set("ACGT"):
+                want[s[i : i + k]] = want.get(s[i : i + k], 0) + 1
+    assert dict(map(tuple, runs.short_counts(reads, k).collect())) == want
+
+
+def test_kmer_alphabet_filter_counts_before_it_sends_rows(spark, sf):
+    assert "Generate" not in plan_of(relational.QUERIES["kmer_alphabet_filter"](spark, sf))
