@@ -7,7 +7,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from readbins import relational, workloads
-from readbins.functions import runs, sequences
+from readbins.functions import graphs, runs, sequences
+from readbins.operators import triples
 
 
 def odd_reads(seed=3):
@@ -85,3 +86,20 @@ def test_short_counts(spark, k):
 
 def test_kmer_alphabet_filter_counts_before_it_sends_rows(spark, sf):
     assert "Generate" not in plan_of(relational.QUERIES["kmer_alphabet_filter"](spark, sf))
+
+
+def test_runs_with_reads_against_rows(spark):
+    reads = spark.createDataFrame([(i // 2 * 7 - 40, s) for i, s in enumerate(odd_reads(5))], "read_id long, seq string").repartition(3)
+    kmers, blocks = sequences.kmers(reads, unique_ids=False).cache(), sequences.kmer_runs(reads)
+    same = lambda a, b: sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
+    spell = lambda df, c: df.withColumn(c, sequences.unpack(F.col(c), 31))
+    assert same(graphs.star_edges(blocks), graphs.star_edges(kmers))
+    assert same(graphs.pair_members(blocks), spell(graphs.pair_members(kmers), "kmer"))
+    stars = graphs.read_stars(kmers).select("kmer", "r_min")
+    assert same(triples.from_reads(blocks, graphs.read_stars(blocks)), spell(triples.from_reads(kmers, stars), "u"))
+
+
+@pytest.mark.parametrize("name", ["read_star_links"])
+def test_queries_shuffle_runs(spark, sf, name):
+    plan = plan_of(workloads.QUERIES[name](spark, sf))
+    assert "hashpartitioning(bucket" in plan and "hashpartitioning(kmer" not in plan
