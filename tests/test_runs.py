@@ -99,7 +99,7 @@ def test_runs_with_reads_against_rows(spark):
     assert same(triples.from_reads(blocks, graphs.read_stars(blocks)), spell(triples.from_reads(kmers, stars), "u"))
 
 
-@pytest.mark.parametrize("name", ["read_star_links", "read_pair_members"])
+@pytest.mark.parametrize("name", ["read_star_links", "read_pair_members", "read_init_triples"])
 def test_queries_shuffle_runs(spark, sf, name):
     plan = plan_of(workloads.QUERIES[name](spark, sf))
     assert "hashpartitioning(bucket" in plan and "hashpartitioning(kmer" not in plan
