@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from readbins import relational, workloads
 from readbins.functions import graphs, runs, sequences
 from readbins.operators import triples
+from readbins.plans import binning
 
 
 def odd_reads(seed=3):
@@ -99,6 +100,21 @@ def test_runs_with_reads_against_rows(spark):
     assert same(triples.from_reads(blocks, graphs.read_stars(blocks)), spell(triples.from_reads(kmers, stars), "u"))
 
 
+@pytest.mark.parametrize("k", [5, 31])
+def test_bins_of_runs_against_rows(spark, monkeypatch, k):
+    reads = spark.createDataFrame([(i * 7 - 40, s) for i, s in enumerate(odd_reads(5))], "read_id long, seq string").repartition(3)
+    old = binning.bin_kmers(sequences.kmers(reads, k))
+    monkeypatch.setattr(sequences, "kmers", None)
+    new, short = binning.bin_reads(reads, k, include_short=False, count_kmers=True), binning.bin_reads(reads, k)
+    same = lambda a, b: sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
+    assert same(new.bins, old.bins) and same(new.kmer_bins, old.kmer_bins) and same(new.kmer_counts, old.kmer_counts)
+    assert same(short.kmer_counts, old.kmer_counts)
+    held = {r.read_id for r in old.bins.collect()}
+    assert same(short.bins.filter(F.col("read_id").isin(held)), old.bins)
+    assert {r.component == r.read_id for r in short.bins.collect() if r.read_id not in held} <= {True}
+    assert short.bins.count() == reads.count()
+
+
 @pytest.mark.parametrize("name", ["read_star_links", "read_pair_members", "read_init_triples"])
 def test_queries_shuffle_runs(spark, sf, name):
     plan = plan_of(workloads.QUERIES[name](spark, sf))
