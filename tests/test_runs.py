@@ -115,6 +115,15 @@ def test_bins_of_runs_against_rows(spark, monkeypatch, k):
     assert short.bins.count() == reads.count()
 
 
+def test_doc_bins_of_runs(spark, sf, monkeypatch):
+    texts = ["".join(" " + c if i % 7 == 0 else c for i, c in enumerate(s)) if s else s for s in odd_reads(6)]
+    docs = spark.createDataFrame([(i * 3 - 20, s) for i, s in enumerate(texts)], "doc_id long, text string").repartition(3)
+    old = sorted(map(tuple, binning.bin_kmers(sequences.char_grams(docs)).bins.collect()))
+    monkeypatch.setattr(sequences, "kmers", None)
+    assert sorted(map(tuple, binning.bin_reads(sequences.whole_texts(docs), include_short=False).bins.collect())) == old
+    assert workloads.QUERIES["doc_bins_char31"](spark, sf).count() == 195
+
+
 @pytest.mark.parametrize("name", ["read_star_links", "read_pair_members", "read_init_triples"])
 def test_queries_shuffle_runs(spark, sf, name):
     plan = plan_of(workloads.QUERIES[name](spark, sf))
