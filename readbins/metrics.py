@@ -21,9 +21,11 @@ def larger_than(labels: DataFrame, members: int) -> DataFrame:
 
 
 def dataset_row(name: str, reads: DataFrame, kmers: DataFrame, bins: DataFrame) -> DataFrame:
-    """reads, triples, bytes at 16 a triple, components: one row of the table of data sets."""
+    """reads, triples, bytes at 16 a triple, components: one row of the table of data sets.
+
+    ``kmers``: a row per triple, or counts (n) of them."""
     n = reads.agg(F.count(F.lit(1)).alias("reads"))
-    t = kmers.agg(F.count(F.lit(1)).alias("triples"))
+    t = kmers.agg((F.coalesce(F.sum("n"), F.lit(0)) if "n" in kmers.columns else F.count(F.lit(1))).cast("long").alias("triples"))
     c = bins.agg(F.countDistinct("component").alias("components"))
     return n.join(t, F.lit(True)).join(c, F.lit(True)).select(F.lit(name).alias("dataset"), "reads", "triples", (F.col("triples") * TRIPLE_BYTES).alias("bytes"), "components")
 

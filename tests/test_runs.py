@@ -115,6 +115,21 @@ def test_bins_of_runs_against_rows(spark, monkeypatch, k):
     assert short.bins.count() == reads.count()
 
 
+@pytest.mark.parametrize("k", [3, 31])
+def test_distinct_counts(spark, k):
+    seqs = odd_reads(7)
+    reads = spark.createDataFrame([(i, s) for i, s in enumerate(seqs)], "read_id long, seq string").repartition(3)
+    assert sum(r.n for r in runs.distinct_counts(reads, k).collect()) == sum(map(len, brute(seqs, k)))
+
+
+def test_dataset_sizes_without_rows_of_kmers(spark, sf, monkeypatch):
+    reads = workloads.mixed_reads(spark, sf, 1)
+    n, triples_ = reads.count(), sequences.kmers(reads).count()
+    monkeypatch.setattr(sequences, "kmers", None)
+    got = {r.dataset: r for r in workloads.dataset_sizes(spark, sf).collect()}
+    assert len(got) == 6 and (got["D1"].reads, got["D1"].triples) == (n, triples_)
+
+
 def test_doc_bins_of_runs(spark, sf, monkeypatch):
     texts = ["".join(" " + c if i % 7 == 0 else c for i, c in enumerate(s)) if s else s for s in odd_reads(6)]
     docs = spark.createDataFrame([(i * 3 - 20, s) for i, s in enumerate(texts)], "doc_id long, text string").repartition(3)
