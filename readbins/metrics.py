@@ -9,7 +9,8 @@ from readbins.schema import TRIPLE_BYTES
 
 
 def component_sizes(labels: DataFrame) -> DataFrame:
-    return labels.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
+    """(component, size): members by a row each, or by counts (n) of them."""
+    return labels.groupBy("component").agg((F.sum("n") if "n" in labels.columns else F.count(F.lit(1))).alias("size"))
 
 
 def size_histogram(labels: DataFrame) -> DataFrame:
