@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from readbins import metrics, workloads
 from readbins.functions import graphs, sequences
-from readbins.plans import labeler
+from readbins.plans import binning, labeler
 
 from .helpers import labels_of, union_find
 from .test_runs import brute, odd_reads
@@ -41,3 +41,28 @@ def test_debruijn_components_without_rows_of_kmers(spark, sf, monkeypatch):
     monkeypatch.setattr(sequences, "packed_kmers", None)
     got = workloads.QUERIES["debruijn_components"](spark, sf).agg(F.sum(F.col("size") * F.col("components")).alias("kmers")).first().kmers
     assert got == workloads.kmer_pack(spark, sf).count()
+
+
+def test_bins_joined_in_chunks(spark):
+    seqs = odd_reads(11)
+    rows = [(i * 7 - 40, s) for i, s in enumerate(seqs)] + [(2, "G" * 40), (2, "C" * 40), (2, "TG" * 30), (1000, "TG" * 20), (-99, "C" * 33), (3, "GNG" * 30)]
+    reads = spark.createDataFrame(rows, "read_id long, seq string").repartition(6)
+    of = collections.defaultdict(list)
+    for (i, _), f in zip(rows, brute([s for _, s in rows], 31), strict=True):
+        for m in f:
+            of[m].append(i)
+    want = union_find([i for v in of.values() for i in v], [(v[0], x) for v in of.values() for x in v])
+    got = binning.bin_reads(reads, include_short=False)
+    assert {r.read_id: r.component for r in got.bins.collect()} == want
+    assert {r.kmer: r.component for r in got.kmer_bins.collect()} == {number(m): want[v[0]] for m, v in of.items()}
+
+
+def test_claim4_without_rows_of_kmers(spark, sf, monkeypatch):
+    for name in ("kmers", "kmer_occurrences", "packed_kmers"):
+        monkeypatch.setattr(sequences, name, None)
+    got = workloads.QUERIES["claim4_equivalence"](spark, sf).first()
+    assert got.split_bins == got.split_components == 0 and got.bins == got.kmer_components == workloads.kmer_bins(spark, sf).count()
+    # what is no read graph is told apart: letters outside the alphabet break a path, not a read
+    word = "ACGTTGCA" * 5
+    broken = lambda s, d: s.createDataFrame([(1, word + "N" + "GGCATTCA" * 5), (2, word)], "read_id long, seq string")
+    assert tuple(workloads.claim4(spark, sf, broken).select("bins", "split_bins", "kmer_components", "split_components").first()) == (1, 1, 2, 0)
