@@ -43,7 +43,8 @@ def test_debruijn_components_without_rows_of_kmers(spark, sf, monkeypatch):
     assert got == workloads.kmer_pack(spark, sf).count()
 
 
-def test_bins_joined_in_chunks(spark):
+@pytest.mark.parametrize("options", [{}, {"layout": "payload", "variant": "full"}])
+def test_bins_joined_in_chunks(spark, options):
     seqs = odd_reads(11)
     rows = [(i * 7 - 40, s) for i, s in enumerate(seqs)] + [(2, "G" * 40), (2, "C" * 40), (2, "TG" * 30), (1000, "TG" * 20), (-99, "C" * 33), (3, "GNG" * 30)]
     reads = spark.createDataFrame(rows, "read_id long, seq string").repartition(6)
@@ -52,7 +53,7 @@ def test_bins_joined_in_chunks(spark):
         for m in f:
             of[m].append(i)
     want = union_find([i for v in of.values() for i in v], [(v[0], x) for v in of.values() for x in v])
-    got = binning.bin_reads(reads, include_short=False)
+    got = binning.bin_reads(reads, include_short=False, **options)
     assert {r.read_id: r.component for r in got.bins.collect()} == want
     assert {r.kmer: r.component for r in got.kmer_bins.collect()} == {number(m): want[v[0]] for m, v in of.items()}
 
@@ -66,3 +67,12 @@ def test_claim4_without_rows_of_kmers(spark, sf, monkeypatch):
     word = "ACGTTGCA" * 5
     broken = lambda s, d: s.createDataFrame([(1, word + "N" + "GGCATTCA" * 5), (2, word)], "read_id long, seq string")
     assert tuple(workloads.claim4(spark, sf, broken).select("bins", "split_bins", "kmer_components", "split_components").first()) == (1, 1, 2, 0)
+
+
+def test_read_bins_payload_sweeps_groups_of_kmers(spark, sf, monkeypatch):
+    for name in ("kmers", "kmer_occurrences", "packed_kmers"):
+        monkeypatch.setattr(sequences, name, None)
+    reads = workloads.mixed_reads(spark, sf).filter("origin < 60")
+    got = binning.bin_reads(reads, layout="payload", variant="full")
+    assert got.report.initial_triples < reads.count()
+    assert sorted(map(tuple, got.bins.collect())) == sorted(map(tuple, binning.bin_reads(reads).bins.collect()))
