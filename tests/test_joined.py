@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from readbins import metrics, workloads
 from readbins.functions import graphs, sequences
 from readbins.plans import binning, labeler
+from readbins.streaming import BinStore
 
 from .helpers import labels_of, union_find
 from .test_runs import brute, odd_reads
@@ -76,3 +77,23 @@ def test_read_bins_payload_sweeps_groups_of_kmers(spark, sf, monkeypatch):
     got = binning.bin_reads(reads, layout="payload", variant="full")
     assert got.report.initial_triples < reads.count()
     assert sorted(map(tuple, got.bins.collect())) == sorted(map(tuple, binning.bin_reads(reads).bins.collect()))
+
+
+def test_bin_store_has_no_row_per_kmer(spark, tmp_path, monkeypatch):
+    rows = [(i, s) for i, s in enumerate(odd_reads(4)) if s is not None]
+    k = 9
+    of = collections.defaultdict(list)
+    for (i, _), f in zip(rows, brute([s for _, s in rows], k), strict=True):
+        for m in f:
+            of[m].append(i)
+    want = union_find([i for i, _ in rows], [(v[0], x) for v in of.values() for x in v[1:]])
+    monkeypatch.setattr(sequences, "kmers", None)
+    store, frame = BinStore(spark, f"file://{tmp_path}/store", k=k), lambda r: spark.createDataFrame(r, "read_id long, seq string")
+    batches = [rows[1::3], rows[::3] + rows[1:40:3], rows[2::3]]  # the second one brings some reads again
+    for i, batch in enumerate(batches):
+        assert store.add(frame(batch).repartition(3), 7 - i)
+    assert store.add(frame(rows), 6) is False
+    assert sorted(map(tuple, store.bins().collect())) == sorted(want.items())
+    assert sorted(map(tuple, store.kmer_table().collect())) == sorted((number(m), want[v[0]]) for m, v in of.items())
+    stored = sum(spark.read.parquet(f"file://{tmp_path}/store/v={v}/{t}").count() for v in range(3) for t in ("blocks", "names"))
+    assert stored < len(of) / 2
